@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
-from . import ngram_join
+from . import bpe, ngram_join, packing
 
 QUERIES = {
     "op1_ngram_jaccard_join": ngram_join.op1_ngram_jaccard_join,
+    "op3_byte_bpe": bpe.op3_byte_bpe,
+    "op6_lexical_packing": packing.op6_lexical_packing,
+    "op8_token_matrices": packing.op8_token_matrices,
 }
 
 ORACLES = {
