@@ -2,15 +2,18 @@
 
 from __future__ import annotations
 
-from . import bpe, ngram_join, packing
+from . import bpe, lines, ngram_join, packing, sharding
 
 QUERIES = {
     "op1_ngram_jaccard_join": ngram_join.op1_ngram_jaccard_join,
     "op3_byte_bpe": bpe.op3_byte_bpe,
+    "op5_sampled_splitters": sharding.op5_sampled_splitters,
     "op6_lexical_packing": packing.op6_lexical_packing,
     "op8_token_matrices": packing.op8_token_matrices,
+    "op9_line_dedup": lines.op9_line_dedup,
 }
 
 ORACLES = {
     "op1_ngram_jaccard_join": ngram_join.ORACLE,
+    "op9_line_dedup": lines.ORACLE,
 }
