@@ -25,7 +25,10 @@ KEPT = 400_000
 ROWS = 256
 #: White space as Unicode has it (fixed values).
 _WHITE = "\t\n\x0b\x0c\r \x85\xa0  -     　"
-_PIECE = re.compile(f" ?[^{_WHITE}]+|[{_WHITE}]+(?![^{_WHITE}])|[{_WHITE}]+")
+#: Words of Latin letters with closing points come apart, as they do in the pattern; other pieces run to the next white space.
+_LATIN = "A-Za-zÀ-ÖØ-öø-ÿ"
+_PIECE = re.compile(f" ?[{_LATIN}]+(?=[.,]*(?:[{_WHITE}]|$))|[.,]+(?=[{_WHITE}]|$)| ?[^{_WHITE}]+|[{_WHITE}]+(?![^{_WHITE}])|[{_WHITE}]+")
+_WORD = re.compile(f" [{_LATIN}]+")
 
 
 def byte_characters() -> list[str]:
@@ -43,10 +46,14 @@ class Codec:
     """Encoder and decoder over one vocabulary file's text."""
 
     def __init__(self, vocabulary: str):
-        from tokenizers import Tokenizer
+        from tokenizers import Tokenizer, pre_tokenizers
 
         self.library = Tokenizer.from_str(vocabulary)
         self.library.encode_special_tokens = True
+        # The same model over runs of words already written in byte characters, cut at each line end.
+        self.words = Tokenizer.from_str(vocabulary)
+        self.words.pre_tokenizer = pre_tokenizers.CharDelimiterSplit("\n")
+        self.characters = dict(enumerate(byte_characters())) | {10: "\n"}
         back = {c: b for b, c in enumerate(byte_characters())}
         ids = json.loads(vocabulary)["model"]["vocab"]
         size = max(max(ids.values()) + 1, self.library.get_vocab_size())
@@ -62,24 +69,22 @@ class Codec:
         assert size <= 1 << 16
 
     def _learn(self, missing: Iterable[str]) -> None:
-        spaced = [m for m in missing if len(m) > 1 and m[0] == " " and not m[1].isspace()]
-        alone = [m for m in missing if not (len(m) > 1 and m[0] == " " and not m[1].isspace())]
-        for lo in range(0, len(spaced), 20_000):
-            some = spaced[lo : lo + 20_000]
-            ids = np.array(self.library.encode("".join(some), add_special_tokens=False).ids, np.uint16)
-            cuts = np.flatnonzero(self.spaced[ids])
-            if len(cuts) != len(some):
-                alone += some
-                continue
-            raw, at = ids.tobytes(), [*(cuts * 2).tolist(), len(ids) * 2]
-            self.known.update((m, raw[at[i] : at[i + 1]]) for i, m in enumerate(some))
-        for m, e in zip(alone, self.library.encode_batch(alone, add_special_tokens=False), strict=True):
+        spaced = [m for m in missing if _WORD.fullmatch(m)]
+        alone = [m for m in missing if not _WORD.fullmatch(m)]
+        runs = [spaced[lo : lo + 200] for lo in range(0, len(spaced), 200)]
+        written = ["\n".join(r).encode().decode("latin-1").translate(self.characters) for r in runs]
+        for some, e in zip(runs, self.words.encode_batch_fast(written, add_special_tokens=False), strict=True):
+            ids = np.array(e.ids, np.uint16)
+            raw, cuts = ids.tobytes(), (np.flatnonzero(self.spaced[ids]) * 2).tolist()
+            assert len(cuts) == len(some)
+            self.known.update(zip(some, map(raw.__getitem__, map(slice, cuts, [*cuts[1:], len(raw)])), strict=True))
+        for m, e in zip(alone, self.library.encode_batch_fast(alone, add_special_tokens=False), strict=True):
             self.known[m] = np.array(e.ids, np.uint16).tobytes()
 
     def encode(self, texts: list[str | None]) -> list[bytes]:
         """Ids of each text as little-endian 16-bit numbers; a null is an empty text."""
         cut = [_PIECE.findall(t) if t else [] for t in texts]
-        missing = set().union(*cut) - self.known.keys() if cut else set()
+        missing = set().union(*cut).difference(self.known)
         if missing:
             self._learn(missing)
         get = self.known.__getitem__
