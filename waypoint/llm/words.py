@@ -76,11 +76,11 @@ def pieces(column: pa.Array, most: int = PIECE) -> Iterator[tuple[int, int]]:
         start = end
 
 
-def word_spans(buf: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Starts and ends of all words, and each text's number of words."""
+def word_spans(buf: np.ndarray, offs: np.ndarray, between: np.ndarray = _SPACE) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Starts and ends of all words, and each text's number of words; ``between`` says which bytes are in no word."""
     if not len(buf):
         return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(len(offs) - 1, np.int64)
-    space = _SPACE[buf]
+    space = between[buf]
     full = np.diff(offs) > 0
     edge = np.empty(len(buf), bool)
     edge[0], edge[1:] = True, space[:-1]
