@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from . import bpe, lines, ngram_join, packing, sharding
+from . import bpe, fingerprints, lines, ngram_join, packing, sharding
 
 QUERIES = {
     "op1_ngram_jaccard_join": ngram_join.op1_ngram_jaccard_join,
     "op3_byte_bpe": bpe.op3_byte_bpe,
     "op5_sampled_splitters": sharding.op5_sampled_splitters,
     "op6_lexical_packing": packing.op6_lexical_packing,
+    "op7_one_permutation_minhash": fingerprints.op7_one_permutation_minhash,
     "op8_token_matrices": packing.op8_token_matrices,
     "op9_line_dedup": lines.op9_line_dedup,
 }
