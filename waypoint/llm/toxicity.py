@@ -339,15 +339,16 @@ def train(texts: list[str], label: np.ndarray) -> Model:
     return model
 
 
-def scored(docs: DataFrame, model: Model, carry: list[str], text_col: str = "text") -> DataFrame:
-    """The columns ``carry`` and ``score`` of every row."""
+def scored(docs: DataFrame, model: Model, carry: list[str], text_col: str = "text", with_text: bool = False) -> DataFrame:
+    """The columns ``carry`` and ``score`` of every row; ``with_text`` says that the text is one of ``carry`` and goes through once."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
-    rows = docs.select(*carry, F.col(text_col).cast("string").alias("__text"))
+    rows = docs.select(*carry) if with_text else docs.select(*carry, F.col(text_col).cast("string").alias("__text"))
+    at = carry.index(text_col) if with_text else len(carry)
     schema = ", ".join([*(f"`{c}` {rows.schema[c].dataType.simpleString()}" for c in carry), "score double"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            yield pa.RecordBatch.from_arrays([*b.columns[: len(carry)], pa.array(shared.value.scores(b.column(len(carry))))], [*carry, "score"])
+            yield pa.RecordBatch.from_arrays([*b.columns[: len(carry)], pa.array(shared.value.scores(b.column(at)))], [*carry, "score"])
 
     return rows.mapInArrow(run, schema)
 
