@@ -41,3 +41,11 @@ def local_session(cores: str = "2", partitions: int = 4) -> SparkSession:
         .config("spark.driver.memory", "8g")
         .getOrCreate()
     )
+
+
+def keep(df):
+    """Cut the lineage of ``df`` in the shared checkpoint folder (a local one is set only where there is none)."""
+    context = df.sparkSession.sparkContext
+    if not context.getCheckpointDir():
+        context.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoints-"))
+    return df.checkpoint()
