@@ -17,18 +17,27 @@ from itertools import islice
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .words import pieces as slices
+
 #: Pieces kept per worker; beyond it the older half stays.
-KEPT = 400_000
+KEPT = 300_000
 ROWS = 256
+#: Bytes of text that are cut and counted at once.
+COLUMN_BYTES = 1 << 23
 #: White space as Unicode has it (fixed values).
 _WHITE = "\t\n\x0b\x0c\r \x85\xa0  -     　"
 #: Words of Latin letters with closing points come apart, as they do in the pattern; other pieces run to the next white space.
 _LATIN = "A-Za-zÀ-ÖØ-öø-ÿ"
 _PIECE = re.compile(f" ?[{_LATIN}]+(?=[.,]*(?:[{_WHITE}]|$))|[.,]+(?=[{_WHITE}]|$)| ?[^{_WHITE}]+|[{_WHITE}]+(?![^{_WHITE}])|[{_WHITE}]+")
-_WORD = re.compile(f" [{_LATIN}]+")
+_WORD, _LETTERS = re.compile(f" [{_LATIN}]+"), re.compile(f"[{_LATIN}]+")
+#: Stands before a text's first piece; texts that hold it, or white space other than single spaces and line ends
+#: between other characters, are odd (this pattern is RE2's).
+_START = "\x02"
+_ODD = f"[{_WHITE}][{_WHITE}]|[{_WHITE.replace(' ', '').replace(chr(10), '')}{_START}]|^[{_WHITE}]|[{_WHITE}]$|^$"
 
 
 def byte_characters() -> list[str]:
@@ -50,9 +59,8 @@ class Codec:
 
         self.library = Tokenizer.from_str(vocabulary)
         self.library.encode_special_tokens = True
-        # The same model over runs of words already written in byte characters, cut at each line end.
-        self.words = Tokenizer.from_str(vocabulary)
-        self.words.pre_tokenizer = pre_tokenizers.CharDelimiterSplit("\n")
+        # For runs of words already written in byte characters, the same model with a cut at each line end.
+        self.by_pattern, self.by_line = self.library.pre_tokenizer, pre_tokenizers.CharDelimiterSplit("\n")
         self.characters = dict(enumerate(byte_characters())) | {10: "\n"}
         back = {c: b for b, c in enumerate(byte_characters())}
         ids = json.loads(vocabulary)["model"]["vocab"]
@@ -65,19 +73,30 @@ class Codec:
         self.lengths = np.array([len(p) for p in self.pieces], np.int64)
         self.spaced = np.array([p[:1] == b" " for p in self.pieces])
         self.names = [str(i) for i in range(size)]
-        self.known: dict[str, bytes] = {}
+        self.known: dict[str, bytes] = {}  # by match, with its space
+        self.marked: dict[str, bytes] = {}  # by piece of encode_column
         assert size <= 1 << 16
 
-    def _learn(self, missing: Iterable[str]) -> None:
-        spaced = [m for m in missing if _WORD.fullmatch(m)]
-        alone = [m for m in missing if not _WORD.fullmatch(m)]
-        runs = [spaced[lo : lo + 200] for lo in range(0, len(spaced), 200)]
-        written = ["\n".join(r).encode().decode("latin-1").translate(self.characters) for r in runs]
-        for some, e in zip(runs, self.words.encode_batch_fast(written, add_special_tokens=False), strict=True):
+    def _spaced(self, words: list[str]) -> list[bytes]:
+        """Ids of words of Latin letters, each with a space before it."""
+        out: list[bytes] = []
+        runs = [words[lo : lo + 200] for lo in range(0, len(words), 200)]
+        written = [(" " + "\n ".join(r)).encode().decode("latin-1").translate(self.characters) for r in runs]
+        self.library.pre_tokenizer = self.by_line
+        coded = self.library.encode_batch_fast(written, add_special_tokens=False)
+        self.library.pre_tokenizer = self.by_pattern
+        for some, e in zip(runs, coded, strict=True):
             ids = np.array(e.ids, np.uint16)
             raw, cuts = ids.tobytes(), (np.flatnonzero(self.spaced[ids]) * 2).tolist()
             assert len(cuts) == len(some)
-            self.known.update(zip(some, map(raw.__getitem__, map(slice, cuts, [*cuts[1:], len(raw)])), strict=True))
+            out += map(raw.__getitem__, map(slice, cuts, [*cuts[1:], len(raw)]))
+        return out
+
+    def _learn(self, missing: Iterable[str]) -> None:
+        words, alone = [], []
+        for m in missing:
+            (words if _WORD.fullmatch(m) else alone).append(m)
+        self.known.update(zip(words, self._spaced([w[1:] for w in words]), strict=True))
         for m, e in zip(alone, self.library.encode_batch_fast(alone, add_special_tokens=False), strict=True):
             self.known[m] = np.array(e.ids, np.uint16).tobytes()
 
@@ -93,6 +112,70 @@ class Codec:
             self.known = dict(islice(self.known.items(), KEPT // 2))
         return out
 
+    def _trim(self) -> None:
+        if len(self.marked) > KEPT:
+            self.marked = dict(islice(self.marked.items(), KEPT // 2))
+
+    def _ids_of_marked(self, marked: list[str]) -> list[bytes]:
+        """Ids of pieces as ``encode_column`` cuts them: a mark at a text's start, a line end before a line's first word, else a space left out."""
+        known = self.marked
+        out = list(map(known.get, marked))
+        fresh = [p for p, x in zip(marked, out, strict=True) if x is None]
+        if not fresh:
+            return out
+        # A word of Latin letters and the points that close it are separate matches of the pattern.
+        words, other = {}, []
+        for p in fresh:
+            body = p.rstrip(".,")
+            if _LETTERS.fullmatch(body):
+                words[p] = body
+            else:
+                other.append(p)
+        new = list(set(words.values()).difference(known))
+        known.update(zip(new, self._spaced(new), strict=True))
+        for p, body in words.items():
+            if p != body:
+                known[p] = known[body] + self._alone(p[len(body) :])
+        whole = [p[1:] if p[:1] == _START else p if p[:1] == "\n" else " " + p for p in other]
+        known.update(zip(other, self.encode(whole), strict=True))
+        at = iter(map(known.__getitem__, fresh))
+        return [next(at) if x is None else x for x in out]
+
+    def _alone(self, piece: str) -> bytes:
+        if piece not in self.known:
+            self._learn([piece])
+        return self.known[piece]
+
+    def encode_column(self, column: pa.Array) -> pa.Array:
+        """The same for a string column as a binary column, with the cutting and the counting of equal pieces done in Arrow.
+
+        It serves texts whose white space is single spaces and line ends between other characters; the
+        rest go through ``encode``.
+        """
+        column = column.cast(pa.large_string()).fill_null("")
+        odd = pc.match_substring_regex(column, _ODD).to_numpy(zero_copy_only=False)
+        plain = column.filter(pa.array(~odd))
+        n = len(plain)
+        pieces = pc.split_pattern(pc.replace_substring(pc.binary_join_element_wise(pa.scalar(_START, pa.large_string()), plain, pa.scalar("", pa.large_string())), "\n", " \n"), " ")
+        coded = pieces.flatten().dictionary_encode()
+        ids = self._ids_of_marked(coded.dictionary.to_pylist())
+        size = np.fromiter(map(len, ids), np.int64, len(ids)) // 2
+        start = np.cumsum(size) - size
+        pool = np.frombuffer(b"".join(ids), np.uint16)
+        which = coded.indices.to_numpy(zero_copy_only=False)
+        each = size[which]
+        ends = np.cumsum(each)
+        flat = pool[np.repeat(start[which] - (ends - each), each) + np.arange(int(ends[-1]) if len(ends) else 0)]
+        bounds = np.append(0, ends)[pieces.offsets.to_numpy() - pieces.offsets[0].as_py()] * 2
+        done = pa.LargeBinaryArray.from_buffers(pa.large_binary(), n, [None, pa.py_buffer(bounds.astype(np.int64).tobytes()), pa.py_buffer(flat.tobytes())])
+        self._trim()
+        if n == len(column):
+            return done.cast(pa.binary())
+        rest = pa.array(self.encode(column.filter(pa.array(odd)).to_pylist()), pa.large_binary())
+        place = np.empty(len(column), np.int64)
+        place[~odd], place[odd] = np.arange(n), n + np.arange(len(column) - n)
+        return pa.concat_arrays([done, rest]).take(pa.array(place)).cast(pa.binary())
+
     def decode(self, ids: list[int]) -> bytes:
         return b"".join(map(self.pieces.__getitem__, ids))
 
@@ -142,10 +225,9 @@ def encoded(docs: DataFrame, carry: list[str], vocabulary: str, text_col: str =
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = codec(shared.value)
         for b in batches:
-            for lo in range(0, b.num_rows, ROWS):
-                some = b.slice(lo, ROWS)
-                ids = own.encode(some.column(len(carry)).to_pylist())
-                yield pa.RecordBatch.from_arrays([*some.columns[: len(carry)], pa.array(ids, pa.binary())], [*carry, "ids"])
+            for lo, hi in slices(b.column(len(carry)), COLUMN_BYTES):
+                some = b.slice(lo, hi - lo)
+                yield pa.RecordBatch.from_arrays([*some.columns[: len(carry)], own.encode_column(some.column(len(carry)))], [*carry, "ids"])
 
     return rows.mapInArrow(run, schema)
 
@@ -202,10 +284,10 @@ def round_trip_digests(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     def run(batches):
         own = codec(shared.value)
         for b in batches:
-            for lo in range(0, b.num_rows, ROWS):
-                some = b.slice(lo, ROWS)
+            for lo, hi in slices(b.column(1), COLUMN_BYTES):
+                some = b.slice(lo, hi - lo)
                 n, names, raws = [], [], []
-                for raw in own.encode(some.column(1).to_pylist()):
+                for raw in own.encode_column(some.column(1)).to_pylist():
                     ids = np.frombuffer(raw, np.uint16).tolist()
                     n.append(len(ids))
                     names.append(hashlib.sha256(" ".join(map(own.names.__getitem__, ids)).encode()).hexdigest())

@@ -18,8 +18,8 @@ from .bpe import encoded, vocabulary_file
 
 WINDOW = 2048
 END = 1
-#: Bytes of text to a shard, so about 3 million tokens: memory of one task, independent of the input.
-SHARD_BYTES = 12_000_000
+#: Bytes of text to a shard, so about 1.5 million tokens: memory of one task, independent of the input.
+SHARD_BYTES = 6_000_000
 QUERY_TERMS = 16
 NEIGHBOURS = 64
 K1, B = 1.2, 0.75
