@@ -50,9 +50,10 @@ class Neighbours:
     def __init__(self, parts: list[np.ndarray]):
         n = len(parts)
         lens = np.array([len(p) for p in parts])
-        flat = np.concatenate(parts).astype(np.int64)
-        entry, tf = np.unique(np.repeat(np.arange(n), lens) << 16 | flat, return_counts=True)
-        doc, term = entry >> 16, entry & 0xFFFF
+        kind = np.uint32 if n <= 1 << 16 else np.uint64
+        entry, tf = np.unique(np.repeat(np.arange(n, dtype=kind) << kind(16), lens) | np.concatenate(parts), return_counts=True)
+        doc, term = (entry >> kind(16)).astype(np.int32), (entry & kind(0xFFFF)).astype(np.int32)
+        del entry
         df = np.bincount(term, minlength=1 << 16)
         idf = np.log1p((n - df + 0.5) / (df + 0.5))
         weight = idf[term] * tf * (K1 + 1) / (tf + K1 * (1 - B + B * lens[doc] / lens.mean()))
@@ -73,13 +74,9 @@ class Neighbours:
         if not len(terms):
             return terms
         at = np.concatenate([np.arange(self.term_at[t], self.term_at[t + 1]) for t in terms])
-        doc = self.posting_doc[at]
-        free = unused[doc]
-        doc, back = np.unique(doc[free], return_inverse=True)
-        if not len(doc):
-            return doc
-        score = np.bincount(back, self.posting_weight[at[free]])
-        return doc[np.lexsort((doc, -score))][:NEIGHBOURS]
+        score = np.bincount(self.posting_doc[at], self.posting_weight[at], len(unused))
+        found = np.flatnonzero((score > 0) & unused)
+        return found[np.argsort(-score[found], kind="stable")][:NEIGHBOURS]
 
 
 def retrieval_order(parts: list[np.ndarray], window: int) -> list[int]:
