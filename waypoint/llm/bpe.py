@@ -21,13 +21,14 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from . import worker
 from .words import pieces as slices
 
 #: Pieces kept per worker; beyond it the older half stays.
-KEPT = 300_000
+KEPT = 200_000
 ROWS = 256
 #: Bytes of text that are cut and counted at once.
-COLUMN_BYTES = 1 << 23
+COLUMN_BYTES = 1 << 22
 #: White space as Unicode has it (fixed values).
 _WHITE = "\t\n\x0b\x0c\r \x85\xa0  -     　"
 #: Words of Latin letters with closing points come apart, as they do in the pattern; other pieces run to the next white space.
@@ -206,6 +207,9 @@ def codec(vocabulary: str) -> Codec:
     return _codecs[key]
 
 
+worker.keeps("bpe", _codecs.clear)
+
+
 def vocabulary_file(path: str | None = None) -> str:
     """Contents of the vocabulary file, read on the driver and sent along (about 1.5 MB, whatever the data)."""
     if path is None:
@@ -223,6 +227,7 @@ def encoded(docs: DataFrame, carry: list[str], vocabulary: str, text_col: str =
     schema = ", ".join([*(f"`{c}` {rows.schema[c].dataType.simpleString()}" for c in carry), "ids binary"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        worker.enter("bpe")
         own = codec(shared.value)
         for b in batches:
             for lo, hi in slices(b.column(len(carry)), COLUMN_BYTES):
@@ -241,6 +246,7 @@ def tokens_with_offsets(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text"))
 
     def run(batches):
+        worker.enter("bpe")
         own = codec(shared.value)
         for b in batches:
             for lo in range(0, b.num_rows, ROWS):
@@ -261,6 +267,7 @@ def decoded(tokens: DataFrame, carry: list[str], vocabulary: str) -> DataFrame:
     rows = tokens.select(*carry, "ids")
 
     def run(batches):
+        worker.enter("bpe")
         own = codec(shared.value)
         for b in batches:
             for lo in range(0, b.num_rows, ROWS):
@@ -282,6 +289,7 @@ def round_trip_digests(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text"))
 
     def run(batches):
+        worker.enter("bpe")
         own = codec(shared.value)
         for b in batches:
             for lo, hi in slices(b.column(1), COLUMN_BYTES):

@@ -137,7 +137,9 @@ def _grouped(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     for b in batches:
         b = b if held is None else pd.concat([held, b], ignore_index=True)
         change = b["conv_id"].ne(b["conv_id"].shift()) & ~(b["conv_id"].isna() & b["conv_id"].shift().isna())
-        starts = np.flatnonzero(change.to_numpy())
+        change = change.to_numpy(dtype=bool)
+        change[:1] = True
+        starts = np.flatnonzero(change)
         for lo, hi in zip(starts, starts[1:], strict=False):
             yield b.iloc[lo:hi]
         held = b.iloc[starts[-1] :] if len(starts) else b

@@ -17,6 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from . import worker
 from .words import mix, shingles_of
 
 BINS = 512
@@ -61,8 +62,12 @@ def bin_minima(hashes: np.ndarray) -> np.ndarray:
     return least[source]
 
 
+_OWN = np.arange(1, BINS + 1, dtype=np.uint64) * np.uint64(0xD1342543DE82EF95)
+
+
 def packed_bits(minima: np.ndarray) -> np.ndarray:
-    return (mix(minima) & np.uint64((1 << BITS) - 1)).astype(np.uint8)
+    """Low bits of each bin's value hashed with the bin, so bins that borrowed one value agree by chance independently."""
+    return (mix(minima ^ _OWN) & np.uint64((1 << BITS) - 1)).astype(np.uint8)
 
 
 def likeness(a: np.ndarray | None, b: np.ndarray | None) -> float:
@@ -96,6 +101,7 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     rows = docs.select(F.col(id_col).alias("doc_id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        worker.enter("words")
         for b in batches:
             for lo in range(0, b.num_rows, _ROWS):
                 some = b.slice(lo, _ROWS)
@@ -146,6 +152,7 @@ def edited_likeness(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     kind = rows.schema["doc_id"].dataType
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        worker.enter("words")
         held = None  # the last row seen, whose next one is still to come: (id, text, range, guest, bits)
         for b in batches:
             for lo in range(0, b.num_rows, _ROWS):

@@ -43,6 +43,7 @@ class LineRuns:
         self.scratch = scratch or Scratch(spark, "line-runs")
         self.fanout = fanout
         self.levels: list[list[DataFrame]] = []
+        self.retired: list[DataFrame] = []
 
     def _sorted(self, rows: DataFrame) -> DataFrame:
         return self.scratch.keep(rows.sortWithinPartitions(*_KEY), "run")
@@ -61,6 +62,9 @@ class LineRuns:
 
     def add(self, rows: DataFrame) -> DataFrame:
         """Take in a batch of ``line_rows`` and give its run; ``fresh`` marks keys that no earlier run holds."""
+        for r in self.retired:
+            self.scratch.drop(r)
+        self.retired = []
         batch = rows.select("doc_id", *_KEY).distinct().groupBy(*_KEY).agg(F.count("*").alias("n_docs"), F.max("doc_id").alias("last_id"))
         known = self.all()
         if known is None:
@@ -85,8 +89,7 @@ class LineRuns:
                 whole = whole.union(r)
             merged = self._sorted(self._merged(whole))
             self.levels[level] = []
-            for r in old:
-                self.scratch.drop(r)
+            self.retired += old  # removed with the next batch: the newest run was just given out
             self._place(merged, level + 1)
 
     @staticmethod

@@ -14,6 +14,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from . import worker
 from .bpe import encoded, vocabulary_file
 
 WINDOW = 2048
@@ -140,6 +141,7 @@ def lexical_packing(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     kind = docs.schema[id_col].dataType.simpleString()
 
     def run(table: pa.Table) -> pa.Table:
+        worker.enter("packing")
         rows, parts = _documents(table, end)
         order = retrieval_order(parts, window)
         lens = np.array([len(parts[i]) for i in order], np.int64)
@@ -244,6 +246,7 @@ def packed_matrices(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     kind = docs.schema[id_col].dataType.simpleString()
 
     def run(table: pa.Table) -> pa.Table:
+        worker.enter("packing")
         rows, parts = _documents(table, end)
         sequences = best_fit_decreasing([len(p) for p in parts], window)
         matrix = np.zeros((len(sequences), window), "<u4")

@@ -17,6 +17,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from . import worker
 from .words import mix, pieces, text_bytes, word_hashes, word_spans
 
 WINDOW, STRIDE = 128, 96
@@ -347,6 +348,7 @@ def scored(docs: DataFrame, model: Model, carry: list[str], text_col: str = "tex
     schema = ", ".join([*(f"`{c}` {rows.schema[c].dataType.simpleString()}" for c in carry), "score double"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        worker.enter("words")
         for b in batches:
             yield pa.RecordBatch.from_arrays([*b.columns[: len(carry)], pa.array(shared.value.scores(b.column(at)))], [*carry, "score"])
 

@@ -12,6 +12,8 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 
+from . import worker
+
 WIDTH = 5
 PIECE = 1 << 21
 
@@ -26,6 +28,7 @@ _BYTE = _rng.integers(1, 1 << 63, 256, dtype=np.uint64)[_LOWER]
 _PLACE = _rng.integers(1, 1 << 63, WIDTH, dtype=np.uint64) | np.uint64(1)
 _SHORT = _rng.integers(1, 1 << 63, WIDTH, dtype=np.uint64)
 _powers: dict[str, np.ndarray] = {}
+worker.keeps("words", _powers.clear)
 
 
 def mix(h: np.ndarray) -> np.ndarray:
