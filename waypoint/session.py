@@ -12,9 +12,15 @@ from pyspark.sql import SparkSession
 
 _shipped: set[str] = set()
 
+#: Rows of an Arrow batch: rows can be whole texts, and a batch is held several times over on its way to Python.
+_BATCH, _BATCH_ROWS = "spark.sql.execution.arrow.maxRecordsPerBatch", "2000"
+
 
 def ship(spark: SparkSession) -> SparkSession:
-    """Give every executor this package's code, once per application, whatever their search path is."""
+    """Give every executor this package's code, once per application, whatever their search path is.
+
+    It also lowers the rows of an Arrow batch, a setting that may change at any time, if it is the default.
+    """
     context = spark.sparkContext
     if context.applicationId not in _shipped:
         root = Path(__file__).resolve().parent
@@ -26,6 +32,8 @@ def ship(spark: SparkSession) -> SparkSession:
         target = os.path.join(folder, "waypoint_code.zip")
         Path(target).write_bytes(packed.getvalue())
         context.addPyFile(target)
+        if spark.conf.get(_BATCH) == "10000":  # the default; a value of the user's stays
+            spark.conf.set(_BATCH, _BATCH_ROWS)
         _shipped.add(context.applicationId)
     return spark
 
