@@ -212,7 +212,7 @@ class Model:
     def features(self, column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """Of each text: the two highest logits, the mean of the windows' probabilities, the log of their number; and that number."""
         out, windows = np.zeros((len(column), 4)), np.zeros(len(column), np.int64)
-        for lo, hi in pieces(column):
+        for lo, hi in pieces(column, 1 << 21):
             doc, logit = self.window_logits(column.slice(lo, hi - lo))
             n = np.bincount(doc, minlength=hi - lo)
             windows[lo:hi] = n

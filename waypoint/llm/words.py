@@ -15,7 +15,8 @@ import pyarrow as pa
 from . import worker
 
 WIDTH = 5
-PIECE = 1 << 21
+#: Bytes of text whose working arrays are held at once.
+PIECE = 1 << 19
 
 _SPACE = np.zeros(256, bool)
 _SPACE[[9, 10, 11, 12, 13, 32]] = True
