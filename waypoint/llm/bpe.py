@@ -25,16 +25,16 @@ from . import worker
 from .words import pieces as slices
 
 #: Pieces kept per worker; beyond it the older half stays.
-KEPT = 200_000
+KEPT = 300_000
 ROWS = 256
 #: Bytes of text that are cut and counted at once.
-COLUMN_BYTES = 1 << 22
+COLUMN_BYTES = 1 << 23
 #: White space as Unicode has it (fixed values).
 _WHITE = "\t\n\x0b\x0c\r \x85\xa0  -     　"
 #: Words of Latin letters with closing points come apart, as they do in the pattern; other pieces run to the next white space.
 _LATIN = "A-Za-zÀ-ÖØ-öø-ÿ"
 _PIECE = re.compile(f" ?[{_LATIN}]+(?=[.,]*(?:[{_WHITE}]|$))|[.,]+(?=[{_WHITE}]|$)| ?[^{_WHITE}]+|[{_WHITE}]+(?![^{_WHITE}])|[{_WHITE}]+")
-_WORD, _LETTERS = re.compile(f" [{_LATIN}]+"), re.compile(f"[{_LATIN}]+")
+_WORD = re.compile(f" [{_LATIN}]+")
 #: Stands before a text's first piece; texts that hold it, or white space other than single spaces and line ends
 #: between other characters, are odd (this pattern is RE2's).
 _START = "\x02"
@@ -75,7 +75,7 @@ class Codec:
         self.spaced = np.array([p[:1] == b" " for p in self.pieces])
         self.names = [str(i) for i in range(size)]
         self.known: dict[str, bytes] = {}  # by match, with its space
-        self.marked: dict[str, bytes] = {}  # by piece of encode_column
+        self.marked: dict[str, bytes] = {}  # by word of Latin letters, its space left out
         assert size <= 1 << 16
 
     def _spaced(self, words: list[str]) -> list[bytes]:
@@ -113,34 +113,23 @@ class Codec:
             self.known = dict(islice(self.known.items(), KEPT // 2))
         return out
 
-    def _trim(self) -> None:
+    def _bodies(self, bodies: pa.Array) -> list[bytes]:
+        """Ids of distinct words of Latin letters, each with a space before it."""
+        words = bodies.to_pylist()
+        out = list(map(self.marked.get, words))
+        fresh = [w for w, x in zip(words, out, strict=True) if x is None]
+        if fresh:
+            found = self._spaced(fresh)
+            self.marked.update(zip(fresh, found, strict=True))
+            at = iter(found)
+            out = [next(at) if x is None else x for x in out]
         if len(self.marked) > KEPT:
             self.marked = dict(islice(self.marked.items(), KEPT // 2))
+        return out
 
-    def _ids_of_marked(self, marked: list[str]) -> list[bytes]:
-        """Ids of pieces as ``encode_column`` cuts them: a mark at a text's start, a line end before a line's first word, else a space left out."""
-        known = self.marked
-        out = list(map(known.get, marked))
-        fresh = [p for p, x in zip(marked, out, strict=True) if x is None]
-        if not fresh:
-            return out
-        # A word of Latin letters and the points that close it are separate matches of the pattern.
-        words, other = {}, []
-        for p in fresh:
-            body = p.rstrip(".,")
-            if _LETTERS.fullmatch(body):
-                words[p] = body
-            else:
-                other.append(p)
-        new = list(set(words.values()).difference(known))
-        known.update(zip(new, self._spaced(new), strict=True))
-        for p, body in words.items():
-            if p != body:
-                known[p] = known[body] + self._alone(p[len(body) :])
-        whole = [p[1:] if p[:1] == _START else p if p[:1] == "\n" else " " + p for p in other]
-        known.update(zip(other, self.encode(whole), strict=True))
-        at = iter(map(known.__getitem__, fresh))
-        return [next(at) if x is None else x for x in out]
+    def _others(self, marked: list[str]) -> list[bytes]:
+        """Ids of any other pieces as ``encode_column`` cuts them: a mark at a text's start, a line end before a line's first word, else a space left out."""
+        return self.encode([p[1:] if p[:1] == _START else p if p[:1] == "\n" else " " + p for p in marked])
 
     def _alone(self, piece: str) -> bytes:
         if piece not in self.known:
@@ -159,17 +148,30 @@ class Codec:
         n = len(plain)
         pieces = pc.split_pattern(pc.replace_substring(pc.binary_join_element_wise(pa.scalar(_START, pa.large_string()), plain, pa.scalar("", pa.large_string())), "\n", " \n"), " ")
         coded = pieces.flatten().dictionary_encode()
-        ids = self._ids_of_marked(coded.dictionary.to_pylist())
-        size = np.fromiter(map(len, ids), np.int64, len(ids)) // 2
+        # Of each distinct piece: a word of Latin letters and the points that close it, which are separate matches
+        # of the pattern; or else the piece as it is.
+        distinct = coded.dictionary
+        body = pc.utf8_rtrim(distinct, ".,")
+        lettered = pc.match_substring_regex(body, f"^[{_LATIN}]+$").to_numpy(zero_copy_only=False)
+        keep = pa.array(lettered)
+        bodies = body.filter(keep).dictionary_encode()
+        tails = pc.struct_field(pc.extract_regex(distinct.filter(keep), "(?P<tail>[.,]*)$"), "tail").dictionary_encode()
+        units = [*self._bodies(bodies.dictionary), *(self._alone(t) if t else b"" for t in tails.dictionary.to_pylist()), *self._others(distinct.filter(pa.array(~lettered)).to_pylist()), b""]
+        n_body, n_tail = len(bodies.dictionary), len(tails.dictionary)
+        first, second = np.empty(len(distinct), np.int64), np.full(len(distinct), len(units) - 1)
+        first[lettered] = bodies.indices.to_numpy(zero_copy_only=False)
+        second[lettered] = n_body + tails.indices.to_numpy(zero_copy_only=False)
+        first[~lettered] = n_body + n_tail + np.arange(len(distinct) - int(lettered.sum()))
+        size = np.fromiter(map(len, units), np.int64, len(units)) // 2
         start = np.cumsum(size) - size
-        pool = np.frombuffer(b"".join(ids), np.uint16)
-        which = coded.indices.to_numpy(zero_copy_only=False)
+        pool = np.frombuffer(b"".join(units), np.uint16)
+        piece = coded.indices.to_numpy(zero_copy_only=False)
+        which = np.column_stack([first, second])[piece].ravel()
         each = size[which]
         ends = np.cumsum(each)
         flat = pool[np.repeat(start[which] - (ends - each), each) + np.arange(int(ends[-1]) if len(ends) else 0)]
-        bounds = np.append(0, ends)[pieces.offsets.to_numpy() - pieces.offsets[0].as_py()] * 2
+        bounds = np.append(0, ends[1::2])[pieces.offsets.to_numpy() - pieces.offsets[0].as_py()] * 2
         done = pa.LargeBinaryArray.from_buffers(pa.large_binary(), n, [None, pa.py_buffer(bounds.astype(np.int64).tobytes()), pa.py_buffer(flat.tobytes())])
-        self._trim()
         if n == len(column):
             return done.cast(pa.binary())
         rest = pa.array(self.encode(column.filter(pa.array(odd)).to_pylist()), pa.large_binary())
