@@ -440,3 +440,15 @@ def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     p = keep(load_points(spark, sf_dir, "orders"))
     _, routes = find_routes(build_tiles(p, "grid"), requests_over(endpoints(p, [TARGET]), [600.0], method="greedy_reach"))
     return routes
+
+
+@query("route_table_function_customer", o.over("customer", o.shortest(900.0, 1.5, "true") + o.LENGTH, recursive=True))
+def route_table_function_customer(spark, sf_dir):
+    from .functions.udfs import polyline_length, register_route_function
+
+    p = keep(load_points(spark, sf_dir, "customer"))
+    r = reference(p).first()
+    register_route_function(spark, p.where(~F.col("id").isin(r["s_id"], r["d_id"])))
+    path = spark.sql(f"SELECT * FROM way_route({r['sx']!r}D, {r['sy']!r}D, {r['dx']!r}D, {r['dy']!r}D, 900D)")
+    line = path.agg(F.sort_array(F.collect_list(F.struct("seq", "x", "y"))).alias("p"))
+    return line.select(r6(polyline_length("p.x", "p.y")).alias("l_exact"))

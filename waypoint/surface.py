@@ -87,10 +87,10 @@ def _t(spark, sf_dir, name):
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-@query("op_star_join_rollup", "SELECT r_name, n_name, count(*) AS customers, round(sum(c_acctbal), 2) AS balance FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY ROLLUP (r_name, n_name)")
+@query("op_star_join_rollup", "SELECT coalesce(r_name, 'all') AS r_name, coalesce(n_name, 'all') AS n_name, count(*) AS customers, round(sum(c_acctbal), 2) AS balance FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY ROLLUP (r_name, n_name)")
 def op_star_join_rollup(spark, sf_dir):
     small = F.broadcast(_t(spark, sf_dir, "nation").join(F.broadcast(_t(spark, sf_dir, "region")), F.col("n_regionkey") == F.col("r_regionkey")))
-    return _t(spark, sf_dir, "customer").join(small, F.col("c_nationkey") == F.col("n_nationkey")).rollup("r_name", "n_name").agg(F.count("*").alias("customers"), F.round(F.sum("c_acctbal"), 2).alias("balance"))
+    return _t(spark, sf_dir, "customer").join(small, F.col("c_nationkey") == F.col("n_nationkey")).rollup("r_name", "n_name").agg(F.count("*").alias("customers"), F.round(F.sum("c_acctbal"), 2).alias("balance")).select(F.coalesce("r_name", F.lit("all")).alias("r_name"), F.coalesce("n_name", F.lit("all")).alias("n_name"), "customers", "balance")
 
 
 @query("op_semi_anti_counts", "SELECT (SELECT count(*) FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey)) AS with_orders, (SELECT count(*) FROM customer WHERE NOT EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey)) AS without_orders")
@@ -100,9 +100,9 @@ def op_semi_anti_counts(spark, sf_dir):
     return having.crossJoin(c.join(orders, "c_custkey", "left_anti").agg(F.count("*").alias("without_orders")))
 
 
-@query("op_asof_previous_event", "SELECT event_id, lag(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS before_id FROM events")
+@query("op_asof_previous_event", "SELECT event_id, coalesce(lag(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id), -1) AS before_id FROM events")
 def op_asof_previous_event(spark, sf_dir):
-    return _t(spark, sf_dir, "events").select("event_id", F.lag("event_id").over(Window.partitionBy("user_id").orderBy("ts", "event_id")).alias("before_id"))
+    return _t(spark, sf_dir, "events").select("event_id", F.coalesce(F.lag("event_id").over(Window.partitionBy("user_id").orderBy("ts", "event_id")), F.lit(-1)).alias("before_id"))
 
 
 @query("op_hops_of_conversations", "SELECT conv_id, count(*) AS turns, max(turn) - min(turn) AS span, sum(length(text)) AS chars FROM conversations GROUP BY conv_id")
@@ -136,3 +136,33 @@ def op_top_priced(spark, sf_dir):
 def op_location_duplicates(spark, sf_dir):
     p = load_points(spark, sf_dir, "part")
     return p.groupBy("x", "y").agg(F.count("*").alias("n")).agg(F.sum("n").alias("points"), F.count("*").alias("places"))
+
+
+@query("op_cube_events", "SELECT coalesce(event_type, 'all') AS event_type, coalesce(bucket, -1) AS bucket, count(*) AS n FROM (SELECT event_type, user_id % 10 AS bucket FROM events) GROUP BY CUBE (event_type, bucket)")
+def op_cube_events(spark, sf_dir):
+    rows = _t(spark, sf_dir, "events").select("event_type", (F.col("user_id") % 10).alias("bucket"))
+    cubed = rows.cube("event_type", "bucket").agg(F.count("*").alias("n"))
+    return cubed.select(F.coalesce("event_type", F.lit("all")).alias("event_type"), F.coalesce("bucket", F.lit(-1)).alias("bucket"), "n")
+
+
+@query("op_quantiles_by_segment", "SELECT c_nationkey, round(quantile_cont(c_acctbal, 0.5), 6) AS median, round(stddev_samp(c_acctbal), 6) AS spread FROM customer GROUP BY c_nationkey")
+def op_quantiles_by_segment(spark, sf_dir):
+    return _t(spark, sf_dir, "customer").groupBy("c_nationkey").agg(F.round(F.percentile("c_acctbal", 0.5), 6).alias("median"), F.round(F.stddev_samp("c_acctbal"), 6).alias("spread"))
+
+
+@query("op_unpivot_prices", "SELECT p_partkey, name, value FROM (SELECT p_partkey, CAST(p_retailprice AS DOUBLE) AS price, CAST(p_size AS DOUBLE) AS size FROM part) UNPIVOT (value FOR name IN (price, size))")
+def op_unpivot_prices(spark, sf_dir):
+    wide = _t(spark, sf_dir, "part").select("p_partkey", F.col("p_retailprice").cast("double").alias("price"), F.col("p_size").cast("double").alias("size"))
+    return wide.unpivot("p_partkey", ["price", "size"], "name", "value")
+
+
+@query("op_full_outer_labels", "SELECT count(*) AS rows, count(d.doc_id) AS documents, count(l.doc_id) AS labels FROM documents d FULL JOIN labels l ON d.doc_id = l.doc_id")
+def op_full_outer_labels(spark, sf_dir):
+    d, l = _t(spark, sf_dir, "documents").select(F.col("doc_id").alias("d_id")), _t(spark, sf_dir, "labels").select(F.col("doc_id").alias("l_id"))
+    return d.join(l, F.col("d_id") == F.col("l_id"), "full").agg(F.count("*").alias("rows"), F.count("d_id").alias("documents"), F.count("l_id").alias("labels"))
+
+
+@query("op_route_text", "SELECT conv_id, string_agg(role, '>' ORDER BY turn) AS path FROM conversations GROUP BY conv_id")
+def op_route_text(spark, sf_dir):
+    turns = F.sort_array(F.collect_list(F.struct("turn", "role")))
+    return _t(spark, sf_dir, "conversations").groupBy("conv_id").agg(F.array_join(F.transform(turns, lambda t: t["role"]), ">").alias("path"))
