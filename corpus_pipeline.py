@@ -21,7 +21,7 @@ COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the toxicity model rejects go; the rest stay as they are."""
     ship(spark)
-    model = toxicity.train(*toxicity.training_sample(docs, spark.read.parquet(f"{sf_dir}/labels.parquet")))
+    model = toxicity.trained(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
     kept = toxicity.scored(docs.select(*COLUMNS), model, COLUMNS, with_text=True)
     return kept.where(F.col("score") < 0.5).select(*COLUMNS)
 

@@ -28,7 +28,7 @@ from .words import pieces as slices
 KEPT = 300_000
 ROWS = 256
 #: Bytes of text that are cut and counted at once.
-COLUMN_BYTES = 1 << 23
+COLUMN_BYTES = 3 << 20
 #: White space as Unicode has it (fixed values).
 _WHITE = "\t\n\x0b\x0c\r \x85\xa0  -     　"
 #: Words of Latin letters with closing points come apart, as they do in the pattern; other pieces run to the next white space.
@@ -158,19 +158,21 @@ class Codec:
         tails = pc.struct_field(pc.extract_regex(distinct.filter(keep), "(?P<tail>[.,]*)$"), "tail").dictionary_encode()
         units = [*self._bodies(bodies.dictionary), *(self._alone(t) if t else b"" for t in tails.dictionary.to_pylist()), *self._others(distinct.filter(pa.array(~lettered)).to_pylist()), b""]
         n_body, n_tail = len(bodies.dictionary), len(tails.dictionary)
-        first, second = np.empty(len(distinct), np.int64), np.full(len(distinct), len(units) - 1)
+        first, second = np.empty(len(distinct), np.int32), np.full(len(distinct), len(units) - 1, np.int32)
         first[lettered] = bodies.indices.to_numpy(zero_copy_only=False)
         second[lettered] = n_body + tails.indices.to_numpy(zero_copy_only=False)
         first[~lettered] = n_body + n_tail + np.arange(len(distinct) - int(lettered.sum()))
-        size = np.fromiter(map(len, units), np.int64, len(units)) // 2
-        start = np.cumsum(size) - size
+        size = np.fromiter(map(len, units), np.int32, len(units)) // 2
+        start = np.cumsum(size, dtype=np.int32) - size
         pool = np.frombuffer(b"".join(units), np.uint16)
         piece = coded.indices.to_numpy(zero_copy_only=False)
         which = np.column_stack([first, second])[piece].ravel()
         each = size[which]
-        ends = np.cumsum(each)
-        flat = pool[np.repeat(start[which] - (ends - each), each) + np.arange(int(ends[-1]) if len(ends) else 0)]
-        bounds = np.append(0, ends[1::2])[pieces.offsets.to_numpy() - pieces.offsets[0].as_py()] * 2
+        ends = np.cumsum(each, dtype=np.int32)
+        at = np.repeat(start[which] - (ends - each), each)
+        at += np.arange(len(at), dtype=np.int32)
+        flat = pool[at]
+        bounds = np.append(0, ends[1::2]).astype(np.int64)[pieces.offsets.to_numpy() - pieces.offsets[0].as_py()] * 2
         done = pa.LargeBinaryArray.from_buffers(pa.large_binary(), n, [None, pa.py_buffer(bounds.astype(np.int64).tobytes()), pa.py_buffer(flat.tobytes())])
         if n == len(column):
             return done.cast(pa.binary())

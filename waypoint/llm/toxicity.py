@@ -278,7 +278,7 @@ def train(texts: list[str], label: np.ndarray) -> Model:
     doc, first, length = _window_starts(counts)
     steps = np.arange(WINDOW)
     inside = steps < length[:, None]
-    index = np.where(inside, which[np.minimum(first[:, None] + steps, len(which) - 1)], len(distinct))
+    index = np.where(inside, which[np.minimum(first[:, None] + steps, len(which) - 1)], len(distinct)).astype(np.int32)
     by_gram = np.add.reduceat(gram_odds[grams], at) / sizes if len(at) else np.zeros(0)
     word_odds = np.maximum(np.append(np.where(seen >= LEAST_SEEN, odds, by_gram), 0.0), 0.0)
     strength = np.partition(word_odds[index], WINDOW - 3, axis=1)[:, -3:].sum(axis=1)
@@ -300,7 +300,7 @@ def train(texts: list[str], label: np.ndarray) -> Model:
         if epoch % EPOCHS == 0:
             if epoch:
                 gates = gates_of()
-                logits = np.concatenate([model.run(gates, index[negative[lo : lo + 4096]], inside[negative[lo : lo + 4096]].astype(np.float32)) for lo in range(0, len(negative), 4096)])
+                logits = np.concatenate([model.run(gates, index[negative[lo : lo + 1024]], inside[negative[lo : lo + 1024]].astype(np.float32)) for lo in range(0, len(negative), 1024)])
                 hard = negative[np.argsort(-logits, kind="stable")[:HARD_WINDOWS]]
             clean = np.union1d(hard, rng.permutation(negative)[:CLEAN_WINDOWS])
         both = rng.permutation(np.concatenate([positive, clean]))
@@ -340,6 +340,13 @@ def train(texts: list[str], label: np.ndarray) -> Model:
     return model
 
 
+def trained(docs: DataFrame, labels: DataFrame) -> Model:
+    """Sample and train on the driver, whose working memory is given back at once."""
+    model = train(*training_sample(docs, labels))
+    worker.trim()
+    return model
+
+
 def scored(docs: DataFrame, model: Model, carry: list[str], text_col: str = "text", with_text: bool = False) -> DataFrame:
     """The columns ``carry`` and ``score`` of every row; ``with_text`` says that the text is one of ``carry`` and goes through once."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
@@ -362,7 +369,7 @@ def toxicity(docs: DataFrame, labels: DataFrame) -> DataFrame:
     rows are scored each; doubtful ids in ``labels`` count as toxic if any of their rows says so;
     without labels of both classes every text is clean. Other columns are ignored.
     """
-    model = train(*training_sample(docs, labels))
+    model = trained(docs, labels)
     return scored(docs, model, ["doc_id"]).select("doc_id", _held_out(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
 
 

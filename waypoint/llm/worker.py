@@ -27,6 +27,11 @@ def enter(name: str) -> None:
         if other != name:
             release()
     _now[0] = name
+    trim()
+
+
+def trim() -> None:
+    """Give freed memory back to the system."""
     gc.collect()
     pa.default_memory_pool().release_unused()
     try:
