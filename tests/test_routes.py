@@ -115,7 +115,7 @@ def test_box_ranges_reach_the_scan(orders, tmp_path):
     orders.write.parquet(str(tmp_path / "p"))
     stored = orders.sparkSession.read.parquet(str(tmp_path / "p"))
     plan = scan.ellipse_scan(stored, 1000.0, 1000.0, 5000.0, 5000.0, 6000.0)._jdf.queryExecution().toString()
-    assert "GreaterThanOrEqual(x," in plan and "LessThanOrEqual(y," in plan and "Exchange" not in plan.split("Physical Plan")[1]
+    assert "GreaterThanOrEqual(x," in plan and "LessThanOrEqual(x," in plan and "Exchange" not in plan.split("Physical Plan")[1]
 
 
 def test_lower_bounds_hold(spark):

@@ -18,7 +18,7 @@ def with_pages(summary: DataFrame, index: TileIndex, requests: DataFrame) -> Dat
     nodes = index.levels().select("xmin", "ymin", "xmax", "ymax")
     opened = nodes.join(broadcastable(asked), g.rect_ellipse_mindist("sx", "sy", "dx", "dy") <= F.col("l_initial")).groupBy("request_id").agg(F.count("*").alias("pages_step2"))
     whole = summary.join(opened, "request_id", "left").fillna(0, ["pages_step2"])
-    return whole.withColumn("pages_total", F.col("pages_step1") + F.col("pages_step2")).withColumn("step1_share", F.col("cpu_step1_ms") / F.col("cpu_total_ms"))
+    return whole.withColumn("pages_total", F.col("pages_step1") + F.col("pages_step2")).withColumn("step1_share", F.try_divide("cpu_step1_ms", "cpu_total_ms"))
 
 
 def averaged(summary: DataFrame, *by: str) -> DataFrame:

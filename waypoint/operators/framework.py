@@ -201,7 +201,7 @@ def find_routes(source: TileIndex | DataFrame, requests: DataFrame, exact: bool
     summary = s.select(
         "request_id", status.alias("status"), "method", "autonomy", "stops", "l_initial", F.when(F.col("better"), F.col("l_exact")).otherwise(F.when(F.lit(exact), F.col("l_initial"))).alias("l_exact"),
         "n_survivors", (100 * (1 - F.col("n_survivors") / F.col("n_all"))).alias("prune_pct"), F.size(stops).alias("n_stops"), "nn_calls", F.col("pages").alias("pages_step1"), "cpu_step1_ms", (F.col("cpu_step1_ms") + F.coalesce("cpu_step3_ms", F.lit(0.0))).alias("cpu_total_ms"),
-    ).withColumn("deviation_pct", 100 * (F.col("l_initial") / F.col("l_exact") - 1))
+    ).withColumn("deviation_pct", F.when(F.col("l_exact") > 0, 100 * (F.col("l_initial") / F.col("l_exact") - 1)).when(F.col("l_exact") == 0, F.lit(0.0)))
     routes = route_rows(s.where("status <> 'infeasible'").select("request_id", "sx", "sy", "s_id", "dx", "dy", "d_id", stops.alias("route")))
     return summary, routes
 

@@ -55,6 +55,8 @@ def normalised(raw: DataFrame, scaling: str = "per_axis", side: float = SIDE) ->
     width, height = F.col("u1") - F.col("u0"), F.col("v1") - F.col("v0")
     if scaling == "isotropic":
         width = height = F.greatest(width, height)
+    # An axis without extent lies at 0.
+    width, height = (F.when(v != 0, v).otherwise(F.lit(1.0)) for v in (width, height))
     return raw.crossJoin(wide).select(F.col("id").cast("long").alias("id"), (side * (F.col("u") - F.col("u0")) / width).alias("x"), (side * (F.col("v") - F.col("v0")) / height).alias("y"), *others)
 
 
