@@ -25,7 +25,7 @@ from . import worker
 from .words import pieces as slices
 
 #: Pieces kept per worker; beyond it the older half stays.
-KEPT = 300_000
+KEPT = 250_000
 ROWS = 256
 #: Bytes of text that are cut and counted at once.
 COLUMN_BYTES = 3 << 20
@@ -81,16 +81,18 @@ class Codec:
     def _spaced(self, words: list[str]) -> list[bytes]:
         """Ids of words of Latin letters, each with a space before it."""
         out: list[bytes] = []
-        runs = [words[lo : lo + 200] for lo in range(0, len(words), 200)]
-        written = [(" " + "\n ".join(r)).encode().decode("latin-1").translate(self.characters) for r in runs]
-        self.library.pre_tokenizer = self.by_line
-        coded = self.library.encode_batch_fast(written, add_special_tokens=False)
-        self.library.pre_tokenizer = self.by_pattern
-        for some, e in zip(runs, coded, strict=True):
-            ids = np.array(e.ids, np.uint16)
-            raw, cuts = ids.tobytes(), (np.flatnonzero(self.spaced[ids]) * 2).tolist()
-            assert len(cuts) == len(some)
-            out += map(raw.__getitem__, map(slice, cuts, [*cuts[1:], len(raw)]))
+        # The library's results take far more memory than ids, so few runs are held at once.
+        for at in range(0, len(words), 5000):
+            runs = [words[lo : lo + 200] for lo in range(at, min(at + 5000, len(words)), 200)]
+            written = [(" " + "\n ".join(r)).encode().decode("latin-1").translate(self.characters) for r in runs]
+            self.library.pre_tokenizer = self.by_line
+            coded = self.library.encode_batch_fast(written, add_special_tokens=False)
+            self.library.pre_tokenizer = self.by_pattern
+            for some, e in zip(runs, coded, strict=True):
+                ids = np.array(e.ids, np.uint16)
+                raw, cuts = ids.tobytes(), (np.flatnonzero(self.spaced[ids]) * 2).tolist()
+                assert len(cuts) == len(some)
+                out += map(raw.__getitem__, map(slice, cuts, [*cuts[1:], len(raw)]))
         return out
 
     def _learn(self, missing: Iterable[str]) -> None:
@@ -98,8 +100,10 @@ class Codec:
         for m in missing:
             (words if _WORD.fullmatch(m) else alone).append(m)
         self.known.update(zip(words, self._spaced([w[1:] for w in words]), strict=True))
-        for m, e in zip(alone, self.library.encode_batch_fast(alone, add_special_tokens=False), strict=True):
-            self.known[m] = np.array(e.ids, np.uint16).tobytes()
+        for lo in range(0, len(alone), 2000):
+            some = alone[lo : lo + 2000]
+            for m, e in zip(some, self.library.encode_batch_fast(some, add_special_tokens=False), strict=True):
+                self.known[m] = np.array(e.ids, np.uint16).tobytes()
 
     def encode(self, texts: list[str | None]) -> list[bytes]:
         """Ids of each text as little-endian 16-bit numbers; a null is an empty text."""
@@ -234,6 +238,7 @@ def encoded(docs: DataFrame, carry: list[str], vocabulary: str, text_col: str =
         worker.enter("bpe")
         own = codec(shared.value)
         for b in batches:
+            worker.trim()
             for lo, hi in slices(b.column(len(carry)), COLUMN_BYTES):
                 some = b.slice(lo, hi - lo)
                 yield pa.RecordBatch.from_arrays([*some.columns[: len(carry)], own.encode_column(some.column(len(carry)))], [*carry, "ids"])
