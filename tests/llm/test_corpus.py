@@ -109,7 +109,7 @@ def test_op1_large_group_is_whole(spark):
 
 
 def test_op1_and_op9_equal_sql(compare):
-    compare(ngram_join.op1_ngram_jaccard_join, ngram_join.ORACLE, extra=("class_id",))
+    compare(ngram_join.op1_ngram_jaccard_join, ngram_join.ORACLE)
     compare(lines.op9_line_dedup, lines.ORACLE)
 
 
