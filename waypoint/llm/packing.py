@@ -1,29 +1,26 @@
 """Sequences for training: packing by lexical retrieval, and best-fit-decreasing packing with binary output.
 
-Both deal the encoded documents out to shards of bounded size by a hash of the row, then work in one
-task per shard; the shuffle carries two bytes per token and no text. A shard's result depends only on
-its rows.
+Best-fit packing deals the encoded documents out to shards of bounded size by a hash of the row and works
+in one task per shard. Lexical packing searches the whole corpus: see ``retrieval.py``.
 """
 
 from __future__ import annotations
 
 import zlib
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from . import worker
+from . import retrieval, worker
 from .bpe import encoded, vocabulary_file
 
 WINDOW = 2048
 END = 1
 #: Bytes of text to a shard, so about 1.5 million tokens: memory of one task, independent of the input.
 SHARD_BYTES = 6_000_000
-QUERY_TERMS = 16
-NEIGHBOURS = 64
-K1, B = 1.2, 0.75
 _SEQUENCES = 1 << 32
 
 
@@ -45,75 +42,18 @@ def _documents(table: pa.Table, window_end: int) -> tuple[pa.Table, list[np.ndar
     return table.select(["shard", "doc_id"]).take(pa.array(order)), [np.concatenate([np.frombuffer(ids[i], np.uint16), end]) for i in order]
 
 
-class Neighbours:
-    """A BM25 index over one shard's documents whose terms are token ids."""
-
-    def __init__(self, parts: list[np.ndarray]):
-        n = len(parts)
-        lens = np.array([len(p) for p in parts])
-        kind = np.uint32 if n <= 1 << 16 else np.uint64
-        entry, tf = np.unique(np.repeat(np.arange(n, dtype=kind) << kind(16), lens) | np.concatenate(parts), return_counts=True)
-        doc, term = (entry >> kind(16)).astype(np.int32), (entry & kind(0xFFFF)).astype(np.int32)
-        del entry
-        df = np.bincount(term, minlength=1 << 16)
-        idf = np.log1p((n - df + 0.5) / (df + 0.5))
-        weight = idf[term] * tf * (K1 + 1) / (tf + K1 * (1 - B + B * lens[doc] / lens.mean()))
-        by_term = np.argsort(term, kind="stable")
-        self.posting_doc, self.posting_weight = doc[by_term], weight[by_term]
-        self.term_at = np.concatenate([[0], np.cumsum(df)])
-        # Each document's query: its own heaviest terms among those that other documents hold too.
-        shared = np.flatnonzero(df[term] > 1)
-        order = shared[np.lexsort((term[shared], -weight[shared], doc[shared]))]
-        rank = np.arange(len(order)) - np.searchsorted(doc[order], doc[order])
-        order = order[rank < QUERY_TERMS]
-        self.query_term = term[order]
-        self.query_at = np.searchsorted(doc[order], np.arange(n + 1))
-
-    def of(self, seed: int, unused: np.ndarray) -> np.ndarray:
-        """Unused documents that share a query term with the seed, best score first, ties by position."""
-        terms = self.query_term[self.query_at[seed] : self.query_at[seed + 1]]
-        if not len(terms):
-            return terms
-        at = np.concatenate([np.arange(self.term_at[t], self.term_at[t + 1]) for t in terms])
-        score = np.bincount(self.posting_doc[at], self.posting_weight[at], len(unused))
-        found = np.flatnonzero((score > 0) & unused)
-        return found[np.argsort(-score[found], kind="stable")][:NEIGHBOURS]
-
-
 def retrieval_order(parts: list[np.ndarray], window: int) -> list[int]:
-    """The order in which documents fill the windows.
+    """The order in which the documents of one stream fill the windows, searched in one process."""
+    rows = [pa.array([p.astype(np.uint16).tobytes() for p in parts], pa.binary())]
+    lens = np.array([len(p) for p in parts], np.int64)
+    corpus = retrieval.counted(rows, len(parts), lens.sum() / max(1, len(parts)))
+    search = retrieval.Search(corpus)
 
-    A window's seed is the document that opens it (or runs on into it). Its neighbours follow, best
-    first, until the window is full; without any left, the next unused document becomes the seed.
-    """
-    index = Neighbours(parts)
-    unused = np.ones(len(parts), bool)
-    out: list[int] = []
-    at = following = 0
-    queue: list[int] = []
-    asked = -1
-    opened = -1
-    while len(out) < len(parts):
-        pick = -1
-        if out:
-            if opened != at // window:
-                opened, seed, queue, asked = at // window, out[-1], [], -1
-            if asked != seed:
-                queue, asked = index.of(seed, unused).tolist()[::-1], seed
-            while queue and not unused[queue[-1]]:
-                queue.pop()
-            if queue:
-                pick = queue.pop()
-        if pick < 0:
-            while not unused[following]:
-                following += 1
-            pick = seed = following
-        if not out:
-            opened, seed = 0, pick
-        unused[pick] = False
-        out.append(pick)
-        at += len(parts[pick])
-    return out
+    def ask(seeds: np.ndarray, used: np.ndarray, most: int) -> retrieval.Found:
+        queries = retrieval.Queries([retrieval.terms_of(parts[i]) for i in seeds])
+        return search.best(queries, [(rows[0], np.arange(len(parts)), np.arange(len(parts)))], used, most)
+
+    return np.lexsort(retrieval.streams(lens, 1, window, ask)[::-1]).tolist()
 
 
 def _cuts(total: int, window: int) -> np.ndarray:
@@ -133,44 +73,42 @@ def lexical_packing(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     """Pack every document into sequences of at most ``window`` ids beside lexically near documents.
 
     One row per piece: ``doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset`` (and
-    ``ids``, 16-bit numbers, if asked for). Documents are cut at window ends only; a shard's last ids
+    ``ids``, 16-bit numbers, if asked for). Documents are cut at window ends only; a stream's last ids
     fill sequences of powers of two, so nothing is padded. A null or empty text is its end mark alone.
     Repeated rows are packed each; null ids are kept; other columns are ignored; an empty table gives
-    an empty result.
+    an empty result. Every document of the corpus is searched for every seed.
     """
     kind = docs.schema[id_col].dataType.simpleString()
+    rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text"))
+    rows, places = retrieval.placed(rows, vocabulary_file(path), window)
+    shared = docs.sparkSession.sparkContext.broadcast(places)
 
-    def run(table: pa.Table) -> pa.Table:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         worker.enter("packing")
-        rows, parts = _documents(table, end)
-        order = retrieval_order(parts, window)
-        lens = np.array([len(parts[i]) for i in order], np.int64)
-        stops = np.cumsum(lens)
-        sequences = _cuts(int(stops[-1]), window)
-        piece_end = np.union1d(stops, sequences)
-        piece_start = np.concatenate([[0], piece_end[:-1]])
-        which = np.searchsorted(stops, piece_start, "right")
-        sequence = np.searchsorted(sequences, piece_start, "right")
-        start = piece_start - (stops - lens)[which]
-        length = piece_end - piece_start
-        offset = piece_start - np.concatenate([[0], sequences])[sequence]
-        whole = [parts[i] for i in order]
-        ids = [whole[w][s : s + n] for w, s, n in zip(which.tolist(), start.tolist(), length.tolist(), strict=True)]
-        shard = rows.column("shard")[0].as_py()
-        out = {
-            "doc_id": rows.column("doc_id").take(pa.array(np.array(order)[which])),
-            "start": start,
-            "length": length,
-            "ids_crc32": np.array([zlib.crc32(i.astype("<u4").tobytes()) for i in ids], np.int64),
-            "doc_tokens": lens[which],
-            "sequence_id": shard * _SEQUENCES + sequence,
-            "offset": offset,
-        }
-        if with_ids:
-            out["ids"] = pa.array([i.tobytes() for i in ids], pa.binary())
-        return pa.table(out)
-
-    return _sharded(docs, id_col, text_col, path).applyInArrow(run, _PIECES.format(kind=kind) + ", ids binary" * with_ids)
+        own = shared.value
+        ends: dict[int, np.ndarray] = {}
+        for b in batches:
+            out: dict[str, list] = {c: [] for c in ("which", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset", "ids")}
+            for i, (n, raw) in enumerate(zip(b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True)):
+                ids = np.append(np.frombuffer(raw, np.uint16), np.uint16(end))
+                stream, at, total = own.of(n)
+                if stream not in ends:
+                    ends[stream] = _cuts(total, window)
+                cuts = ends[stream]
+                lo, done = int(np.searchsorted(cuts, at, "right")), 0
+                while done < len(ids):
+                    some = ids[done : done + int(cuts[lo]) - at - done]
+                    for c, v in (("which", i), ("start", done), ("length", len(some)), ("ids_crc32", zlib.crc32(some.astype("<u4").tobytes())), ("doc_tokens", len(ids)), ("sequence_id", stream * _SEQUENCES + lo), ("offset", at + done - (int(cuts[lo - 1]) if lo else 0))):
+                        out[c].append(v)
+                    if with_ids:
+                        out["ids"].append(some.tobytes())
+                    done += len(some)
+                    lo += 1
+            names = ["start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset"]
+            columns = [b.column(0).take(pa.array(out["which"], pa.int64())), *(pa.array(out[c], pa.int64()) for c in names)]
+            yield pa.RecordBatch.from_arrays(columns + [pa.array(out["ids"], pa.binary())] * with_ids, ["doc_id", *names] + ["ids"] * with_ids)
+
+    return rows.select("doc_id", "n", "ids").mapInArrow(run, _PIECES.format(kind=kind) + ", ids binary" * with_ids)
 
 
 def op6_lexical_packing(spark, sf_dir: str) -> DataFrame:
