@@ -97,16 +97,19 @@ class RoleModel:
             out.append(int(back[t, out[-1]]))
         return out[::-1]
 
-    def parse(self, transcript: str) -> list[tuple[str, str]]:
-        """Turns (role, text) of a raw transcript; markers are taken off the turns' first lines."""
+    def segmented(self, transcript: str) -> list[tuple[int, str, str]]:
+        """Turns (first line's number, role, text) of a raw transcript; markers are taken off the turns' first lines."""
         lines = transcript.split("\n")
-        turns: list[tuple[str, list[str]]] = []
-        for line, state in zip(lines, self.states([features(x, 2) for x in lines]), strict=True):
+        turns: list[tuple[int, str, list[str]]] = []
+        for i, (line, state) in enumerate(zip(lines, self.states([features(x, 2) for x in lines]), strict=True)):
             if state % 2 == 0 or not turns:
-                turns.append((ROLES[state // 2], [_MARK.sub("", line, count=1)]))
+                turns.append((i, ROLES[state // 2], [_MARK.sub("", line, count=1)]))
             else:
-                turns[-1][1].append(line)
-        return [(role, "\n".join(own).strip()) for role, own in turns]
+                turns[-1][2].append(line)
+        return [(i, role, "\n".join(own).strip()) for i, role, own in turns]
+
+    def parse(self, transcript: str) -> list[tuple[str, str]]:
+        return [(role, text) for _, role, text in self.segmented(transcript)]
 
     def roles(self, texts: list[str | None]) -> list[str]:
         """Roles of turns whose bounds are known."""
@@ -188,7 +191,33 @@ def parse_transcripts(transcripts: DataFrame, model: RoleModel, id_col: str = "c
     return rows.mapInPandas(run, "conv_id long, turn int, role string, text string")
 
 
+def recovered_conversations(conversations: DataFrame, model: RoleModel) -> DataFrame:
+    """``conv_id, n_turns, n_found, roles, rendered, bounds, agreed`` of each conversation, from its raw transcript.
+
+    The transcript is the turns' texts, one below the other, in order of ``turn`` (null first; ties by
+    text); neither bounds nor roles are read. ``n_found`` turns are recovered with ``roles`` and
+    ``rendered``. ``bounds`` counts given turns that a recovered one opens with, ``agreed`` those of them
+    with the given role. A null text is an empty line; rows with a null id make one conversation.
+    """
+    shared = conversations.sparkSession.sparkContext.broadcast(model)
+    rows = conversations.select(F.col("conv_id").cast("long").alias("conv_id"), F.col("turn").cast("long").alias("turn"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"), F.col("role").cast("string").alias("role"))
+    whole = rows.groupBy("conv_id").agg(F.sort_array(F.collect_list(F.struct("turn", "text", "role"))).alias("t")).select("conv_id", F.array_join("t.text", "\n").alias("transcript"), F.transform("t", lambda t: F.size(F.split(t["text"], "\n"))).alias("lines"), F.col("t.role").alias("given"))
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for b in batches:
+            out = []
+            for own, transcript, lines, given in b.itertuples(index=False):
+                turns = shared.value.segmented(transcript)
+                opened = {i: role for i, role, _ in turns}
+                first = np.cumsum(lines) - lines
+                out.append((None if pd.isna(own) else int(own), len(given), len(turns), ",".join(role for _, role, _ in turns), rendered([(role, text) for _, role, text in turns]), sum(int(i) in opened for i in first), sum(opened.get(int(i), "") == role for i, role in zip(first, given, strict=True))))
+            yield pd.DataFrame(out, columns=names).astype({"conv_id": "Int64"})
+
+    names = ["conv_id", "n_turns", "n_found", "roles", "rendered", "bounds", "agreed"]
+    return whole.mapInPandas(run, "conv_id long, n_turns long, n_found long, roles string, rendered string, bounds long, agreed long")
+
+
 def op2_chat_roles(spark, sf_dir: str) -> DataFrame:
     conversations = spark.read.parquet(f"{sf_dir}/conversations.parquet")
-    done = format_conversations(conversations, fit(conversations))
-    return done.select("conv_id", "n_turns", "roles", "agreed", F.sha2("rendered", 256).alias("rendered_sha256"))
+    done = recovered_conversations(conversations, fit(conversations))
+    return done.select("conv_id", "n_turns", "n_found", "roles", "bounds", "agreed", F.sha2("rendered", 256).alias("rendered_sha256"))
