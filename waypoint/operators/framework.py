@@ -108,6 +108,7 @@ def initial_routes(index: TileIndex, requests: DataFrame, boxes: np.ndarray | No
 
     Status: ``direct``, ``found`` or ``infeasible``. A split search that spends its budget proves
     nothing, so those requests are answered by ``greedy_reach`` (status ``found`` or ``infeasible``).
+    ``pages`` is null where no boxes were given to count them on.
     """
     spark = requests.sparkSession
     shared = spark.sparkContext.broadcast(boxes)
@@ -120,7 +121,7 @@ def initial_routes(index: TileIndex, requests: DataFrame, boxes: np.ndarray | No
         began = time.process_time()
         answer, length = _solve_initial(_near(own, shared.value), r, budget)
         found = answer.status in ("direct", "found")
-        return r.request_id, answer.status, answer.stops if found else [], length if found else None, answer.nn_calls, answer.pages, min(answer.need, 1e300), (time.process_time() - began) * 1000
+        return r.request_id, answer.status, answer.stops if found else [], length if found else None, answer.nn_calls, None if shared.value is None else answer.pages, min(answer.need, 1e300), (time.process_time() - began) * 1000
 
     while True:
         answers = keep(_per_request(pending, corridor_join(index, pending), solve, _INITIAL))
