@@ -108,6 +108,40 @@ def test_op1_large_group_is_whole(spark):
     assert {r["doc_id"]: r["component_id"] for r in ngram_join.jaccard_components(df).collect()} == dict(enumerate(group))
 
 
+def test_op1_words_apart(spark):
+    """Words that a polynomial hash modulo a power of two takes for one."""
+    a, b = "a", "b"
+    for _ in range(10):
+        a, b = a + b, b + a
+    rows = spark.createDataFrame([(1, a), (2, b), (3, a.upper())], "doc_id long, text string")
+    assert {r["doc_id"]: r["component_id"] for r in ngram_join.jaccard_components(rows).collect()} == {1: 1, 2: 2, 3: 1}
+    prints = {r["doc_id"]: r["fingerprint"] for r in fingerprints.fingerprints(rows).collect()}
+    assert prints[1] == prints[3] != prints[2]
+
+
+def test_op1_split_blocks(spark, docs, monkeypatch):
+    """Blocks too large for a task give the same components and links as whole ones."""
+    known = docs.where("doc_id is not null")
+    rows = lambda df: sorted(map(tuple, df.collect()))
+    whole, links = rows(ngram_join.jaccard_components(known)), rows(ngram_join.class_links(known))
+    for name, value in (("BLOCK_ITEMS", 150), ("DRAWN", 2), ("ENTRIES", 50), ("CELLS", 100), ("BROADCAST_ROWS", 1)):
+        monkeypatch.setattr(ngram_join, name, value)
+    assert rows(ngram_join.jaccard_components(known)) == whole and rows(ngram_join.class_links(known)) == links
+
+
+def test_op1_block_labels():
+    rng = np.random.default_rng(3)
+    for case in range(60):
+        base = rng.integers(0, 1 << 62, 60).astype(np.uint64)
+        sets = [np.unique(np.append(rng.choice(base, rng.integers(40, 60), replace=False), rng.integers(0, 1 << 62, rng.integers(0, 8)).astype(np.uint64))) for _ in range(2 + case % 30)]
+        reach = lambda a, b: 180 * len(np.intersect1d(a, b)) >= 80 * (len(a) + len(b))
+        pairs = {(i, j) for i in range(len(sets)) for j in range(i + 1, len(sets)) if reach(sets[i], sets[j])}
+        u, v = ngram_join.block_links(sets)
+        assert set(zip(u.tolist(), v.tolist(), strict=True)) | set(zip(v.tolist(), u.tolist(), strict=True)) >= pairs and len(u) == len(pairs)
+        want = ngram_join.labels_of(np.array([i for i, _ in pairs], int), np.array([j for _, j in pairs], int), len(sets))
+        assert ngram_join.block_labels(sets).tolist() == want.tolist()
+
+
 def test_op1_and_op9_equal_sql(compare):
     compare(ngram_join.op1_ngram_jaccard_join, ngram_join.ORACLE)
     compare(lines.op9_line_dedup, lines.ORACLE)

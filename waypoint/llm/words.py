@@ -7,13 +7,12 @@ bytes alone, so every executor and every run computes the same.
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 
-from . import worker
-
 WIDTH = 5
 #: Bytes of text whose working arrays are held at once.
 PIECE = 1 << 19
@@ -22,14 +21,13 @@ _SPACE = np.zeros(256, bool)
 _SPACE[[9, 10, 11, 12, 13, 32]] = True
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
-_MASK = (1 << 64) - 1
-_BASE = 0x9E3779B97F4A7C15 | 1
 _rng = np.random.Generator(np.random.PCG64(20240917))
-_BYTE = _rng.integers(1, 1 << 63, 256, dtype=np.uint64)[_LOWER]
 _PLACE = _rng.integers(1, 1 << 63, WIDTH, dtype=np.uint64) | np.uint64(1)
 _SHORT = _rng.integers(1, 1 << 63, WIDTH, dtype=np.uint64)
-_powers: dict[str, np.ndarray] = {}
-worker.keeps("words", _powers.clear)
+#: Masks that keep the first n bytes of a lane of eight.
+_FIRST = np.array([(1 << 8 * n) - 1 for n in range(9)], np.uint64)
+#: Words of more bytes than this are hashed one by one by a cryptographic hash.
+LANED = 64
 
 
 def mix(h: np.ndarray) -> np.ndarray:
@@ -42,16 +40,6 @@ def mix(h: np.ndarray) -> np.ndarray:
     return h
 
 
-def _power(n: int) -> tuple[np.ndarray, np.ndarray]:
-    if not _powers or len(_powers["up"]) < n:
-        size = max(n, PIECE + 4096)
-        for name, base in (("up", _BASE), ("down", pow(_BASE, -1, 1 << 64))):
-            steps = np.full(size, base, np.uint64)
-            steps[0] = 1
-            _powers[name] = np.cumprod(steps)
-    return _powers["up"], _powers["down"]
-
-
 def text_bytes(column: pa.Array | pa.ChunkedArray) -> tuple[np.ndarray, np.ndarray]:
     """The UTF-8 bytes of a string column and the texts' offsets in them; a null is an empty text."""
     if isinstance(column, pa.ChunkedArray):
@@ -97,19 +85,28 @@ def word_spans(buf: np.ndarray, offs: np.ndarray, between: np.ndarray = _SPACE)
 
 
 def word_hashes(buf: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
-    """A hash of each word; the bytes are gone through in bounded pieces cut between words."""
-    out = np.empty(len(starts), np.uint64)
-    at = 0
-    while at < len(starts):
-        to = max(at + 1, int(np.searchsorted(starts, starts[at] + PIECE)))
-        low, high = int(starts[at]), int(ends[to - 1])
-        up, down = _power(high - low)
-        total = np.zeros(high - low + 1, np.uint64)
-        np.cumsum(_BYTE[buf[low:high]] * up[: high - low], out=total[1:])
-        s, e = starts[at:to] - low, ends[at:to] - low
-        out[at:to] = (total[e] - total[s]) * down[s] + (e - s).astype(np.uint64)
-        at = to
-    return mix(out)
+    """A hash of each word, A-Z lower-cased: its length, then lane after lane of eight bytes, each mixed in by a bijection.
+
+    Two words that differ in a lane differ after it, and meet again by chance only.
+    """
+    if not len(starts):
+        return np.empty(0, np.uint64)
+    low = np.zeros(len(buf) + 8, np.uint8)
+    np.take(_LOWER, buf, out=low[: len(buf)])
+    lanes = np.lib.stride_tricks.as_strided(low[:8].view("<u8"), (len(buf) + 1,), (1,))
+    size = ends - starts
+    out = mix(size.astype(np.uint64) + _SHORT[0])
+    own, at, left = slice(None), starts, size
+    for _ in range(LANED // 8):
+        out[own] = mix(out[own] ^ (lanes[at] & _FIRST[np.minimum(left, 8)]))
+        more = np.flatnonzero(left > 8)
+        if not len(more):
+            break
+        own = more if isinstance(own, slice) else own[more]
+        at, left = at[more] + 8, left[more] - 8
+    for i in np.flatnonzero(size > LANED).tolist():
+        out[i] = np.frombuffer(hashlib.blake2b(low[starts[i] : ends[i]].tobytes(), digest_size=8).digest(), "<u8")[0]
+    return out
 
 
 def shingle_hashes(words: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
