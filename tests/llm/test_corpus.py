@@ -4,6 +4,7 @@ import hashlib
 import math
 import random
 import re
+import time
 import zlib
 from collections import Counter, defaultdict
 
@@ -339,29 +340,44 @@ def kept_lines(rows):
 def test_op9_lines(docs, none):
     rows = [(r["doc_id"], r["text"] or "") for r in docs.collect()]
     done = lines.dedup_lines(docs)
-    got = Counter((r["row"]["doc_id"], r["n_lines"], r["n_dropped"], hashlib.sha256(r["kept"].encode()).hexdigest()) for r in done.collect())
+    got = Counter((r["row"]["doc_id"], r["n_lines"], r["n_dropped"], hashlib.sha256((r["kept"] or "").encode()).hexdigest()) for r in done.collect())
     assert got == Counter(kept_lines(rows)) and done.agg(F.sum("n_dropped")).first()[0] > 10
     assert lines.dedup_lines(none).count() == 0
 
 
 def test_op9_runs_compact_and_know_seen_lines(spark):
     runs = lines.LineRuns(spark, fanout=2)
-    for batch in range(5):
+    for batch in range(7):
         rows = spark.createDataFrame([(batch * 10 + i, f"line number {i} of about twenty characters") for i in range(batch + 1)], "doc_id long, text string")
         run = runs.add(lines.line_rows(rows))
-        assert run.where("fresh").count() == 1 and run.count() == batch + 1
-    assert sorted(r["n_docs"] for r in runs.counts().collect()) == [1, 2, 3, 4, 5]
+        assert run.count() == 1  # the others were known
+        assert runs.keys().count() == runs.keys().distinct().count() == batch + 1
+    assert sorted((r["n_docs"], r["last_id"] % 10) for r in runs.counts().collect()) == [(n, 7 - n) for n in range(1, 8)]
+    assert {r["last_id"] // 10 for r in runs.counts().collect()} == {6}
     assert max(map(len, runs.levels)) <= 2 and len(runs.levels) > 1
     plan = lines.op9_line_dedup(spark, SF)._jdf.queryExecution().toString()
     assert not re.search("Python|Pandas|Arrow", plan)
 
 
+def test_op9_one_text_of_very_many_lines(spark):
+    """Every second of 100,000 lines goes; string ids; time in proportion."""
+    own = "\n".join(f"line {i} of some thirty characters in all" if i % 2 else f"common line number {i} of the three texts" for i in range(100_000))
+    other = "\n".join(f"COMMON line number {i} of the three texts " for i in range(0, 100_000, 2))
+    df = spark.createDataFrame([("a", own), ("b", other), ("c", other), ("d", None), (None, other)], "doc_id string, text string")
+    began = time.perf_counter()
+    rows = {r["row"]["doc_id"]: r for r in lines.dedup_lines(df).collect()}
+    assert time.perf_counter() - began < 60
+    assert [(rows[i]["n_lines"], rows[i]["n_dropped"]) for i in ("a", "b", "c", "d", None)] == [(100_000, 50_000), (50_000, 50_000), (50_000, 0), (1, 0), (50_000, 0)]
+    assert rows["a"]["kept"] == "\n".join(own.split("\n")[1::2]) and rows["d"]["kept"] is None
+
+
 def test_op10_held_out(spark):
     rows = toxicity.op10_toxicity(spark, SF).collect()
     truth = {r["doc_id"]: r["toxic"] for r in spark.read.parquet(f"{SF}/labels.parquet").collect()}
     assert all(0 <= r["score"] <= 1 and r["predicted"] == int(r["score"] >= 0.5) and r["held_out"] == (zlib.crc32(str(r["doc_id"]).encode()) % 5 == 0) for r in rows)
-    own = [(truth[r["doc_id"]], r["predicted"]) for r in rows if r["doc_id"] in truth]
-    assert sum(a == b for a, b in own) / len(own) > 0.93
+    own = [(truth[r["doc_id"]], r["predicted"]) for r in rows if r["doc_id"] in truth and r["held_out"]]
+    both, toxic, marked = (sum(f(a, b) for a, b in own) for f in (lambda a, b: a and b, lambda a, b: a, lambda a, b: b))
+    assert toxic >= 5 and both / toxic >= 0.7 and both / marked >= 0.7
 
 
 def test_op10_gradients():
