@@ -29,7 +29,7 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def drop_common_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Lines common to several documents stay in one of them; ``n_chars`` follows the text."""
     done = lines.dedup_lines(docs.select(*COLUMNS))
-    return done.select("row.doc_id", F.when(F.col("row.text").isNull(), F.lit(None)).otherwise(F.col("kept")).alias("text"), "row.lang", "row.source", F.when(F.col("n_dropped") > 0, F.char_length("kept").cast("long")).otherwise(F.col("row.n_chars")).alias("n_chars"))
+    return done.select("row.doc_id", F.col("kept").alias("text"), "row.lang", "row.source", F.when(F.col("n_dropped") > 0, F.char_length("kept").cast("long")).otherwise(F.col("row.n_chars")).alias("n_chars"))
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
