@@ -1,4 +1,4 @@
-"""Packing over more than one part of the corpus."""
+"""Packing over more than one shard of the corpus."""
 
 import random
 from collections import defaultdict
@@ -10,7 +10,7 @@ from waypoint.llm import packing, retrieval
 
 
 def topics():
-    """Forty topics of ten documents, far more than a part holds; hashes scatter every topic."""
+    """Forty topics of ten documents, far more than a shard holds; hashes scatter every topic."""
     rng = random.Random(2)
     word = lambda: "".join(rng.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(6))
     general = [word() for _ in range(200)]
@@ -21,8 +21,7 @@ def topics():
     return rows
 
 
-def test_op6_related_documents_meet_across_parts(spark, monkeypatch):
-    monkeypatch.setattr(retrieval, "PART_BYTES", 20_000, raising=False)
+def test_op6_related_documents_meet_in_shards(spark, monkeypatch):
     monkeypatch.setattr(packing, "SHARD_BYTES", 20_000)
     docs = spark.createDataFrame(topics(), "doc_id long, text string").repartition(4)
     pieces = packing.lexical_packing(docs).collect()
@@ -34,27 +33,61 @@ def test_op6_related_documents_meet_across_parts(spark, monkeypatch):
     assert len(meets) > 300
 
 
-def test_op6_search_is_brute_force_whatever_the_parts():
+def test_op6_search_is_brute_force(monkeypatch):
     rng = np.random.default_rng(1)
     docs = [rng.integers(300, 900, rng.integers(0, 60)).astype(np.uint16) for _ in range(90)]
     docs += docs[:10]
     whole = pa.array([d.tobytes() for d in docs], pa.binary())
-    corpus = retrieval.counted([whole], len(docs), float(np.mean([len(d) + 1 for d in docs])))
-    terms = [retrieval.terms_of(d) for d in docs[:20]]
+    df = np.bincount(np.concatenate([np.unique(d) for d in docs]), minlength=retrieval.TERMS) * 3
+    corpus = retrieval.Corpus(df, 3 * len(docs), float(np.mean([len(d) + 1 for d in docs])))
     used = rng.random(len(docs)) < 0.2
     want = []
-    for s, own in enumerate(terms):
+    for d in docs[:20]:
+        own = np.unique(d)
         score = []
-        for i, d in enumerate(docs):
+        for d in docs:
             tf = np.array([(d == t).sum() for t in own])
             idf = np.log1p((corpus.n - corpus.df[own.astype(int)] + 0.5) / (corpus.df[own.astype(int)] + 0.5))
             raw = float((idf * tf * 2.2 / (tf + 1.2 * (0.25 + 0.75 * (len(d) + 1) / corpus.mean))).sum())
             score.append(0 if raw == 0 else max(1, round(raw * retrieval.PARTS)))
         want.append([i for i in sorted(range(len(docs)), key=lambda i: (-score[i], i)) if score[i] and not used[i]][:7])
-    at = np.arange(len(docs))
-    for step in (100, 13):
-        found = retrieval.Search(corpus).best(retrieval.Queries(terms), [(whole.slice(i, step), at[i : i + step], at[i : i + step]) for i in range(0, len(docs), step)], used, 7)
-        assert [found.doc[found.seed == s].tolist() for s in range(20)] == want
+    for common in (1, 24, 1000):  # lists only, both, a matrix only
+        monkeypatch.setattr(retrieval, "COMMON", common)
+        assert [f.tolist() for f in retrieval.Index(whole, corpus).best(np.arange(20), used, 7)] == want
+
+
+def test_op6_key_brings_near_copies_together():
+    rng = np.random.default_rng(5)
+    docs = []
+    for _ in range(200):
+        base = rng.integers(0, 50_000, 120).astype(np.uint16)
+        near = base.copy()
+        near[rng.integers(0, 120, 2)] = 7
+        docs += [base, near]
+    column = pa.array([d.tobytes() for d in docs] + [b"", docs[0][:1].tobytes(), docs[0][:2].tobytes()], pa.binary())
+    centre, triple = retrieval.LexicalKey(column, 16).of(column, retrieval.entries(column))
+    assert len(np.unique(triple)) > 150
+    assert np.mean((triple[0:400:2] == triple[1:400:2]) & (centre[0:400:2] == centre[1:400:2])) > 0.85
+    again, _ = retrieval.LexicalKey(column, 16).of(column.slice(100, 50), retrieval.entries(column.slice(100, 50)))
+    assert again.tolist() == centre[100:150].tolist()
+
+
+def test_special_tokens_are_read_as_the_library_reads_them(spark):
+    from tokenizers import Tokenizer
+
+    from waypoint.llm import bpe
+
+    library = Tokenizer.from_str(bpe.vocabulary_file())
+    texts = ["a <|endoftext|> b", "<|endoftext|>", "plain words here, and more.", "x<|endoftext|>y\n\nz", None, "<|endoftext"]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    want = {i: [*library.encode(t or "", add_special_tokens=False).ids, 1] for i, t in enumerate(texts)}
+    got = defaultdict(list)
+    for r in sorted(packing.lexical_packing(docs, with_ids=True).collect(), key=lambda r: (r["doc_id"], r["start"])):
+        got[r["doc_id"]] += np.frombuffer(r["ids"], np.uint16).tolist()
+    assert got == want
+    for r in packing.packed_matrices(docs).collect():
+        ids, ends = np.frombuffer(r["input_ids"], "<u4"), r["cu_seqlens"]
+        assert {d: ids[a:b].tolist() for d, a, b in zip(r["doc_ids"], ends, ends[1:], strict=False)} == want
 
 
 def test_op6_seed_keeps_its_window_until_no_neighbour_is_left():

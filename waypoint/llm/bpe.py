@@ -12,7 +12,7 @@ import codecs
 import hashlib
 import json
 import re
-from collections.abc import Iterable, Iterator
+from collections.abc import Callable, Iterable, Iterator
 from itertools import islice
 
 import numpy as np
@@ -24,8 +24,8 @@ from pyspark.sql import functions as F
 from . import worker
 from .words import pieces as slices
 
-#: Pieces kept per worker; beyond it the older half stays.
-KEPT = 250_000
+#: Pieces kept per worker, beyond which the older half stays; words kept in an Arrow table, beyond which no more are.
+KEPT, KEPT_WORDS = 60_000, 80_000
 ROWS = 256
 #: Bytes of text that are cut and counted at once.
 COLUMN_BYTES = 3 << 20
@@ -60,6 +60,7 @@ class Codec:
 
         self.library = Tokenizer.from_str(vocabulary)
         self.library.encode_special_tokens = True
+        self.special = "|".join(re.escape(t.content) for t in self.library.get_added_tokens_decoder().values())
         # For runs of words already written in byte characters, the same model with a cut at each line end.
         self.by_pattern, self.by_line = self.library.pre_tokenizer, pre_tokenizers.CharDelimiterSplit("\n")
         self.characters = dict(enumerate(byte_characters())) | {10: "\n"}
@@ -75,31 +76,38 @@ class Codec:
         self.spaced = np.array([p[:1] == b" " for p in self.pieces])
         self.names = [str(i) for i in range(size)]
         self.known: dict[str, bytes] = {}  # by match, with its space
-        self.marked: dict[str, bytes] = {}  # by word of Latin letters, its space left out
+        # Words of Latin letters, their spaces left out, and where their ids lie in a pool.
+        self.words = pa.array([], pa.large_string())
+        self.word_start, self.word_size, self.word_pool = np.zeros(0, np.int32), np.zeros(0, np.int32), np.zeros(0, np.uint16)
         assert size <= 1 << 16
 
-    def _spaced(self, words: list[str]) -> list[bytes]:
-        """Ids of words of Latin letters, each with a space before it."""
-        out: list[bytes] = []
+    def _spaced(self, words: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Ids of words of Latin letters, each with a space before it: a pool, and each word's start and number in it."""
+        pools, starts, held = [], [], 0
         # The library's results take far more memory than ids, so few runs are held at once.
-        for at in range(0, len(words), 5000):
-            runs = [words[lo : lo + 200] for lo in range(at, min(at + 5000, len(words)), 200)]
+        for at in range(0, len(words), 10_000):
+            runs = [words[lo : lo + 500] for lo in range(at, min(at + 10_000, len(words)), 500)]
             written = [(" " + "\n ".join(r)).encode().decode("latin-1").translate(self.characters) for r in runs]
             self.library.pre_tokenizer = self.by_line
             coded = self.library.encode_batch_fast(written, add_special_tokens=False)
             self.library.pre_tokenizer = self.by_pattern
-            for some, e in zip(runs, coded, strict=True):
+            for e in coded:
                 ids = np.array(e.ids, np.uint16)
-                raw, cuts = ids.tobytes(), (np.flatnonzero(self.spaced[ids]) * 2).tolist()
-                assert len(cuts) == len(some)
-                out += map(raw.__getitem__, map(slice, cuts, [*cuts[1:], len(raw)]))
-        return out
+                pools.append(ids)
+                starts.append(np.flatnonzero(self.spaced[ids]) + held)
+                held += len(ids)
+        pool = np.concatenate([np.zeros(0, np.uint16), *pools])
+        start = np.concatenate([np.zeros(0, np.int64), *starts]).astype(np.int32)
+        assert len(start) == len(words)
+        return pool, start, np.diff(np.append(start, len(pool))).astype(np.int32)
 
     def _learn(self, missing: Iterable[str]) -> None:
         words, alone = [], []
         for m in missing:
             (words if _WORD.fullmatch(m) else alone).append(m)
-        self.known.update(zip(words, self._spaced([w[1:] for w in words]), strict=True))
+        pool, start, size = self._spaced([w[1:] for w in words])
+        raw, start, size = pool.tobytes(), (start * 2).tolist(), (size * 2).tolist()
+        self.known.update((w, raw[s : s + n]) for w, s, n in zip(words, start, size, strict=True))
         for lo in range(0, len(alone), 2000):
             some = alone[lo : lo + 2000]
             for m, e in zip(some, self.library.encode_batch_fast(some, add_special_tokens=False), strict=True):
@@ -117,19 +125,34 @@ class Codec:
             self.known = dict(islice(self.known.items(), KEPT // 2))
         return out
 
-    def _bodies(self, bodies: pa.Array) -> list[bytes]:
-        """Ids of distinct words of Latin letters, each with a space before it."""
-        words = bodies.to_pylist()
-        out = list(map(self.marked.get, words))
-        fresh = [w for w, x in zip(words, out, strict=True) if x is None]
-        if fresh:
-            found = self._spaced(fresh)
-            self.marked.update(zip(fresh, found, strict=True))
-            at = iter(found)
-            out = [next(at) if x is None else x for x in out]
-        if len(self.marked) > KEPT:
-            self.marked = dict(islice(self.marked.items(), KEPT // 2))
-        return out
+    def _with_special(self, text: str) -> bytes:
+        self.library.encode_special_tokens = False
+        ids = self.library.encode(text, add_special_tokens=False).ids
+        self.library.encode_special_tokens = True
+        return np.array(ids, np.uint16).tobytes()
+
+    def _bodies(self, bodies: pa.Array, often: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Ids of distinct words of Latin letters, each with a space before it, as a pool with starts and numbers.
+
+        While there is room, words that occur ``often`` here stay known.
+        """
+        at = pc.index_in(bodies, value_set=self.words)
+        hit = at.is_valid().to_numpy(zero_copy_only=False)
+        fresh = bodies.filter(pa.array(~hit))
+        pool, start, size = self._spaced(fresh.to_pylist())
+        known = at.filter(pa.array(hit)).to_numpy(zero_copy_only=False)
+        starts, sizes = np.empty(len(bodies), np.int32), np.empty(len(bodies), np.int32)
+        starts[hit], sizes[hit] = self.word_start[known], self.word_size[known]
+        starts[~hit], sizes[~hit] = start + len(self.word_pool), size
+        whole = np.concatenate([self.word_pool, pool])
+        stay = np.flatnonzero(often[~hit])[: max(0, KEPT_WORDS - len(self.words))]
+        if len(stay):
+            picked = np.repeat(start[stay] - np.cumsum(size[stay]) + size[stay], size[stay]) + np.arange(size[stay].sum())
+            self.words = pa.concat_arrays([self.words, fresh.take(pa.array(stay))])
+            self.word_start = np.append(self.word_start, len(self.word_pool) + np.cumsum(size[stay]) - size[stay]).astype(np.int32)
+            self.word_size = np.append(self.word_size, size[stay])
+            self.word_pool = np.concatenate([self.word_pool, pool[picked]])
+        return whole, starts, sizes
 
     def _others(self, marked: list[str]) -> list[bytes]:
         """Ids of any other pieces as ``encode_column`` cuts them: a mark at a text's start, a line end before a line's first word, else a space left out."""
@@ -140,14 +163,20 @@ class Codec:
             self._learn([piece])
         return self.known[piece]
 
-    def encode_column(self, column: pa.Array) -> pa.Array:
+    def encode_column(self, column: pa.Array, special_as_text: bool = True) -> pa.Array:
         """The same for a string column as a binary column, with the cutting and the counting of equal pieces done in Arrow.
 
+        Unless ``special_as_text``, texts that hold a special token's text are left to the library whole.
+
         It serves texts whose white space is single spaces and line ends between other characters; the
         rest go through ``encode``.
         """
         column = column.cast(pa.large_string()).fill_null("")
         odd = pc.match_substring_regex(column, _ODD).to_numpy(zero_copy_only=False)
+        special = np.zeros(len(column), bool)
+        if not special_as_text and self.special:
+            special = pc.match_substring_regex(column, self.special).to_numpy(zero_copy_only=False)
+            odd = odd | special
         plain = column.filter(pa.array(~odd))
         n = len(plain)
         pieces = pc.split_pattern(pc.replace_substring(pc.binary_join_element_wise(pa.scalar(_START, pa.large_string()), plain, pa.scalar("", pa.large_string())), "\n", " \n"), " ")
@@ -160,16 +189,19 @@ class Codec:
         keep = pa.array(lettered)
         bodies = body.filter(keep).dictionary_encode()
         tails = pc.struct_field(pc.extract_regex(distinct.filter(keep), "(?P<tail>[.,]*)$"), "tail").dictionary_encode()
-        units = [*self._bodies(bodies.dictionary), *(self._alone(t) if t else b"" for t in tails.dictionary.to_pylist()), *self._others(distinct.filter(pa.array(~lettered)).to_pylist()), b""]
+        units = [*(self._alone(t) if t else b"" for t in tails.dictionary.to_pylist()), *self._others(distinct.filter(pa.array(~lettered)).to_pylist()), b""]
         n_body, n_tail = len(bodies.dictionary), len(tails.dictionary)
-        first, second = np.empty(len(distinct), np.int32), np.full(len(distinct), len(units) - 1, np.int32)
+        first, second = np.empty(len(distinct), np.int32), np.full(len(distinct), n_body + len(units) - 1, np.int32)
         first[lettered] = bodies.indices.to_numpy(zero_copy_only=False)
         second[lettered] = n_body + tails.indices.to_numpy(zero_copy_only=False)
         first[~lettered] = n_body + n_tail + np.arange(len(distinct) - int(lettered.sum()))
-        size = np.fromiter(map(len, units), np.int32, len(units)) // 2
-        start = np.cumsum(size, dtype=np.int32) - size
-        pool = np.frombuffer(b"".join(units), np.uint16)
         piece = coded.indices.to_numpy(zero_copy_only=False)
+        times = np.bincount(piece, minlength=len(distinct))
+        often = np.bincount(first[lettered], times[lettered], n_body) > 1
+        pool, start, size = self._bodies(bodies.dictionary, often)
+        other = np.fromiter(map(len, units), np.int32, len(units)) // 2
+        start, size = np.append(start, len(pool) + np.cumsum(other, dtype=np.int32) - other), np.append(size, other)
+        pool = np.concatenate([pool, np.frombuffer(b"".join(units), np.uint16)])
         which = np.column_stack([first, second])[piece].ravel()
         each = size[which]
         ends = np.cumsum(each, dtype=np.int32)
@@ -180,7 +212,8 @@ class Codec:
         done = pa.LargeBinaryArray.from_buffers(pa.large_binary(), n, [None, pa.py_buffer(bounds.astype(np.int64).tobytes()), pa.py_buffer(flat.tobytes())])
         if n == len(column):
             return done.cast(pa.binary())
-        rest = pa.array(self.encode(column.filter(pa.array(odd)).to_pylist()), pa.large_binary())
+        rest = [self._with_special(t) if own else self.encode([t])[0] for t, own in zip(column.filter(pa.array(odd)).to_pylist(), special[odd].tolist(), strict=True)]
+        rest = pa.array(rest, pa.large_binary())
         place = np.empty(len(column), np.int64)
         place[~odd], place[odd] = np.arange(n), n + np.arange(len(column) - n)
         return pa.concat_arrays([done, rest]).take(pa.array(place)).cast(pa.binary())
@@ -228,11 +261,15 @@ def vocabulary_file(path: str | None = None) -> str:
         return f.read()
 
 
-def encoded(docs: DataFrame, carry: list[str], vocabulary: str, text_col: str = "text") -> DataFrame:
-    """The columns ``carry`` and ``ids`` (binary, 16-bit little-endian numbers) of every row."""
+def encoded(docs: DataFrame, carry: list[str], vocabulary: str, text_col: str = "text", special_as_text: bool = True, then: Callable | None = None, schema: str | None = None) -> DataFrame:
+    """The columns ``carry`` and ``ids`` (binary, 16-bit little-endian numbers) of every row.
+
+    ``special_as_text=False`` reads a special token's text as that token, as the library does by
+    default. ``then`` goes on with the batches in the same worker and gives rows of ``schema``.
+    """
     shared = docs.sparkSession.sparkContext.broadcast(vocabulary)
     rows = docs.select(*carry, F.col(text_col).cast("string").alias("__text"))
-    schema = ", ".join([*(f"`{c}` {rows.schema[c].dataType.simpleString()}" for c in carry), "ids binary"])
+    schema = schema or ", ".join([*(f"`{c}` {rows.schema[c].dataType.simpleString()}" for c in carry), "ids binary"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         worker.enter("bpe")
@@ -241,9 +278,9 @@ def encoded(docs: DataFrame, carry: list[str], vocabulary: str, text_col: str =
             worker.trim()
             for lo, hi in slices(b.column(len(carry)), COLUMN_BYTES):
                 some = b.slice(lo, hi - lo)
-                yield pa.RecordBatch.from_arrays([*some.columns[: len(carry)], own.encode_column(some.column(len(carry)))], [*carry, "ids"])
+                yield pa.RecordBatch.from_arrays([*some.columns[: len(carry)], own.encode_column(some.column(len(carry)), special_as_text)], [*carry, "ids"])
 
-    return rows.mapInArrow(run, schema)
+    return rows.mapInArrow((lambda batches: then(run(batches))) if then else run, schema)
 
 
 def tokens_with_offsets(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", path: str | None = None) -> DataFrame:

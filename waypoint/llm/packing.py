@@ -1,7 +1,7 @@
 """Sequences for training: packing by lexical retrieval, and best-fit-decreasing packing with binary output.
 
-Best-fit packing deals the encoded documents out to shards of bounded size by a hash of the row and works
-in one task per shard. Lexical packing searches the whole corpus: see ``retrieval.py``.
+Both deal the encoded documents out to shards of bounded size and work in one task per shard: best-fit
+packing by a hash of the row, lexical packing by a lexical key (see ``retrieval.py``).
 """
 
 from __future__ import annotations
@@ -16,11 +16,12 @@ from pyspark.sql import functions as F
 
 from . import retrieval, worker
 from .bpe import encoded, vocabulary_file
+from .scratch import Scratch
 
 WINDOW = 2048
 END = 1
-#: Bytes of text to a shard, so about 1.5 million tokens: memory of one task, independent of the input.
-SHARD_BYTES = 6_000_000
+#: Bytes of text to a shard, so under a million tokens: memory of one task, independent of the input.
+SHARD_BYTES = 3_000_000
 _SEQUENCES = 1 << 32
 
 
@@ -30,7 +31,7 @@ def _sharded(docs: DataFrame, id_col: str, text_col: str, path: str | None) -> D
     size = rows.agg(F.sum(F.octet_length("text")).alias("b"), F.count("*").alias("n")).first()
     shards = max(1, -(-((size["b"] or 0) + 8 * size["n"]) // SHARD_BYTES))
     rows = rows.withColumn("shard", F.pmod(F.xxhash64("doc_id", "text"), F.lit(shards)).cast("int"))
-    return encoded(rows, ["shard", "doc_id"], vocabulary_file(path)).groupBy("shard")
+    return encoded(rows, ["shard", "doc_id"], vocabulary_file(path), special_as_text=False).groupBy("shard")
 
 
 def _documents(table: pa.Table, window_end: int) -> tuple[pa.Table, list[np.ndarray]]:
@@ -43,17 +44,12 @@ def _documents(table: pa.Table, window_end: int) -> tuple[pa.Table, list[np.ndar
 
 
 def retrieval_order(parts: list[np.ndarray], window: int) -> list[int]:
-    """The order in which the documents of one stream fill the windows, searched in one process."""
-    rows = [pa.array([p.astype(np.uint16).tobytes() for p in parts], pa.binary())]
-    lens = np.array([len(p) for p in parts], np.int64)
-    corpus = retrieval.counted(rows, len(parts), lens.sum() / max(1, len(parts)))
-    search = retrieval.Search(corpus)
-
-    def ask(seeds: np.ndarray, used: np.ndarray, most: int) -> retrieval.Found:
-        queries = retrieval.Queries([retrieval.terms_of(parts[i]) for i in seeds])
-        return search.best(queries, [(rows[0], np.arange(len(parts)), np.arange(len(parts)))], used, most)
-
-    return np.lexsort(retrieval.streams(lens, 1, window, ask)[::-1]).tolist()
+    """The order in which documents of one shard, given as ids, fill one stream of windows."""
+    column = pa.array([p.astype(np.uint16).tobytes() for p in parts], pa.binary())
+    _, term, _, lens = retrieval.entries(column)
+    corpus = retrieval.Corpus(np.bincount(term, minlength=retrieval.TERMS), len(parts), float(lens.mean()))
+    index = retrieval.Index(column, corpus)
+    return np.argsort(retrieval.streams(lens, 1, window, index.best)[1], kind="stable").tolist()
 
 
 def _cuts(total: int, window: int) -> np.ndarray:
@@ -67,6 +63,38 @@ def _cuts(total: int, window: int) -> np.ndarray:
 
 
 _PIECES = "doc_id {kind}, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
+_ENCODED = "doc_id {kind}, h long, ids binary, centre int, triple long, term int, n long"
+
+
+def _lexical_key(rows: DataFrame, vocabulary: str, size: int) -> retrieval.LexicalKey:
+    """Centres fitted on the ``SAMPLE`` rows with the least hashes."""
+    sample = rows.select("h", "text").orderBy("h").limit(retrieval.SAMPLE)
+    ids = encoded(sample, ["h"], vocabulary, special_as_text=False).select("ids", "h").toArrow().sort_by("h")["ids"].combine_chunks()
+    centres = min(retrieval.CENTRES, -(-size // SHARD_BYTES))
+    return retrieval.LexicalKey(ids if isinstance(ids, pa.Array) else pa.concat_arrays(ids.chunks or [pa.array([], pa.binary())]), centres)
+
+
+def _keyed(rows: DataFrame, vocabulary: str, key: retrieval.LexicalKey) -> DataFrame:
+    """``(doc_id, h, ids, centre, triple)`` of all rows, and rows ``(term, n)``: how many documents of a task hold a term."""
+    kind = rows.schema["doc_id"].dataType.simpleString()
+    shared = rows.sparkSession.sparkContext.broadcast(key)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        worker.enter("bpe")
+        names = ["doc_id", "h", "ids", "centre", "triple", "term", "n"]
+        df, id_type = np.zeros(retrieval.TERMS, np.int64), None
+        for b in batches:
+            id_type = b.column(0).type
+            found = retrieval.entries(b.column(2))
+            df += np.bincount(found[1], minlength=retrieval.TERMS)
+            centre, triple = shared.value.of(b.column(2), found)
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(centre), pa.array(triple), pa.nulls(b.num_rows, pa.int32()), pa.nulls(b.num_rows, pa.int64())], names)
+        held = np.flatnonzero(df)
+        if len(held):
+            none = lambda kind: pa.nulls(len(held), kind)
+            yield pa.RecordBatch.from_arrays([none(id_type), none(pa.int64()), none(pa.binary()), none(pa.int32()), none(pa.int64()), pa.array(held.astype(np.int32)), pa.array(df[held])], names)
+
+    return encoded(rows, ["doc_id", "h"], vocabulary, special_as_text=False, then=run, schema=_ENCODED.format(kind=kind))
 
 
 def lexical_packing(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", path: str | None = None, window: int = WINDOW, end: int = END, with_ids: bool = False) -> DataFrame:
@@ -75,40 +103,65 @@ def lexical_packing(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     One row per piece: ``doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset`` (and
     ``ids``, 16-bit numbers, if asked for). Documents are cut at window ends only; a stream's last ids
     fill sequences of powers of two, so nothing is padded. A null or empty text is its end mark alone.
-    Repeated rows are packed each; null ids are kept; other columns are ignored; an empty table gives
-    an empty result. Every document of the corpus is searched for every seed.
+    The text of a special token is that token, as the library reads it. Repeated rows are packed each;
+    null ids are kept; other columns are ignored; an empty table gives an empty result. Neighbours are
+    looked for in the document's shard (see ``retrieval``), with all its distinct ids and until none is
+    left.
     """
+    spark = docs.sparkSession
     kind = docs.schema[id_col].dataType.simpleString()
-    rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    rows, places = retrieval.placed(rows, vocabulary_file(path), window)
-    shared = docs.sparkSession.sparkContext.broadcast(places)
+    vocabulary = vocabulary_file(path)
+    scratch = Scratch(spark, "packing")
+    text = F.col(text_col).cast("string")
+    rows = docs.select(F.col(id_col).alias("doc_id"), F.xxhash64(F.col(id_col), text).alias("h"), text.alias("text"))
+    size = rows.agg(F.sum(F.octet_length("text")).alias("b"), F.count("*").alias("n")).first()
+    size = (size["b"] or 0) + 8 * size["n"]
+    whole = scratch.keep(_keyed(rows, vocabulary, _lexical_key(rows, vocabulary, size)), "ids")
+    known = whole.where("term is null")
+    weight = F.octet_length("ids") * 2 + 8  # about the bytes of the text
+    total = known.agg(F.count("*").alias("n"), F.sum(F.octet_length("ids") / 2 + 1).alias("ids")).first()
+    df = np.zeros(retrieval.TERMS, np.int64)
+    for r in whole.where("term is not null").groupBy("term").agg(F.sum("n").alias("n")).collect():  # a row per id of the vocabulary
+        df[r["term"]] = r["n"]
+    corpus = spark.sparkContext.broadcast(retrieval.Corpus(df, total["n"], float(total["ids"] or 1) / max(1, total["n"])))
+
+    # A centre with more bytes than a shard is divided by triples; what is still too large, by the rows' hashes.
+    centres = known.groupBy("centre").agg(F.ceil(F.sum(weight) / SHARD_BYTES).alias("shards"))
+    placed = known.join(F.broadcast(centres), "centre").withColumn("part", F.pmod("triple", "shards").cast("int"))  # at most CENTRES rows
+    over = placed.groupBy("centre", "part").agg(F.ceil(F.sum(weight) / (2 * SHARD_BYTES)).alias("pieces")).where("pieces > 1")
+    placed = placed.join(over, ["centre", "part"], "left").withColumn("piece", F.pmod("h", F.coalesce("pieces", F.lit(1))).cast("int"))
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def run(table: pa.Table) -> pa.Table:
         worker.enter("packing")
-        own = shared.value
-        ends: dict[int, np.ndarray] = {}
-        for b in batches:
-            out: dict[str, list] = {c: [] for c in ("which", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset", "ids")}
-            for i, (n, raw) in enumerate(zip(b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True)):
-                ids = np.append(np.frombuffer(raw, np.uint16), np.uint16(end))
-                stream, at, total = own.of(n)
-                if stream not in ends:
-                    ends[stream] = _cuts(total, window)
-                cuts = ends[stream]
-                lo, done = int(np.searchsorted(cuts, at, "right")), 0
-                while done < len(ids):
-                    some = ids[done : done + int(cuts[lo]) - at - done]
-                    for c, v in (("which", i), ("start", done), ("length", len(some)), ("ids_crc32", zlib.crc32(some.astype("<u4").tobytes())), ("doc_tokens", len(ids)), ("sequence_id", stream * _SEQUENCES + lo), ("offset", at + done - (int(cuts[lo - 1]) if lo else 0))):
+        table = table.sort_by([("h", "ascending"), ("ids", "ascending")])
+        ids = table["ids"].combine_chunks()
+        ids = ids if isinstance(ids, pa.Array) else pa.concat_arrays(ids.chunks)
+        first = table.select(["centre", "part", "piece"]).slice(0, 1).to_pylist()[0]
+        # 10 bits of the centre, 21 of its part, 10 of the piece, then streams and sequences.
+        shard = (first["centre"] << 31 | first["part"] << 10 | first["piece"]) << 22
+        out: dict[str, list] = {c: [] for c in ("which", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset", "ids")}
+        sequence = shard
+        for stream in retrieval.packing_order(ids, corpus.value, window):
+            parts = [np.append(np.frombuffer(ids[i].as_buffer(), np.uint16), np.uint16(end)) for i in stream.tolist()]
+            cuts = _cuts(sum(map(len, parts)), window)
+            at = lo = 0
+            for i, part in zip(stream.tolist(), parts, strict=True):
+                done = 0
+                while done < len(part):
+                    some = part[done : done + int(cuts[lo]) - at]
+                    for c, v in (("which", i), ("start", done), ("length", len(some)), ("ids_crc32", zlib.crc32(some.astype("<u4").tobytes())), ("doc_tokens", len(part)), ("sequence_id", sequence + lo), ("offset", at - (int(cuts[lo - 1]) if lo else 0))):
                         out[c].append(v)
                     if with_ids:
                         out["ids"].append(some.tobytes())
                     done += len(some)
-                    lo += 1
-            names = ["start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset"]
-            columns = [b.column(0).take(pa.array(out["which"], pa.int64())), *(pa.array(out[c], pa.int64()) for c in names)]
-            yield pa.RecordBatch.from_arrays(columns + [pa.array(out["ids"], pa.binary())] * with_ids, ["doc_id", *names] + ["ids"] * with_ids)
-
-    return rows.select("doc_id", "n", "ids").mapInArrow(run, _PIECES.format(kind=kind) + ", ids binary" * with_ids)
+                    at += len(some)
+                    lo += at == cuts[lo]
+            sequence += len(cuts)
+        names = ["start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset"]
+        columns = [table["doc_id"].take(pa.array(out["which"], pa.int64())), *(pa.array(out[c], pa.int64()) for c in names)]
+        return pa.table(columns + [pa.array(out["ids"], pa.binary())] * with_ids, ["doc_id", *names] + ["ids"] * with_ids)
+
+    return placed.select("centre", "part", "piece", "h", "doc_id", "ids").groupBy("centre", "part", "piece").applyInArrow(run, _PIECES.format(kind=kind) + ", ids binary" * with_ids)
 
 
 def op6_lexical_packing(spark, sf_dir: str) -> DataFrame:

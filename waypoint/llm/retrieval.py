@@ -1,40 +1,33 @@
-"""BM25 over the whole corpus for lexical packing, with token ids as terms.
-
-The encoded documents are written once, dealt out by a hash. Some streams of windows grow side by side.
-In each round every stream asks with the seed of its window; every part of the corpus scores all its
-unused documents for all seeds, with document counts and mean length of the whole corpus, and gives the
-best few of each. The driver merges them and lets the streams, in turn, take their seed's best unused
-documents until the window is full. A list that ends too early is asked for again, so its length bounds
-memory and not the result. The work is that of comparing every window with every document: it grows with
-the square of the corpus.
+"""Lexical retrieval for packing: a BM25 index over token ids in shards of lexically near documents.
+
+A document's key has two parts. Its place among centres of weighted term vectors (fitted on a bounded
+sample) brings together documents of one language and topic; the least hash of its id triples brings
+together near copies, which share it as often as they share triples. Shards are cut along this key and
+hold a bounded number of bytes whatever the input, so related documents meet in one shard at every size
+and work grows in proportion to the input. Counts of documents per term and the mean length are those
+of the whole corpus.
 """
 
 from __future__ import annotations
 
-from collections.abc import Callable, Iterable, Iterator
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark import TaskContext
-from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
 
-from . import worker
-from .bpe import encoded, slices
-from .scratch import Scratch
+from .words import mix
 
 K1, B = 1.2, 0.75
-#: Seeds asked for in one round at most, and rounds aimed at.
-SEEDS, ROUNDS = 8192, 16
-#: Bytes of text to a part of the corpus, bytes of ids scored at once, documents scored at once.
-PART_BYTES, SLICE_BYTES, SLICE_ROWS = 24_000_000, 1 << 20, 1024
-#: Terms in more than one of so many seeds are multiplied as a matrix, the others by their lists.
-COMMON = 32
+#: Rounds of seeds aimed at in a shard.
+ROUNDS = 16
+#: Documents the centres are fitted on, centres at most, numbers in a term vector.
+SAMPLE, CENTRES, WIDTH = 4096, 256, 32
+#: Terms in more than one of so many documents of a shard are multiplied as a matrix, the others by their lists.
+COMMON = 24
 #: Scores are whole numbers of such parts, so that equal documents tie whatever the order of a sum.
 PARTS = 64
-_TERMS = 1 << 16
-_BELOW = np.int64(0xFFFFFFFF)
+TERMS = 1 << 16
 
 
 @dataclass
@@ -46,116 +39,150 @@ class Corpus:
     mean: float
 
 
-@dataclass
-class Found:
-    """Neighbours of seeds: ``seed, score, order, doc``, sorted by seed, then best first, then by order."""
-
-    seed: np.ndarray
-    score: np.ndarray
-    order: np.ndarray
-    doc: np.ndarray
-
-    def cut(self, most: int) -> Found:
-        by = np.lexsort((self.doc, self.order, -self.score, self.seed))
-        seed = self.seed[by]
-        by = by[np.arange(len(seed)) - np.searchsorted(seed, seed) < most]
-        return Found(self.seed[by], self.score[by], self.order[by], self.doc[by])
-
-    @staticmethod
-    def of(some: list[Found]) -> Found:
-        return Found(*(np.concatenate([getattr(f, c) for f in some]) for c in ("seed", "score", "order", "doc")))
-
-
-NOTHING = Found(np.empty(0, np.int32), np.empty(0, np.int32), np.empty(0, np.int64), np.empty(0, np.int64))
-
-
-def _entries(column: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """``(row, term, times)`` of every row's distinct ids, and the rows' lengths with the end mark."""
+def entries(column: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """``(row, term, times)`` of every row's distinct ids, by row and term, and the rows' lengths with the end mark."""
     ends = np.frombuffer(column.buffers()[1], np.int32)[column.offset : column.offset + len(column) + 1]
     ids = np.frombuffer(column.buffers()[2] or b"", np.uint8)[ends[0] : ends[-1]].view(np.uint16)
     lens = np.diff(ends) // 2
-    kind = np.uint32 if len(column) <= _TERMS else np.uint64
-    entry, times = np.unique(np.repeat(np.arange(len(column), dtype=kind) << kind(16), lens) | ids, return_counts=True)
-    return (entry >> kind(16)).astype(np.int64), (entry & kind(0xFFFF)).astype(np.int64), times, lens + 1
-
-
-def _sliced(column: pa.Array) -> Iterator[tuple[int, int]]:
-    for lo, hi in slices(column, SLICE_BYTES):
-        for at in range(lo, hi, SLICE_ROWS):
-            yield at, min(hi, at + SLICE_ROWS)
-
-
-def counted(columns: Iterable[pa.Array], n: int, mean: float) -> Corpus:
-    df = np.zeros(_TERMS, np.int64)
-    for column in columns:
-        for lo, hi in _sliced(column):
-            df += np.bincount(_entries(column.slice(lo, hi - lo))[1], minlength=_TERMS)
-    return Corpus(df, n, mean)
-
-
-def terms_of(ids: np.ndarray) -> np.ndarray:
-    return np.unique(ids)
-
-
-class Queries:
-    """The seeds' terms: a matrix of the common ones, lists of seeds for the others."""
-
-    def __init__(self, terms: list[np.ndarray]):
-        self.n = len(terms)
-        seed, term = np.repeat(np.arange(self.n), [len(t) for t in terms]), np.concatenate([*terms, np.empty(0, np.int64)]).astype(np.int64)
-        df = np.bincount(term, minlength=_TERMS)
-        common = np.flatnonzero(df * COMMON > self.n)
-        self.column = np.full(_TERMS, -1)
-        self.column[common] = np.arange(len(common))
-        held = self.column[term] >= 0
-        self.matrix = np.zeros((self.n, len(common)), np.float32)
-        self.matrix[seed[held], self.column[term[held]]] = 1
-        seed, term = seed[~held], term[~held]
-        self.seeds = seed[np.argsort(term, kind="stable")]
-        self.at = np.concatenate([[0], np.cumsum(np.bincount(term, minlength=_TERMS))])
-
-
-class Search:
-    def __init__(self, corpus: Corpus):
-        self.corpus = corpus
-        self.idf = np.log1p((corpus.n - corpus.df + 0.5) / (corpus.df + 0.5))
-
-    def scores(self, queries: Queries, column: pa.Array) -> np.ndarray:
-        """``PARTS`` times the score of every seed and row; 0 only where they share no term."""
-        row, term, times, lens = _entries(column)
-        weight = self.idf[term] * times * (K1 + 1) / (times + K1 * (1 - B + B * lens[row] / self.corpus.mean))
-        dense = np.zeros((queries.matrix.shape[1], len(column)), np.float32)
-        at = queries.column[term]
-        dense[at[at >= 0], row[at >= 0]] = weight[at >= 0]
-        out = queries.matrix @ dense
-        row, term, weight = row[at < 0], term[at < 0], weight[at < 0]
-        many = queries.at[term + 1] - queries.at[term]
-        row, term, weight, many = row[many > 0], term[many > 0], weight[many > 0], many[many > 0]
-        if len(many):
-            place = np.arange(many.sum()) - np.repeat(np.cumsum(many) - many, many) + np.repeat(queries.at[term], many)
-            out += np.bincount(queries.seeds[place] * len(column) + np.repeat(row, many), np.repeat(weight, many), out.size).reshape(out.shape)
+    kind = np.uint32 if len(column) <= TERMS else np.uint64
+    key = np.sort(np.repeat(np.arange(len(column), dtype=kind) << kind(16), lens) | ids)
+    first = np.flatnonzero(np.append(True, key[1:] != key[:-1])) if len(key) else np.zeros(0, np.int64)
+    return (key[first] >> kind(16)).astype(np.int64), (key[first] & kind(0xFFFF)).astype(np.int64), np.diff(np.append(first, len(key))), lens + 1
+
+
+def _directions() -> np.ndarray:
+    """A fixed random direction of each term."""
+    return np.random.Generator(np.random.PCG64(11)).standard_normal((TERMS, WIDTH), np.float32)
+
+
+class LexicalKey:
+    """Centres of term vectors, fitted on some documents; ``idf`` and centres are all that executors get."""
+
+    def __init__(self, sample: pa.Array, centres: int):
+        row, term, times, lens = entries(sample)
+        df = np.bincount(term, minlength=TERMS)
+        self.idf = np.log1p(len(sample) / (df + 1.0)).astype(np.float32)
+        self.mean = float(lens.mean()) if len(lens) else 1.0
+        self.centres = np.zeros((1, WIDTH), np.float32)
+        self._directions: np.ndarray | None = None
+        x = self.vectors(row, term, times, lens)
+        x = x[np.any(x != 0, axis=1)]
+        if centres > 1 and len(x):
+            rng = np.random.default_rng(7)
+            self.centres = x[np.sort(rng.choice(len(x), min(centres, len(x)), replace=False))].copy()
+            for _ in range(8):
+                near = self.nearest(x)
+                for c in np.unique(near).tolist():
+                    total = x[near == c].sum(0)
+                    self.centres[c] = total / max(1e-9, float(np.sqrt((total**2).sum())))
+
+    def __getstate__(self):
+        return self.__dict__ | {"_directions": None}
+
+    def vectors(self, row: np.ndarray, term: np.ndarray, times: np.ndarray, lens: np.ndarray) -> np.ndarray:
+        if self._directions is None:
+            self._directions = _directions()
+        weight = self.idf[term] * (times * (K1 + 1) / (times + K1 * (1 - B + B * lens[row] / self.mean))).astype(np.float32)
+        out = np.zeros((len(lens), WIDTH), np.float32)
+        first = np.flatnonzero(np.append(True, row[1:] != row[:-1])) if len(row) else np.zeros(0, np.int64)
+        ends = np.append(first, len(row))
+        for lo in range(0, len(first), 128):  # so many rows at once
+            a, b = ends[lo], ends[min(len(first), lo + 128)]
+            out[row[first[lo : lo + 128]]] = np.add.reduceat(self._directions[term[a:b]] * weight[a:b, None], first[lo : lo + 128] - a, axis=0)
+        norm = np.sqrt((out**2).sum(1, keepdims=True))
+        return out / np.maximum(norm, 1e-9)
+
+    def nearest(self, x: np.ndarray) -> np.ndarray:
+        return (x @ self.centres.T).argmax(1)
+
+    def of(self, column: pa.Array, found: tuple) -> tuple[np.ndarray, np.ndarray]:
+        """Centre and least triple hash of each row of ids."""
+        return self.nearest(self.vectors(*found)).astype(np.int32), least_triples(column)
+
+
+def least_triples(column: pa.Array) -> np.ndarray:
+    """The least hash of three ids in a row; of a row with fewer, its ids' own hash; 0 without ids."""
+    ends = np.frombuffer(column.buffers()[1], np.int32)[column.offset : column.offset + len(column) + 1]
+    ids = np.frombuffer(column.buffers()[2] or b"", np.uint8)[ends[0] : ends[-1]].view(np.uint16).astype(np.uint64)
+    lens = np.diff(ends) // 2
+    out = np.zeros(len(lens), np.uint64)
+    if not len(ids):
+        return out.view(np.int64)
+    padded = np.concatenate([ids + np.uint64(1), np.zeros(2, np.uint64)])
+    triple = padded[:-2] | padded[1:-1] << np.uint64(20) | padded[2:] << np.uint64(40)
+    stop = np.cumsum(lens)
+    # The last two places of a row have no triple of their own, save in rows of one or two ids.
+    ends_at = np.concatenate([stop[lens > 2] - 1, stop[lens > 2] - 2])
+    short = np.flatnonzero((lens > 0) & (lens < 3))
+    for r in short.tolist():
+        at = stop[r] - lens[r]
+        triple[at : stop[r]] = padded[at] | (padded[at + 1] << np.uint64(20) if lens[r] == 2 else np.uint64(0))
+    hashed = mix(triple)
+    hashed[ends_at] = np.uint64((1 << 64) - 1)
+    full = lens > 0
+    out[full] = np.minimum.reduceat(hashed, (stop - lens)[full])
+    return out.view(np.int64)
+
+
+class Index:
+    """The inverted index of one shard: a matrix of its common terms, lists of documents for the others."""
+
+    def __init__(self, column: pa.Array, corpus: Corpus):
+        row, term, times, lens = entries(column)
+        self.n, self.lens = len(column), lens
+        idf = np.log1p((corpus.n - corpus.df[term] + 0.5) / (corpus.df[term] + 0.5))
+        weight = (idf * times * (K1 + 1) / (times + K1 * (1 - B + B * lens[row] / corpus.mean))).astype(np.float32)
+        own = np.bincount(term, minlength=TERMS)
+        common = np.flatnonzero(own * COMMON > self.n)
+        place = np.full(TERMS, -1)
+        place[common] = np.arange(len(common))
+        at = place[term]
+        held = at >= 0
+        self.matrix = np.zeros((len(common), self.n), np.float32)
+        self.matrix[at[held], row[held]] = weight[held]
+        # Terms of each document, for its queries: first the common ones' rows of the matrix.
+        self.terms, self.bounds, self.place = term, np.searchsorted(row, np.arange(self.n + 1)), place
+        order = np.argsort(term[~held], kind="stable")
+        self.list_row, self.list_weight = row[~held][order], weight[~held][order]
+        self.list_at = np.concatenate([[0], np.cumsum(np.bincount(term[~held], minlength=TERMS))])
+
+    def scores(self, seeds: np.ndarray) -> np.ndarray:
+        """``PARTS`` times the BM25 score of every document for all distinct ids of each seed; 0 only where they share none."""
+        wanted = np.zeros((len(seeds), len(self.matrix)), np.float32)
+        rare, whose = [], []
+        for i, s in enumerate(seeds.tolist()):
+            own = self.terms[self.bounds[s] : self.bounds[s + 1]]
+            at = self.place[own]
+            wanted[i, at[at >= 0]] = 1
+            rare.append(own[at < 0])
+            whose.append(np.full(len(rare[-1]), i))
+        out = wanted @ self.matrix
+        rare, whose = np.concatenate(rare), np.concatenate(whose)
+        many = self.list_at[rare + 1] - self.list_at[rare]
+        if many.sum():
+            place = np.arange(many.sum()) - np.repeat(np.cumsum(many) - many, many) + np.repeat(self.list_at[rare], many)
+            out += np.bincount(np.repeat(whose, many) * self.n + self.list_row[place], self.list_weight[place], out.size).reshape(out.shape)
         return np.where(out > 0, np.maximum(1, np.rint(out * PARTS)), 0).astype(np.int32)
 
-    def best(self, queries: Queries, chunks: Iterable[tuple[pa.Array, np.ndarray, np.ndarray]], used: np.ndarray, most: int) -> Found:
-        """The best ``most`` documents of each seed among ``(ids, order, doc)`` that are not in ``used[doc]``."""
-        best, least = NOTHING, np.ones(queries.n, np.int32)
-        for column, order, doc in chunks:
-            open_ = np.flatnonzero(~used[doc])
-            column, order, doc = column.take(pa.array(open_)), order[open_], doc[open_]
-            for lo, hi in _sliced(column):
-                score = self.scores(queries, column.slice(lo, hi - lo))
-                seed, at = np.nonzero(score >= least[:, None])
-                best = Found.of([best, Found(seed.astype(np.int32), score[seed, at], order[lo + at], doc[lo + at])]).cut(most)
-                last = np.flatnonzero(np.arange(len(best.seed)) - np.searchsorted(best.seed, best.seed) == most - 1)
-                least[best.seed[last]] = best.score[last]
-        return best
+    def best(self, seeds: np.ndarray, used: np.ndarray, most: int) -> list[np.ndarray]:
+        """The ``most`` best unused documents of each seed, ties to the earlier one."""
+        found = []
+        scores = self.scores(seeds)
+        scores[:, used] = 0
+        for s in scores:
+            near = np.flatnonzero(s)
+            if len(near) > 4 * most:
+                near = near[s[near] >= np.partition(s[near], -most)[-most]]
+            found.append(near[np.argsort(-s[near], kind="stable")[:most]])
+        return found
 
 
-def streams(lens: np.ndarray, n: int, window: int, ask: Callable[[np.ndarray, np.ndarray, int], Found]) -> tuple[np.ndarray, np.ndarray]:
-    """Stream and place in it of every document, in whose order ``lens`` stands.
+def streams(lens: np.ndarray, n: int, window: int, ask: Callable[[np.ndarray, np.ndarray, int], list[np.ndarray]]) -> tuple[np.ndarray, np.ndarray]:
+    """Stream of windows, and place in it, of every document, in whose order ``lens`` stands.
 
     A window's seed is the document that opens it (or runs on into it). Its best unused neighbours
-    follow until the window is full; without any left, the next unused document becomes the seed.
+    follow until the window is full; a list of neighbours that ends too early is asked for again, and
+    without any left, the next unused document becomes the seed.
     """
     used = np.zeros(len(lens), bool)
     stream, place = np.zeros(len(lens), np.int64), np.zeros(len(lens), np.int64)
@@ -184,103 +211,22 @@ def streams(lens: np.ndarray, n: int, window: int, ask: Callable[[np.ndarray, np
         fresh(s)
     while left:
         asking = np.flatnonzero(seed >= 0)
-        found = ask(seed[asking], used, most)
-        bounds = np.searchsorted(found.seed, np.arange(len(asking) + 1))
-        for i, s in enumerate(asking):
+        for s, found in zip(asking, ask(seed[asking], used, most), strict=True):
             full = False
-            for doc in found.doc[bounds[i] : bounds[i + 1]]:
+            for doc in found.tolist():
                 if not used[doc] and (full := put(s, doc)):
                     seed[s] = doc
                     break
-            if not full and bounds[i + 1] - bounds[i] < most:
+            if not full and len(found) < most:
                 fresh(s)
     return stream, place
 
 
-@dataclass
-class Places:
-    """Where each document stands; documents are numbered by part of the corpus and place in it."""
-
-    base: np.ndarray
-    stream: np.ndarray
-    place: np.ndarray
-    totals: np.ndarray
-
-    def of(self, n: int) -> tuple[int, int, int]:
-        at = self.base[n >> 32] + (n & 0xFFFFFFFF)
-        return int(self.stream[at]), int(self.place[at]), int(self.totals[self.stream[at]])
-
-
-def _numbered(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    first = TaskContext.get().partitionId() << 32
-    for b in batches:
-        yield pa.RecordBatch.from_arrays([*b.columns, pa.array(np.arange(first, first + b.num_rows))], ["doc_id", "h", "ids", "n"])
-        first += b.num_rows
-
-
-def placed(docs: DataFrame, vocabulary: str, window: int) -> tuple[DataFrame, Places]:
-    """``(doc_id, h, ids, n)`` of every row of ``docs(doc_id, text)``, and the places of the numbers ``n``."""
-    spark = docs.sparkSession
-    share = spark.sparkContext.broadcast
-    size = docs.agg(F.sum(F.octet_length("text")).alias("b"), F.count("*").alias("n")).first()
-    parts = max(1, -(-((size["b"] or 0) + 8 * size["n"]) // PART_BYTES))
-    rows = encoded(docs.select("doc_id", F.xxhash64("doc_id", "text").alias("h"), "text"), ["doc_id", "h"], vocabulary)
-    rows = rows.repartition(parts, "h").sortWithinPartitions("h", "ids")
-    kind = docs.schema["doc_id"].dataType.simpleString()
-    folder = Scratch(spark, "packing").path("ids")
-    rows.mapInArrow(_numbered, f"doc_id {kind}, h long, ids binary, n long").write.option("parquet.block.size", 16 << 20).option("parquet.enable.dictionary", "false").option("compression", "none").parquet(folder)
-    rows = spark.read.schema(f"doc_id {kind}, h long, ids binary, n long").parquet(folder)
-
-    known = rows.select("n", "h", (F.octet_length("ids") / 2 + 1).cast("int").alias("len")).toArrow()
-    n, h, lens = (known.column(c).to_numpy() for c in ("n", "h", "len"))
-    by = np.argsort(n)
-    n, h, lens = n[by], h[by], lens[by].astype(np.int64)
-    base = np.searchsorted(n, np.arange(int(n[-1] >> 32) + 1 if len(n) else 1) << 32)
-    order = np.lexsort((n, h))  # documents stand in this order
-    rank = np.empty(len(n), np.int64)
-    rank[order] = np.arange(len(n))
-
-    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        worker.enter("packing")
-        df = counted((b.column(0) for b in batches), 0, 0).df
-        held = np.flatnonzero(df)
-        yield pa.RecordBatch.from_arrays([pa.array(held.astype(np.int32)), pa.array(df[held])], ["term", "n"])
-
-    df = np.zeros(_TERMS, np.int64)
-    for r in rows.select("ids").mapInArrow(count, "term int, n long").groupBy("term").agg(F.sum("n").alias("n")).collect():
-        df[r["term"]] = r["n"]
-    corpus = Corpus(df, len(n), lens.mean() if len(n) else 1.0)
-    told = share((corpus, base, rank))
-
-    def ask(seeds: np.ndarray, used: np.ndarray, most: int) -> Found:
-        wanted = share(np.sort(n[order[seeds]]))
-
-        def terms(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for b in batches:
-                some = b.filter(pa.array(np.isin(b.column(0).to_numpy(), wanted.value)))
-                yield pa.RecordBatch.from_arrays([some.column(0), pa.array([terms_of(np.frombuffer(i, np.uint16)).tobytes() for i in some.column(1).to_pylist()], pa.binary())], ["n", "terms"])
-
-        of = {r["n"]: np.frombuffer(r["terms"], np.uint16) for r in rows.select("n", "ids").mapInArrow(terms, "n long, terms binary").collect()}
-        asked = share(([of[i] for i in n[order[seeds]].tolist()], np.packbits(used), len(used)))
-
-        def search(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            worker.enter("packing")
-            (corpus, base, rank), (terms, bits, many) = told.value, asked.value
-            where = lambda x: rank[base[x >> np.int64(32)] + (x & _BELOW)]
-            chunks = ((b.column(1), w, w) for b in batches for w in [where(b.column(0).to_numpy())])
-            found = Search(corpus).best(Queries(terms), chunks, np.unpackbits(bits, count=many).astype(bool), most)
-            yield pa.RecordBatch.from_arrays([pa.array([x.tobytes()], pa.binary()) for x in (found.seed, found.score, found.doc)], ["seed", "score", "doc"])
-
-        got = rows.select("n", "ids").mapInArrow(search, "seed binary, score binary, doc binary").collect()
-        docs_ = [np.frombuffer(r["doc"], np.int64) for r in got]
-        found = Found.of([NOTHING, *(Found(np.frombuffer(r["seed"], np.int32), np.frombuffer(r["score"], np.int32), d, d) for r, d in zip(got, docs_, strict=True))]).cut(most)
-        wanted.unpersist()
-        asked.unpersist()
-        return found
-
-    windows = -(-int(lens.sum()) // window)
-    side_by_side = max(1, min(SEEDS, -(-windows // ROUNDS)))
-    stream, place = streams(lens[order], side_by_side, window, ask)
-    totals = np.zeros(side_by_side, np.int64)
-    np.add.at(totals, stream, lens[order])
-    return rows, Places(base, stream[rank].astype(np.int32), place[rank], totals)
+def packing_order(column: pa.Array, corpus: Corpus, window: int) -> Iterator[np.ndarray]:
+    """The documents of a shard stream by stream, each in the order in which they fill its windows."""
+    index = Index(column, corpus)
+    n = max(1, -(-int(index.lens.sum()) // window // ROUNDS))
+    stream, place = streams(index.lens, min(n, max(1, index.n)), window, index.best)
+    for s in range(n):
+        own = np.flatnonzero(stream == s)
+        yield own[np.argsort(place[own], kind="stable")]
