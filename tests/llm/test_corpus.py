@@ -317,6 +317,20 @@ def test_op7_edited_texts(docs, none, monkeypatch):
     assert len(fingerprints.edited_likeness(docs).collect()) == docs.count() and fingerprints.edited_likeness(none).count() == 0
 
 
+def test_op7_ids_of_any_type_and_repeats(spark, monkeypatch):
+    monkeypatch.setattr(fingerprints, "RANGE_BYTES", 40)
+    texts_ = {"a": "one two three four five six", "b": "seven eight", "é": "", "zz": "nine ten eleven twelve thirteen fourteen"}
+    df = spark.createDataFrame([*texts_.items(), ("b", "seven eight"), ("b", "seven eight"), (None, "last of all")], "doc_id string, text string").repartition(3)
+    rows = fingerprints.edited_likeness(df).collect()
+    assert Counter(r["doc_id"] for r in rows) == {"a": 1, "b": 3, "é": 1, "zz": 1, None: 1}
+    order = ["é", "zz", "b", "a", None]
+    for i, d in enumerate(order):
+        after = order[(i + 1) % len(order)]
+        t, n = (texts_.get(x, "last of all") for x in (d, after))
+        edited = hashlib.sha256((t[: len(t) - len(t) // 2] + n[: len(t) // 2]).encode()).hexdigest()
+        assert edited in {r["edited_sha256"] for r in rows if r["doc_id"] == d}
+
+
 def test_op7_bits_round_trip():
     bits = fingerprints.bits_of(["a b c d e f g h", ""])
     assert bits[1] is None and (fingerprints.read(fingerprints.written(bits[0])) == bits[0]).all() and fingerprints.likeness(bits[0], bits[0]) == 1.0 and fingerprints.likeness(bits[0], None) == 0.0

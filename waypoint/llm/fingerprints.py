@@ -12,19 +12,20 @@ import hashlib
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import worker
+from .scratch import Scratch
 from .words import mix, shingles_of
 
 BINS = 512
 BITS = 4
-#: Text bytes per range of neighbouring documents, and the most ranges; rows stream through a range.
+#: Text bytes per range of neighbouring documents, and the most ranges (a shuffle's partitions); rows stream through a range.
 RANGE_BYTES = 16_000_000
-MOST_RANGES = 2048
+MOST_RANGES = 100_000
 _ROWS = 256
 _FULL = np.uint64((1 << 64) - 1)
 _SHIFT = np.uint64(64 - BINS.bit_length() + 1)
@@ -110,32 +111,23 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     return rows.mapInArrow(run, f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, fingerprint string")
 
 
-def _neighbour_ranges(rows: DataFrame) -> DataFrame:
-    """Deals ``rows(doc_id, text, h)`` out by ranges of ids; the first row of each range also goes, as a guest, to the range before it."""
-    spark = rows.sparkSession
-    size = rows.agg(F.sum(F.octet_length("text")).alias("b"), F.count("doc_id").alias("n")).first()
-    ranges = min(MOST_RANGES, max(1, -(-(size["b"] or 0) // RANGE_BYTES)))
-    cuts = np.zeros(0, np.int64)
-    if size["n"] and ranges > 1:
-        found = rows.agg(F.percentile_approx("doc_id", [i / ranges for i in range(1, ranges)], 10 * ranges)).first()[0]
-        cuts = np.unique(np.array(found, np.int64))
-
-    @F.pandas_udf("int")
-    def range_of(ids: pd.Series) -> pd.Series:
-        known = ids.notna().to_numpy()
-        out = np.full(len(ids), -1, np.int32)
-        out[known] = np.searchsorted(cuts, ids[known].to_numpy(np.int64), "left")
-        return pd.Series(out)
-
-    ranged = rows.withColumn("range", range_of(F.col("doc_id").cast("long")))
-    # At most MOST_RANGES + 1 rows of ids and hashes.
-    first = sorted(ranged.groupBy("range").agg(F.max(F.struct("doc_id", "h")).alias("top")).collect(), key=lambda r: r["range"])
-    to = {r["range"]: first[(i + 1) % len(first)]["range"] for i, r in enumerate(first)}
-    table = spark.createDataFrame([(r["range"], r["top"]["doc_id"], r["top"]["h"], to[r["range"]]) for r in first], "range int, top_id long, top_h long, guest_range int")
-    guest = F.col("doc_id").eqNullSafe(F.col("top_id")) & (F.col("h") == F.col("top_h"))
-    places = F.when(guest, F.array(F.struct("range", F.lit(0).alias("guest")), F.struct(F.col("guest_range").alias("range"), F.lit(1).alias("guest")))).otherwise(F.array(F.struct("range", F.lit(0).alias("guest"))))
-    dealt = ranged.join(F.broadcast(table), "range").select("doc_id", "text", "h", F.explode(places).alias("at"))
-    return dealt.select("doc_id", "text", "at.range", "at.guest", "h").repartition(max(1, len(first)), "range").sortWithinPartitions("range", "guest", F.desc_nulls_last("doc_id"), F.desc("h"))
+_LIKENESS = "doc_id {kind}, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double"
+
+
+def _likened(ids: pa.Array, pairs: list[tuple[str, np.ndarray | None, str, np.ndarray | None]]) -> pa.RecordBatch:
+    """Result rows of texts with their fingerprints, each beside the next text with its own."""
+    changed = [x[: len(x) - len(x) // 2] + y[: len(x) // 2] for x, _, y, _ in pairs]
+    bits = bits_of(changed)
+    columns = [
+        ids,
+        pa.array([len(x) for x, _, _, _ in pairs], pa.int64()),
+        pa.array([hashlib.sha256(c.encode()).hexdigest() for c in changed], pa.string()),
+        pa.array([written(a) for _, a, _, _ in pairs], pa.string()),
+        pa.array([written(e) for e in bits], pa.string()),
+        pa.array([likeness(a, e) for (_, a, _, _), e in zip(pairs, bits, strict=True)], pa.float64()),
+        pa.array([likeness(a, b) for _, a, _, b in pairs], pa.float64()),
+    ]
+    return pa.RecordBatch.from_arrays(columns, ["doc_id", "n_chars", "edited_sha256", "fingerprint", "edited_fingerprint", "near_edited", "near_next"])
 
 
 def edited_likeness(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -143,40 +135,69 @@ def edited_likeness(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
 
     Next is by descending id (null ids last, equal ids by the texts' hash); after the last comes the
     first. Gives ``doc_id, n_chars, edited_sha256, fingerprint, edited_fingerprint, near_edited,
-    near_next``, one row per input row. A null text is an empty one. Repeated rows are each other's
-    next. Other columns are ignored. An empty table gives an empty result.
+    near_next``, one row per input row. Ids may be of any type with an order. A null text is an empty
+    one. Repeated rows are each other's next. Other columns are ignored. An empty table gives an empty
+    result.
+
+    Rows are dealt out by ranges of (id, hash) and stream through them; only the first and last text of
+    each range are written, and joined across the ranges afterwards.
     """
-    rows = docs.select(F.col(id_col).alias("doc_id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
-    dealt = _neighbour_ranges(rows.withColumn("h", F.xxhash64("text"))).select("doc_id", "text", "range", "guest")
-    names = ["doc_id", "n_chars", "edited_sha256", "fingerprint", "edited_fingerprint", "near_edited", "near_next"]
-    kind = rows.schema["doc_id"].dataType
+    spark = docs.sparkSession
+    scratch = Scratch(spark, "fingerprints")
+    text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
+    rows = docs.select(F.col(id_col).alias("doc_id"), text.alias("text"), F.xxhash64(text).alias("h"))
+    kind = rows.schema["doc_id"].dataType.simpleString()
+    size = docs.select(F.sum(F.octet_length(F.col(text_col).cast("string")))).first()[0] or 0
+    order = [F.desc_nulls_last("doc_id"), F.desc("h")]
+    dealt = rows.repartitionByRange(min(MOST_RANGES, max(1, -(-size // RANGE_BYTES))), *order).sortWithinPartitions(*order).select("doc_id", "text")
+    schema = _LIKENESS.format(kind=kind)
+    spare = ["end", "range", "text"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         worker.enter("words")
-        held = None  # the last row seen, whose next one is still to come: (id, text, range, guest, bits)
+        own_range = TaskContext.get().partitionId()
+        held = None  # the last row seen, whose next one is still to come
+
+        def bound(end: int, row) -> pa.RecordBatch:
+            none = [pa.nulls(1, t) for t in (pa.int64(), pa.string(), pa.string(), pa.string(), pa.float64(), pa.float64())]
+            columns = [row[0], *none, pa.array([end], pa.int32()), pa.array([own_range], pa.int32()), pa.array([row[1]], pa.string())]
+            return pa.RecordBatch.from_arrays(columns, [*names, *spare])
+
+        names = ["doc_id", "n_chars", "edited_sha256", "fingerprint", "edited_fingerprint", "near_edited", "near_next"]
         for b in batches:
             for lo in range(0, b.num_rows, _ROWS):
-                some = b.slice(lo, _ROWS).to_pydict()
-                own = list(zip(some["doc_id"], some["text"], some["range"], some["guest"], bits_of(some["text"]), strict=True))
-                pairs = [(x, y) for x, y in zip([held, *own[:-1]], own, strict=True) if x is not None and not x[3] and x[2] == y[2]]
-                held = own[-1]
+                some = b.slice(lo, _ROWS)
+                texts = some.column(1).to_pylist()
+                bits = bits_of(texts)
+                if held is None:
+                    yield bound(0, (some.column(0).slice(0, 1), texts[0]))
+                    ids, pairs = some.column(0).slice(0, len(texts) - 1), []
+                else:
+                    ids, pairs = pa.concat_arrays([held[0], some.column(0).slice(0, len(texts) - 1)]), [(held[1], held[2], texts[0], bits[0])]
+                pairs += list(zip(texts, bits, texts[1:], bits[1:], strict=False))
+                held = some.column(0).slice(len(texts) - 1), texts[-1], bits[-1]
                 if pairs:
-                    changed = [x[1][: len(x[1]) - len(x[1]) // 2] + y[1][: len(x[1]) // 2] for x, y in pairs]
-                    bits = bits_of(changed)
-                    yield pa.RecordBatch.from_pydict(
-                        {
-                            "doc_id": pa.array([x[0] for x, _ in pairs], pa.int64()),
-                            "n_chars": pa.array([len(x[1]) for x, _ in pairs], pa.int64()),
-                            "edited_sha256": [hashlib.sha256(c.encode()).hexdigest() for c in changed],
-                            "fingerprint": [written(x[4]) for x, _ in pairs],
-                            "edited_fingerprint": [written(e) for e in bits],
-                            "near_edited": [likeness(x[4], e) for (x, _), e in zip(pairs, bits, strict=True)],
-                            "near_next": [likeness(x[4], y[4]) for x, y in pairs],
-                        }
-                    )
-
-    out = dealt.withColumn("doc_id", F.col("doc_id").cast("long")).mapInArrow(run, "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double")
-    return out.withColumn("doc_id", F.col("doc_id").cast(kind)).select(*names)
+                    done = _likened(ids, pairs)
+                    none = [pa.nulls(len(pairs), t) for t in (pa.int32(), pa.int32(), pa.string())]
+                    yield pa.RecordBatch.from_arrays([*done.columns, *none], [*done.schema.names, *spare])
+        if held is not None:
+            yield bound(1, held)
+
+    done = scratch.keep(dealt.mapInArrow(run, schema + ", end int, range int, text string"), "ranges")
+    # One number per range that holds rows, so MOST_RANGES at most.
+    ranges = [r["range"] for r in done.where("end = 0").select("range").orderBy("range").collect()]
+    follows = spark.createDataFrame(list(zip(ranges, ranges[1:] + ranges[:1], strict=True)), "range int, next_range int")
+    first = done.where("end = 0").select(F.col("range").alias("next_range"), F.col("text").alias("next_text"))
+    last = done.where("end = 1").select("doc_id", "text", "range").join(F.broadcast(follows), "range").join(first, "next_range")
+
+    def stitch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        worker.enter("words")
+        for b in batches:
+            texts, nexts = b.column(1).to_pylist(), b.column(2).to_pylist()
+            yield _likened(b.column(0), list(zip(texts, bits_of(texts), nexts, bits_of(nexts), strict=True)))
+
+    stitched = last.select("doc_id", "text", "next_text").mapInArrow(stitch, schema)
+    return done.where("end is null").drop(*spare).unionByName(stitched)
 
 
 def op7_one_permutation_minhash(spark, sf_dir: str) -> DataFrame:
