@@ -11,6 +11,7 @@ from __future__ import annotations
 import codecs
 import hashlib
 import json
+import os
 import re
 from collections.abc import Callable, Iterable, Iterator
 from itertools import islice
@@ -25,10 +26,10 @@ from . import worker
 from .words import pieces as slices
 
 #: Pieces kept per worker, beyond which the older half stays; words kept in an Arrow table, beyond which no more are.
-KEPT, KEPT_WORDS = 60_000, 80_000
+KEPT, KEPT_WORDS = 60_000, 150_000
 ROWS = 256
 #: Bytes of text that are cut and counted at once.
-COLUMN_BYTES = 3 << 20
+COLUMN_BYTES = 6 << 20
 #: White space as Unicode has it (fixed values).
 _WHITE = "\t\n\x0b\x0c\r \x85\xa0  -     　"
 #: Words of Latin letters with closing points come apart, as they do in the pattern; other pieces run to the next white space.
@@ -52,15 +53,25 @@ def byte_characters() -> list[str]:
     return [table[b] for b in range(256)]
 
 
+def _gathered(pool: np.ndarray, start: np.ndarray, size: np.ndarray, which: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The runs ``which`` of a pool one after another, and where each ends."""
+    each = size[which]
+    ends = np.cumsum(each, dtype=np.int32)
+    at = np.repeat(start[which] - (ends - each), each)
+    at += np.arange(len(at), dtype=np.int32)
+    return pool[at], ends
+
+
 class Codec:
     """Encoder and decoder over one vocabulary file's text."""
 
     def __init__(self, vocabulary: str):
         from tokenizers import Tokenizer, pre_tokenizers
 
+        os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # a task has one core
         self.library = Tokenizer.from_str(vocabulary)
         self.library.encode_special_tokens = True
-        self.special = "|".join(re.escape(t.content) for t in self.library.get_added_tokens_decoder().values())
+        self.special = [t.content for t in self.library.get_added_tokens_decoder().values()]
         # For runs of words already written in byte characters, the same model with a cut at each line end.
         self.by_pattern, self.by_line = self.library.pre_tokenizer, pre_tokenizers.CharDelimiterSplit("\n")
         self.characters = dict(enumerate(byte_characters())) | {10: "\n"}
@@ -174,9 +185,9 @@ class Codec:
         column = column.cast(pa.large_string()).fill_null("")
         odd = pc.match_substring_regex(column, _ODD).to_numpy(zero_copy_only=False)
         special = np.zeros(len(column), bool)
-        if not special_as_text and self.special:
-            special = pc.match_substring_regex(column, self.special).to_numpy(zero_copy_only=False)
-            odd = odd | special
+        for token in self.special if not special_as_text else ():
+            special |= pc.match_substring(column, token).to_numpy(zero_copy_only=False)
+        odd = odd | special
         plain = column.filter(pa.array(~odd))
         n = len(plain)
         pieces = pc.split_pattern(pc.replace_substring(pc.binary_join_element_wise(pa.scalar(_START, pa.large_string()), plain, pa.scalar("", pa.large_string())), "\n", " \n"), " ")
@@ -202,13 +213,11 @@ class Codec:
         other = np.fromiter(map(len, units), np.int32, len(units)) // 2
         start, size = np.append(start, len(pool) + np.cumsum(other, dtype=np.int32) - other), np.append(size, other)
         pool = np.concatenate([pool, np.frombuffer(b"".join(units), np.uint16)])
-        which = np.column_stack([first, second])[piece].ravel()
-        each = size[which]
-        ends = np.cumsum(each, dtype=np.int32)
-        at = np.repeat(start[which] - (ends - each), each)
-        at += np.arange(len(at), dtype=np.int32)
-        flat = pool[at]
-        bounds = np.append(0, ends[1::2]).astype(np.int64)[pieces.offsets.to_numpy() - pieces.offsets[0].as_py()] * 2
+        # Ids of each distinct piece, then of all pieces.
+        pool, ends = _gathered(pool, start, size, np.column_stack([first, second]).ravel())
+        ends = ends[1::2]
+        flat, ends = _gathered(pool, np.append(0, ends[:-1]).astype(np.int32), np.diff(ends, prepend=0).astype(np.int32), piece)
+        bounds = np.append(0, ends).astype(np.int64)[pieces.offsets.to_numpy() - pieces.offsets[0].as_py()] * 2
         done = pa.LargeBinaryArray.from_buffers(pa.large_binary(), n, [None, pa.py_buffer(bounds.astype(np.int64).tobytes()), pa.py_buffer(flat.tobytes())])
         if n == len(column):
             return done.cast(pa.binary())

@@ -63,12 +63,13 @@ def _cuts(total: int, window: int) -> np.ndarray:
 
 
 _PIECES = "doc_id {kind}, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
-_ENCODED = "doc_id {kind}, h long, ids binary, centre int, triple long, term int, n long"
+_ENCODED = "doc_id {kind}, h long, ids binary, bytes int, centre int, triple long, term int, n long"
 
 
 def _lexical_key(rows: DataFrame, vocabulary: str, size: int) -> retrieval.LexicalKey:
-    """Centres fitted on the ``SAMPLE`` rows with the least hashes."""
-    sample = rows.select("h", "text").orderBy("h").limit(retrieval.SAMPLE)
+    """Centres fitted on the rows with the ``SAMPLE`` least hashes."""
+    most = rows.select("h").distinct().orderBy("h").limit(retrieval.SAMPLE).agg(F.max("h")).first()[0]
+    sample = rows.where(F.col("h") <= (most or 0)).select("h", "text").dropDuplicates(["h"])
     ids = encoded(sample, ["h"], vocabulary, special_as_text=False).select("ids", "h").toArrow().sort_by("h")["ids"].combine_chunks()
     centres = min(retrieval.CENTRES, -(-size // SHARD_BYTES))
     return retrieval.LexicalKey(ids if isinstance(ids, pa.Array) else pa.concat_arrays(ids.chunks or [pa.array([], pa.binary())]), centres)
@@ -81,18 +82,19 @@ def _keyed(rows: DataFrame, vocabulary: str, key: retrieval.LexicalKey) -> DataF
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         worker.enter("bpe")
-        names = ["doc_id", "h", "ids", "centre", "triple", "term", "n"]
+        names = ["doc_id", "h", "ids", "bytes", "centre", "triple", "term", "n"]
         df, id_type = np.zeros(retrieval.TERMS, np.int64), None
         for b in batches:
             id_type = b.column(0).type
             found = retrieval.entries(b.column(2))
             df += np.bincount(found[1], minlength=retrieval.TERMS)
             centre, triple = shared.value.of(b.column(2), found)
-            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(centre), pa.array(triple), pa.nulls(b.num_rows, pa.int32()), pa.nulls(b.num_rows, pa.int64())], names)
+            # About the bytes of the text, and some for the row.
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array((found[3] * 4 + 8).astype(np.int32)), pa.array(centre), pa.array(triple), pa.nulls(b.num_rows, pa.int32()), pa.nulls(b.num_rows, pa.int64())], names)
         held = np.flatnonzero(df)
         if len(held):
             none = lambda kind: pa.nulls(len(held), kind)
-            yield pa.RecordBatch.from_arrays([none(id_type), none(pa.int64()), none(pa.binary()), none(pa.int32()), none(pa.int64()), pa.array(held.astype(np.int32)), pa.array(df[held])], names)
+            yield pa.RecordBatch.from_arrays([none(id_type), none(pa.int64()), none(pa.binary()), none(pa.int32()), none(pa.int32()), none(pa.int64()), pa.array(held.astype(np.int32)), pa.array(df[held])], names)
 
     return encoded(rows, ["doc_id", "h"], vocabulary, special_as_text=False, then=run, schema=_ENCODED.format(kind=kind))
 
@@ -118,17 +120,16 @@ def lexical_packing(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     size = (size["b"] or 0) + 8 * size["n"]
     whole = scratch.keep(_keyed(rows, vocabulary, _lexical_key(rows, vocabulary, size)), "ids")
     known = whole.where("term is null")
-    weight = F.octet_length("ids") * 2 + 8  # about the bytes of the text
-    total = known.agg(F.count("*").alias("n"), F.sum(F.octet_length("ids") / 2 + 1).alias("ids")).first()
+    total = known.agg(F.count("*").alias("n"), F.sum((F.col("bytes") - 8) / 4).alias("ids")).first()
     df = np.zeros(retrieval.TERMS, np.int64)
     for r in whole.where("term is not null").groupBy("term").agg(F.sum("n").alias("n")).collect():  # a row per id of the vocabulary
         df[r["term"]] = r["n"]
     corpus = spark.sparkContext.broadcast(retrieval.Corpus(df, total["n"], float(total["ids"] or 1) / max(1, total["n"])))
 
     # A centre with more bytes than a shard is divided by triples; what is still too large, by the rows' hashes.
-    centres = known.groupBy("centre").agg(F.ceil(F.sum(weight) / SHARD_BYTES).alias("shards"))
+    centres = known.groupBy("centre").agg(F.ceil(F.sum("bytes") / SHARD_BYTES).alias("shards"))
     placed = known.join(F.broadcast(centres), "centre").withColumn("part", F.pmod("triple", "shards").cast("int"))  # at most CENTRES rows
-    over = placed.groupBy("centre", "part").agg(F.ceil(F.sum(weight) / (2 * SHARD_BYTES)).alias("pieces")).where("pieces > 1")
+    over = placed.groupBy("centre", "part").agg(F.ceil(F.sum("bytes") / (2 * SHARD_BYTES)).alias("pieces")).where("pieces > 1")
     placed = placed.join(over, ["centre", "part"], "left").withColumn("piece", F.pmod("h", F.coalesce("pieces", F.lit(1))).cast("int"))
 
     def run(table: pa.Table) -> pa.Table:

@@ -16,13 +16,11 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 
-from .words import mix
-
 K1, B = 1.2, 0.75
 #: Rounds of seeds aimed at in a shard.
 ROUNDS = 16
 #: Documents the centres are fitted on, centres at most, numbers in a term vector.
-SAMPLE, CENTRES, WIDTH = 4096, 256, 32
+SAMPLE, CENTRES, WIDTH = 4096, 256, 24
 #: Terms in more than one of so many documents of a shard are multiplied as a matrix, the others by their lists.
 COMMON = 24
 #: Scores are whole numbers of such parts, so that equal documents tie whatever the order of a sum.
@@ -117,7 +115,7 @@ def least_triples(column: pa.Array) -> np.ndarray:
     for r in short.tolist():
         at = stop[r] - lens[r]
         triple[at : stop[r]] = padded[at] | (padded[at + 1] << np.uint64(20) if lens[r] == 2 else np.uint64(0))
-    hashed = mix(triple)
+    hashed = triple * np.uint64(0xD1342543DE82EF95)  # the least is told by the high bits, which depend on all others
     hashed[ends_at] = np.uint64((1 << 64) - 1)
     full = lens > 0
     out[full] = np.minimum.reduceat(hashed, (stop - lens)[full])
