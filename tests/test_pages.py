@@ -1,13 +1,31 @@
-from pyspark.sql import functions as F
+"""Page counts against a plain count of boxes."""
+
+import math
 
 from waypoint.operators import framework
+from waypoint.operators.kernels import Search
 from waypoint.plans.tiles import build_tiles
 from waypoint.sources.points import REQUESTS
 
 
+def _grid(spark):
+    from pyspark.sql import functions as F
+
+    return spark.range(400).select("id", (F.col("id") % 20 * 500.0).alias("x"), (F.floor(F.col("id") / 20) * 500.0).alias("y"))
+
+
 def test_pages_that_were_not_counted_are_null(spark):
-    points = spark.range(400).select("id", (F.col("id") % 20 * 500.0).alias("x"), (F.floor(F.col("id") / 20) * 500.0).alias("y"))
-    index = build_tiles(points, "slab")
+    index = build_tiles(_grid(spark), "slab")
     asked = spark.createDataFrame([(0, 100.0, 100.0, None, 9000.0, 9000.0, None, 900.0, None, "greedy_reach")], REQUESTS)
-    pages = [framework.find_routes(index, asked, exact=False, boxes=b)[0].first()["pages_step1"] for b in (None, framework.boxes_of(index))]
+    pages = [framework.find_routes(index, asked, exact=False, levels=b)[0].first()["pages_step1"] for b in (None, index.levels())]
     assert pages[0] is None and pages[1] > 0
+
+
+def test_a_node_counts_once_per_search(spark):
+    index = build_tiles(_grid(spark), "slab", page_bytes=240)
+    boxes = [(r["xmin"], r["ymin"], r["xmax"], r["ymax"]) for r in index.levels(4).collect()]
+    gap = lambda b, x, y: math.hypot(max(b[0] - x, 0, x - b[2]), max(b[1] - y, 0, y - b[3]))
+    searches = [Search("distance", [(100.0, 100.0, 100.0, 100.0)], 700.0, (600.0, 600.0, 900.0)), Search("focal_sum", [(0.0, 0.0, 3000.0, 0.0), (3000.0, 0.0, 3000.0, 3000.0)], 3300.0)]
+    rows = spark.createDataFrame([(7, framework._searches(searches))], f"request_id long, {framework._SEARCHES}")
+    want = sum(gap(b, 100, 100) <= 700 and gap(b, 600, 600) <= 900 for b in boxes) + sum(min(gap(b, 0, 0) + gap(b, 3000, 0), gap(b, 3000, 0) + gap(b, 3000, 3000)) <= 3300 for b in boxes)
+    assert framework.step1_pages(rows, index.levels(4)).first()["pages"] == want > 10

@@ -53,6 +53,43 @@ def test_engines_tiles_and_bounds_agree(orders, ends):
         want = got
 
 
+@pytest.mark.parametrize(("method", "autonomy", "stops"), [("greedy_reach", 600.0, None), ("split_segments", 700.0, None), ("stops_by_diversion", None, 4), ("stops_by_focal_sum", None, 4), ("stops_by_detour", None, 3), ("chord_nearest", None, 5), ("chord_nearest_rank", None, 5)])
+def test_step_one_in_rounds_is_the_kernels(orders, ends, method, autonomy, stops):
+    asked = requests_over(ends.where("pair in (1, 4, 7)"), [autonomy] if autonomy else [], [stops] if stops else [], method).drop("pair", "target")
+    index = build_tiles(orders, "slab")
+    rows = [{r["request_id"]: (r["status"], [p["id"] for p in r["route"]], None if r["length"] is None else round(r["length"], 6), r["nn_calls"], r["method"]) for r in w.initial_routes(index, asked, engine=e).collect()} for e in ("local", "rounds")]
+    assert rows[0] == rows[1] and len(rows[0]) == 3
+
+
+def test_infeasible_in_rounds(spark):
+    island = [(i, 100.0 * i, 0.0) for i in range(10)] + [(100 + i, 9000.0 - 100.0 * i, 0.0) for i in range(10)]
+    points = spark.createDataFrame(island, POINTS)
+    asked = spark.createDataFrame([(1, 0.0, 0.0, 0, 9000.0, 0.0, 100, 150.0, None, m) for m in ("greedy_reach",)] + [(2, 0.0, 0.0, 0, 850.0, 0.0, None, 150.0, None, "greedy_reach"), (3, 0.0, 0.0, 0, 9000.0, 0.0, 100, 150.0, None, "split_segments")], REQUESTS)
+    for options in ({"engine": "rounds"}, {"local_points": 3}, {}):
+        assert {r["request_id"]: r["status"] for r in w.initial_routes(build_tiles(points, "grid"), asked, **options).collect()} == {1: "infeasible", 2: "found", 3: "infeasible"}
+
+
+def test_distinct_stops_in_rounds(spark):
+    """The best walk goes to and fro between two near points; the best route of distinct ones does not."""
+    points = spark.createDataFrame([(1, 5.0, 0.0), (2, 5.1, 0.0), (3, 5.0, 6.0), (4, 5.0, -6.0)], POINTS)
+    asked = spark.createDataFrame([(0, 0.0, 0.0, None, 10.0, 0.0, None, None, 4, "stops_by_diversion")], REQUESTS)
+    for repeats, want in (("allow", 10.2), ("forbid", 27.721332627)):
+        got = w.find_routes(build_tiles(points, "grid", cell=2.0), asked, repeats=repeats, engine="rounds")[0].first()
+        assert got["l_exact"] == pytest.approx(want)
+
+
+def test_batch_search_is_the_single_one(spark, orders):
+    index = build_tiles(orders, "slab")
+    legs = [(0, 2000.0, 2000.0, 5000.0, 5000.0), (1, 5000.0, 5000.0, 8000.0, 2500.0)]
+    edges = spark.createDataFrame(legs, "pos int, ax double, ay double, bx double, by double")
+    for key in ("distance", "focal_sum"):
+        plain = nn.nearest_to_edges(orders, edges, key, [1, 5]).collect()
+        assert nn.nearest_to_edges(index, edges, key, [1, 5]).collect() == plain
+        assert [r[:4] for r in nn.nearest_per_edge(index, edges, key, [1, 5]).collect()] == [r[:4] for r in plain]
+        asked = spark.createDataFrame([(9, key, [dict(zip(("pos", "ax", "ay", "bx", "by"), leg, strict=True)) for leg in legs], [1, 5], None, None, None)], "request_id long, kind string, legs array<struct<pos:int,ax:double,ay:double,bx:double,by:double>>, used array<long>, cx double, cy double, radius double")
+        assert [(r["pos"], r["id"], r["key"]) for r in nn.nearest_batch(index, asked).collect()] == [(r["pos"], r["id"], r["key"]) for r in plain]
+
+
 def test_stops_engines_agree(orders, ends):
     asked = requests_over(ends.where("pair in (1, 5)"), stops=[3], method="stops_by_focal_sum")
     local = w.find_routes(orders, asked)[0].select("request_id", F.round("l_exact", 6)).collect()

@@ -7,15 +7,29 @@ from pyspark.sql import functions as F
 
 from .functions import geometry as g
 from .plans.tiles import TileIndex, broadcastable
+from .session import keep
 
 #: Measures averaged over the endpoint pairs of a setting.
 AVERAGED = ("deviation_pct", "prune_pct", "n_survivors", "n_stops", "nn_calls", "pages_step1", "pages_step2", "pages_total", "cpu_step1_ms", "cpu_total_ms", "step1_share")
 
 
-def with_pages(summary: DataFrame, index: TileIndex, requests: DataFrame) -> DataFrame:
+def step1_pages(initial: DataFrame, levels: DataFrame) -> DataFrame:
+    """``request_id, pages``: index nodes opened by the searches of step 1, each node once per search.
+
+    A best-first search opens a node if its bound is not beyond the search's reach; one traversal serves
+    all legs of a search. The nodes meet the searches in one join, so no directory is too large.
+    """
+    asked = keep(initial.select("request_id", F.explode("searches").alias("q")).select("request_id", "q.*"))
+    bound = F.when(F.col("kind") == "distance", g.rect_edges_mindist(F.col("legs"))).otherwise(g.rect_focal_mindist(F.col("legs")))
+    inside = F.col("radius").isNull() | (g.rect_point_mindist("cx", "cy") <= F.col("radius"))
+    opened = levels.select("xmin", "ymin", "xmax", "ymax").crossJoin(broadcastable(asked)).where(inside & (bound <= F.col("reach")))
+    return opened.groupBy("request_id").agg(F.count("*").alias("pages"))
+
+
+def with_pages(summary: DataFrame, index: TileIndex, requests: DataFrame, levels: DataFrame | None = None) -> DataFrame:
     """Adds the index nodes of the elliptical range search (all levels) and of both steps."""
     asked = requests.select("request_id", "sx", "sy", "dx", "dy").join(summary.select("request_id", "l_initial"), "request_id")
-    nodes = index.levels().select("xmin", "ymin", "xmax", "ymax")
+    nodes = (index.levels() if levels is None else levels).select("xmin", "ymin", "xmax", "ymax")
     opened = nodes.join(broadcastable(asked), g.rect_ellipse_mindist("sx", "sy", "dx", "dy") <= F.col("l_initial")).groupBy("request_id").agg(F.count("*").alias("pages_step2"))
     whole = summary.join(opened, "request_id", "left").fillna(0, ["pages_step2"])
     return whole.withColumn("pages_total", F.col("pages_step1") + F.col("pages_step2")).withColumn("step1_share", F.try_divide("cpu_step1_ms", "cpu_total_ms"))
@@ -24,4 +38,4 @@ def with_pages(summary: DataFrame, index: TileIndex, requests: DataFrame) -> Dat
 def averaged(summary: DataFrame, *by: str) -> DataFrame:
     """Means over the requests of each setting, with how many were answered and the spread of the deviation."""
     found = [c for c in AVERAGED if c in summary.columns]
-    return summary.groupBy(*by).agg(F.count("*").alias("requests"), F.count("l_initial").alias("answered"), *(F.avg(c).alias(c) for c in found), F.stddev("deviation_pct").alias("deviation_stddev"), F.max("deviation_pct").alias("deviation_max"))
+    return summary.groupBy(*by).agg(F.count("*").alias("requests"), F.count("l_initial").alias("answered"), F.count_if(F.col("used") != F.col("method")).alias("fallbacks"), *(F.avg(c).alias(c) for c in found), F.stddev("deviation_pct").alias("deviation_stddev"), F.max("deviation_pct").alias("deviation_max"))

@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import geometry as g
+from ..plans.tiles import broadcastable
 from . import kernels
 
 
@@ -77,7 +78,7 @@ def nth_insertion_bound(points: DataFrame, requests: DataFrame, count: int) -> D
 
     The ``count`` least focal sums are the ``count`` best one-stop routes themselves.
     """
-    rows = points.crossJoin(F.broadcast(requests.select("request_id", "sx", "sy", "dx", "dy"))).select("request_id", "id", g.focal_sum("x", "y", "sx", "sy", "dx", "dy").alias("length"))
+    rows = points.crossJoin(broadcastable(requests.select("request_id", "sx", "sy", "dx", "dy"))).select("request_id", "id", g.focal_sum("x", "y", "sx", "sy", "dx", "dy").alias("length"))
     rank = F.row_number().over(Window.partitionBy("request_id").orderBy("length", "id"))
     return rows.withColumn("rank", rank).where(F.col("rank") <= count).groupBy("request_id").agg(F.max("length").alias("length"))
 

@@ -13,28 +13,28 @@ from collections.abc import Callable
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import geometry as g
+from ..measures import step1_pages
 from ..plans.scan import corridor_join, ellipse_join
-from ..plans.tiles import TileIndex, build_tiles
+from ..plans.tiles import TileIndex, broadcastable, build_tiles
 from ..session import keep
 from ..sources.points import SIDE
 from . import kernels
-from .rounds import autonomy_rounds, stops_rounds
+from .rounds import _SEARCH, autonomy_rounds, greedy_rounds, insertion_rounds, reachable, stops_rounds
 
-#: More survivors than this in one request go to the distributed engine.
+#: Requests with more points than this, in a corridor or an ellipse, go to the distributed engine, with the same answers.
 LOCAL_POINTS = 200_000
-#: Directories up to this many boxes are sent to the tasks for the page counts.
-COUNTED_BOXES = 200_000
 _EVERYTHING = 2 * SIDE
 
 AUTONOMY_METHODS = ("greedy_reach", "split_segments")
 STOPS_METHODS = ("stops_by_diversion", "stops_by_focal_sum", "stops_by_detour", "stops_by_diversion_per_edge", "chord_nearest", "chord_nearest_rank")
 
 _ROUTE = "route array<struct<id:long,x:double,y:double>>"
-_INITIAL = f"request_id long, status string, {_ROUTE}, length double, nn_calls long, pages long, need double, cpu_ms double"
+_SEARCHES = f"searches array<{_SEARCH}>"
+_INITIAL = f"request_id long, status string, {_ROUTE}, length double, nn_calls long, {_SEARCHES}, need double, cpu_ms double"
 _EXACT = f"request_id long, better boolean, {_ROUTE}, length double, survivors long, cpu_ms double"
 
 
@@ -52,8 +52,13 @@ def check_requests(requests: DataFrame) -> DataFrame:
     return requests
 
 
-def _near(points: pd.DataFrame, boxes: np.ndarray | None) -> kernels.Near:
-    return kernels.Near(points["id"].to_numpy(np.int64), points["x"].to_numpy(float), points["y"].to_numpy(float), boxes)
+def _near(points: pd.DataFrame) -> kernels.Near:
+    return kernels.Near(points["id"].to_numpy(np.int64), points["x"].to_numpy(float), points["y"].to_numpy(float))
+
+
+def _searches(found: list[kernels.Search]) -> list[dict]:
+    circle = lambda f: (None, None, None) if f.circle is None else map(float, f.circle)
+    return [{"kind": f.kind, "legs": [dict(zip(("ax", "ay", "bx", "by"), map(float, leg), strict=True)) for leg in f.legs], "reach": float(f.reach), **dict(zip(("cx", "cy", "radius"), circle(f), strict=True))} for f in found]
 
 
 def _stops(near: kernels.Near, picked: list[int]) -> list[dict]:
@@ -92,50 +97,125 @@ def _per_request(requests: DataFrame, points: DataFrame, solve: Callable, schema
         rows = [solve(r, own) for r in asked.itertuples(index=False)]
         return pd.DataFrame(rows, columns=names)
 
-    names = [part.strip().split(" ")[0] for part in schema.replace(_ROUTE, "route x").split(",")]
+    names = [part.strip().split(" ")[0] for part in schema.replace(_ROUTE, "route x").replace(_SEARCHES, "searches x").split(",")]
     return requests.groupBy("request_id").cogroup(points.select(F.col("request_id").alias("of_request"), "id", "x", "y").groupBy("of_request")).applyInPandas(run, schema)
 
 
-def boxes_of(index: TileIndex) -> np.ndarray | None:
-    """The index nodes' boxes for the page counts: all levels, or none if the directory is too large to send."""
-    if index.directory.limit(COUNTED_BOXES + 1).count() > COUNTED_BOXES:
-        return None
-    return index.levels().select("xmin", "ymin", "xmax", "ymax").toPandas().to_numpy(float)
-
-
-def initial_routes(index: TileIndex, requests: DataFrame, boxes: np.ndarray | None = None, budget: int = 2000, width: float | None = None) -> DataFrame:
-    """Step 1: ``request_id, status, route, length, nn_calls, pages, need, cpu_ms``.
+def _in_rounds(index: TileIndex, requests: DataFrame, budget: int) -> DataFrame:
+    """Step 1 of requests whose points no task should hold. Infeasible ones are told by reachability, not by trying everything."""
+    requests = keep(requests)
+    out = []
+    autonomy = requests.where("autonomy is not null")
+    if not autonomy.isEmpty():
+        possible = keep(reachable(index, autonomy))
+        never = possible.where("not feasible").select("request_id", F.lit("infeasible").alias("status"))
+        out.append(never.select("request_id", "status", F.expr("cast(array() as array<struct<id:long,x:double,y:double>>)").alias("route"), F.lit(None).cast("double").alias("length"), F.lit(0).cast("long").alias("nn_calls"), F.expr(f"cast(array() as array<{_SEARCH}>)").alias("searches"), F.lit(0.0).alias("need"), F.lit(0.0).alias("cpu_ms")))
+        autonomy = autonomy.join(possible.where("feasible").select("request_id"), "request_id", "left_semi")
+        out.append(greedy_rounds(index, autonomy.where("method <> 'split_segments'")))
+        out.append(insertion_rounds(index, autonomy.where("method = 'split_segments'"), budget))
+    stops = requests.where("stops is not null")
+    if not stops.isEmpty():
+        chord = stops.where(F.col("method").startswith("chord_nearest"))
+        out.append(insertion_rounds(index, stops.where(~F.col("method").startswith("chord_nearest"))))
+        out.append(_chords(index, chord))
+    whole = out[0]
+    for x in out[1:]:
+        whole = whole.unionByName(x)
+    return keep(whole)
+
+
+def _chords(index: TileIndex, requests: DataFrame) -> DataFrame:
+    """``chord_nearest`` by one ranked join per width, until the k-th point lies within it."""
+    done, pending = [], keep(requests.select([c for c in requests.columns if c != "width"]).withColumn("width", F.lit(SIDE / 100)))
+    rank = F.row_number().over(Window.partitionBy("request_id").orderBy("off", "id"))
+    while not pending.isEmpty():
+        own = F.col("id").eqNullSafe(F.col("s_id")) | F.col("id").eqNullSafe(F.col("d_id"))
+        met = corridor_join(index, pending).where(~own).withColumns({"off": g.segment_dist("x", "y", "sx", "sy", "dx", "dy"), "along": g.projection("x", "y", "sx", "sy", "dx", "dy")})
+        near = met.withColumn("rank", rank).where(F.col("rank") <= F.col("stops"))
+        place = F.when(F.col("method").endswith("rank"), F.col("rank").cast("double")).otherwise(F.col("along"))
+        found = keep(near.groupBy("request_id").agg(F.sort_array(F.collect_list(F.struct(place.alias("place"), "id", "x", "y"))).alias("p"), F.max("off").alias("reach")))
+        both = pending.join(found, "request_id", "left")
+        full = (F.coalesce(F.size("p"), F.lit(0)) >= F.col("stops")) | (F.col("stops") == 0)
+        final = full | (F.col("width") >= _EVERYTHING)
+        route = F.coalesce(F.transform("p", lambda q: F.struct(q["id"].alias("id"), q["x"].alias("x"), q["y"].alias("y"))), F.expr("cast(array() as array<struct<id:long,x:double,y:double>>)"))
+        legs = F.array(F.struct(F.col("sx").alias("ax"), F.col("sy").alias("ay"), F.col("dx").alias("bx"), F.col("dy").alias("by")))
+        none = F.lit(None).cast("double")
+        search = F.array(F.struct(F.lit("distance").alias("kind"), legs.alias("legs"), F.coalesce("reach", F.lit(0.0)).alias("reach"), none.alias("cx"), none.alias("cy"), none.alias("radius")))
+        rows = both.where(final).withColumn("route", F.when(full, route).otherwise(F.slice(route, 1, 0)))
+        path = F.concat(F.array(F.struct(F.col("sx").alias("x"), F.col("sy").alias("y"))), F.transform("route", lambda q: F.struct(q["x"].alias("x"), q["y"].alias("y"))), F.array(F.struct(F.col("dx").alias("x"), F.col("dy").alias("y"))))
+        status = F.when(F.col("stops") == 0, "direct").when(full, "found").otherwise("infeasible")
+        done.append(rows.select("request_id", status.alias("status"), "route", F.when(full, g.route_length(path)).alias("length"), F.lit(1).cast("long").alias("nn_calls"), search.alias("searches"), F.lit(0.0).alias("need"), F.lit(0.0).alias("cpu_ms")))
+        pending = keep(both.where(~final).select(pending.columns).withColumn("width", F.least(F.col("width") * 4, F.lit(_EVERYTHING))))
+    whole = done[0] if done else None
+    for x in done[1:]:
+        whole = whole.unionByName(x)
+    return whole if whole is not None else requests.sparkSession.createDataFrame([], _INITIAL)
+
+
+def initial_routes(index: TileIndex, requests: DataFrame, budget: int = 2000, width: float | None = None, engine: str = "auto", local_points: int = LOCAL_POINTS) -> DataFrame:
+    """Step 1: ``request_id, status, route, length, nn_calls, searches, need, cpu_ms, method``.
 
     Status: ``direct``, ``found`` or ``infeasible``. A split search that spends its budget proves
-    nothing, so those requests are answered by ``greedy_reach`` (status ``found`` or ``infeasible``).
-    ``pages`` is null where no boxes were given to count them on.
+    nothing; such requests are answered by ``greedy_reach``, which ``method`` then says, and the calls,
+    searches and time already spent count. ``engine``: ``local``, ``rounds``, or ``auto``, by points.
     """
     spark = requests.sparkSession
-    shared = spark.sparkContext.broadcast(boxes)
     total = index.directory.agg(F.sum("n")).first()[0] or 0
     base = 2 * (8 * SIDE * SIDE / max(1, total)) ** 0.5 if width is None else width
-    pending = keep(check_requests(requests).withColumn("width", F.least(F.lit(_EVERYTHING), F.greatest(F.lit(base), F.coalesce(F.col("autonomy") / 2, F.lit(0.0))))))
-    done = None
+    none = F.expr(f"cast(array() as array<{_SEARCH}>)")
+    pending = check_requests(requests).withColumn("width", F.least(F.lit(_EVERYTHING), F.greatest(F.lit(base), F.coalesce(F.col("autonomy") / 2, F.lit(0.0)))))
+    pending = keep(pending.withColumns({"spent_calls": F.lit(0).cast("long"), "spent_searches": none, "spent_ms": F.lit(0.0)}))
+    parts = []
 
     def solve(r, own: pd.DataFrame):
         began = time.process_time()
-        answer, length = _solve_initial(_near(own, shared.value), r, budget)
+        answer, length = _solve_initial(_near(own), r, budget)
         found = answer.status in ("direct", "found")
-        return r.request_id, answer.status, answer.stops if found else [], length if found else None, answer.nn_calls, None if shared.value is None else answer.pages, min(answer.need, 1e300), (time.process_time() - began) * 1000
+        spent = (time.process_time() - began) * 1000
+        return r.request_id, answer.status, answer.stops if found else [], length if found else None, answer.nn_calls, _searches(answer.searches), min(answer.need, 1e300), spent
 
+    def settled(answers: DataFrame, asked: DataFrame) -> DataFrame:
+        rows = answers.join(asked.select("request_id", "method", "spent_calls", "spent_searches", "spent_ms"), "request_id")
+        return rows.select("request_id", "status", "route", "length", (F.col("nn_calls") + F.col("spent_calls")).alias("nn_calls"), F.concat("spent_searches", "searches").alias("searches"), "need", (F.col("cpu_ms") + F.col("spent_ms")).alias("cpu_ms"), "method")
+
+    plain = [c for c in requests.columns]
     while True:
-        answers = keep(_per_request(pending, corridor_join(index, pending), solve, _INITIAL))
-        judged = answers.join(pending, "request_id")
-        spent = (F.col("status") == "budget_exhausted") & (F.col("width") >= _EVERYTHING)
+        if engine == "rounds":
+            wide = pending
+            pending = pending.limit(0)
+        elif engine == "local":
+            wide = None
+        else:
+            # What a corridor holds at most, from the directory.
+            met = index.directory.join(broadcastable(pending), g.rect_segment_mindist("sx", "sy", "dx", "dy") <= F.col("width")).groupBy("request_id").agg(F.sum("n").alias("inside"))
+            sized = keep(pending.join(met, "request_id", "left"))
+            wide = sized.where(F.col("inside") > local_points).drop("inside")
+            pending = sized.where(F.coalesce(F.col("inside"), F.lit(0)) <= local_points).drop("inside")
+            wide = None if wide.isEmpty() else wide
+        answers, asked = [], []
+        if wide is not None:
+            answers.append(_in_rounds(index, wide.select(plain), budget).withColumn("final", F.lit(True)))
+            asked.append(wide)
+        if engine != "rounds":
+            answers.append(_per_request(pending, corridor_join(index, pending), solve, _INITIAL).withColumn("final", F.lit(False)))
+            asked.append(pending)
+        answers, asked = (x[0] if len(x) == 1 else x[0].unionByName(x[1]) for x in (answers, asked))
+        answers = keep(answers)
+        judged = answers.join(asked, "request_id")
+        everything = F.col("final") | (F.col("width") >= _EVERYTHING)
+        spent = (F.col("status") == "budget_exhausted") & everything
         # A failure is final only if the corridor held all points.
-        sure = (F.col("width") >= _EVERYTHING) | (F.col("status").isin("direct", "found") & (F.col("need") <= F.col("width")))
-        final = judged.where(sure & ~spent).select(answers.columns)
-        done = final if done is None else done.unionByName(final)
+        sure = everything | (F.col("status").isin("direct", "found") & (F.col("need") <= F.col("width")))
+        done = judged.where(sure & ~spent)
+        parts.append(settled(answers.drop("final").join(done.select("request_id"), "request_id", "left_semi"), asked))
         again = judged.where(~sure).select(pending.columns).withColumn("width", F.least(F.lit(_EVERYTHING), F.col("width") * F.when(F.col("width") > SIDE / 4, 8).otherwise(2)))
-        again = again.unionByName(judged.where(spent).select(pending.columns).withColumn("method", F.lit("greedy_reach")))
-        pending = keep(again)
+        over = judged.where(spent).withColumns({"spent_calls": F.col("spent_calls") + F.col("nn_calls"), "spent_searches": F.concat("spent_searches", "searches"), "spent_ms": F.col("spent_ms") + F.col("cpu_ms"), "method": F.lit("greedy_reach")})
+        pending = keep(again.unionByName(over.select(pending.columns)))
         if pending.isEmpty():
-            return keep(done)
+            whole = parts[0]
+            for x in parts[1:]:
+                whole = whole.unionByName(x)
+            return keep(whole)
 
 
 def exact_routes(index: TileIndex, requests: DataFrame, bounds: DataFrame, repeats: str = "forbid", engine: str = "auto", prune: bool = True, use_remainder: bool = True, local_points: int = LOCAL_POINTS) -> DataFrame:
@@ -155,7 +235,7 @@ def exact_routes(index: TileIndex, requests: DataFrame, bounds: DataFrame, repea
 
     def solve(r, points: pd.DataFrame):
         began = time.process_time()
-        near = _near(points, None)
+        near = _near(points)
         if not pd.isna(r.autonomy):
             found, length, _ = kernels.exact_autonomy(near, r.sx, r.sy, r.dx, r.dy, r.autonomy, r.length if prune else kernels.INF, use_remainder)
         else:
@@ -172,11 +252,13 @@ def exact_routes(index: TileIndex, requests: DataFrame, bounds: DataFrame, repea
     return keep(local.unionByName(rounds.select("request_id", "better", "route", "length", "survivors", "cpu_ms")))
 
 
-def find_routes(source: TileIndex | DataFrame, requests: DataFrame, exact: bool = True, repeats: str = "forbid", engine: str = "auto", prune: bool = True, boxes: np.ndarray | None = None, budget: int = 2000) -> tuple[DataFrame, DataFrame]:
+def find_routes(source: TileIndex | DataFrame, requests: DataFrame, exact: bool = True, repeats: str = "forbid", engine: str = "auto", prune: bool = True, levels: DataFrame | None = None, budget: int = 2000) -> tuple[DataFrame, DataFrame]:
     """All three steps: the summary, one row per request, and the final routes.
 
     A request whose method is ``best`` runs both heuristics of its problem and keeps the shorter route as
-    bound, which is as sound as either. ``exact=False`` stops after step 1.
+    bound, which is as sound as either. ``exact=False`` stops after step 1. ``method`` is the one asked
+    for, ``used`` the one that answered. Pages of step 1 are counted on the index nodes ``levels``, and
+    are null without them.
     """
     index = as_index(source)
     columns = [c for c in requests.columns if c in ("request_id", "sx", "sy", "s_id", "dx", "dy", "d_id", "autonomy", "stops", "method")]
@@ -185,10 +267,14 @@ def find_routes(source: TileIndex | DataFrame, requests: DataFrame, exact: bool
     tried = requests.withColumn("tried", F.explode(F.when(F.col("method") == "best", pair).otherwise(F.array("method"))))
     single = tried.select(*(c for c in columns if c != "method"), F.col("tried").alias("method"))
     both = single.withColumn("own", F.col("request_id")).withColumn("request_id", F.col("request_id") * 2 + F.when(F.col("method").isin(AUTONOMY_METHODS[1], "stops_by_focal_sum"), 1).otherwise(0))
-    first = initial_routes(index, both.select(*columns), boxes, budget)
-    first = first.join(both.select("request_id", "own", F.col("method").alias("used")), "request_id")
-    best = first.groupBy("own").agg(F.min_by(F.struct(*(c for c in first.columns if c not in ("own", "request_id"))), F.struct(F.coalesce("length", F.lit(float("inf"))), "request_id")).alias("m"), F.sum("nn_calls").alias("nn_calls"), F.sum("pages").alias("pages"), F.sum("cpu_ms").alias("cpu_step1_ms"))
-    initial = keep(best.select(F.col("own").alias("request_id"), "m.status", F.col("m.used").alias("method"), F.col("m.route").alias("stops_initial"), F.col("m.length").alias("l_initial"), "nn_calls", "pages", "cpu_step1_ms"))
+    first = initial_routes(index, both.select(*columns), budget, engine=engine)
+    if levels is not None:
+        first = first.join(step1_pages(first, levels), "request_id", "left").fillna(0, ["pages"])
+    else:
+        first = first.withColumn("pages", F.lit(None).cast("long"))
+    first = first.drop("searches", "need").withColumnRenamed("method", "used").join(both.select("request_id", "own"), "request_id")
+    best = first.groupBy("own").agg(F.min_by(F.struct("status", "route", "length", "used"), F.struct(F.coalesce("length", F.lit(float("inf"))), "request_id")).alias("m"), F.sum("nn_calls").alias("nn_calls"), F.sum("pages").alias("pages"), F.sum("cpu_ms").alias("cpu_step1_ms"))
+    initial = keep(best.select(F.col("own").alias("request_id"), "m.status", "m.used", F.col("m.route").alias("stops_initial"), F.col("m.length").alias("l_initial"), "nn_calls", "pages", "cpu_step1_ms").join(requests.select("request_id", "method"), "request_id"))
     asked = requests.drop("method")
     if exact:
         solvable = initial.where("status <> 'infeasible'").select("request_id", F.col("l_initial").alias("length"))
@@ -200,7 +286,7 @@ def find_routes(source: TileIndex | DataFrame, requests: DataFrame, exact: bool
     status = F.when(F.col("status").isin("direct", "infeasible"), F.col("status")).when(F.lit(exact) & ~F.col("better"), "initial_is_optimal").otherwise("found")
     stops = F.when(F.col("better") & F.lit(exact), F.col("stops_exact")).otherwise(F.col("stops_initial"))
     summary = s.select(
-        "request_id", status.alias("status"), "method", "autonomy", "stops", "l_initial", F.when(F.col("better"), F.col("l_exact")).otherwise(F.when(F.lit(exact), F.col("l_initial"))).alias("l_exact"),
+        "request_id", status.alias("status"), "method", "used", "autonomy", "stops", "l_initial", F.when(F.col("better"), F.col("l_exact")).otherwise(F.when(F.lit(exact), F.col("l_initial"))).alias("l_exact"),
         "n_survivors", (100 * (1 - F.col("n_survivors") / F.col("n_all"))).alias("prune_pct"), F.size(stops).alias("n_stops"), "nn_calls", F.col("pages").alias("pages_step1"), "cpu_step1_ms", (F.col("cpu_step1_ms") + F.coalesce("cpu_step3_ms", F.lit(0.0))).alias("cpu_total_ms"),
     ).withColumn("deviation_pct", F.when(F.col("l_exact") > 0, 100 * (F.col("l_initial") / F.col("l_exact") - 1)).when(F.col("l_exact") == 0, F.lit(0.0)))
     routes = route_rows(s.where("status <> 'infeasible'").select("request_id", "sx", "sy", "s_id", "dx", "dy", "d_id", stops.alias("route")))

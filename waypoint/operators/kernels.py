@@ -5,7 +5,8 @@ are sums from the first hop to the last, distances ``sqrt(dx*dx + dy*dy)``, as i
 
 ``Near`` holds the candidate points of one request. Heuristics run on a corridor around the chord and
 say how wide it must have been for each answer to be certain (``need``); the caller widens it
-otherwise. ``pages`` counts the index nodes that a best-first search would open.
+otherwise. ``searches`` lists the index searches made and how far each reached; a best-first search opens
+the nodes whose lower bound is not beyond that, so pages are counted from them on the directory.
 """
 
 from __future__ import annotations
@@ -46,7 +47,6 @@ class Near:
     ids: np.ndarray
     x: np.ndarray
     y: np.ndarray
-    boxes: np.ndarray | None = None  # rows xmin, ymin, xmax, ymax of all index nodes
 
     def __post_init__(self):
         order = np.lexsort((self.y, self.x, self.ids))
@@ -54,36 +54,21 @@ class Near:
 
     def without(self, *ids) -> Near:
         keep = ~np.isin(self.ids, [i for i in ids if i is not None])
-        return Near(self.ids[keep], self.x[keep], self.y[keep], self.boxes)
-
-    def opened(self, bound: np.ndarray | None, reach: float) -> int:
-        """Index nodes whose lower bound does not exceed the distance found."""
-        return 0 if bound is None else int(np.count_nonzero(bound <= reach))
-
-    def box_point(self, px: float, py: float) -> np.ndarray | None:
-        if self.boxes is None:
-            return None
-        b = self.boxes
-        dx = np.maximum(np.maximum(b[:, 0] - px, 0), px - b[:, 2])
-        dy = np.maximum(np.maximum(b[:, 1] - py, 0), py - b[:, 3])
-        return np.sqrt(dx * dx + dy * dy)
-
-    def box_segment(self, ax, ay, bx, by) -> np.ndarray | None:
-        """0 where segment and box meet, else the least distance of an end to the box or a corner to the segment."""
-        if self.boxes is None:
-            return None
-        b = self.boxes
-        low, high = np.zeros(len(b)), np.ones(len(b))
-        for a0, v, lo, hi in ((ax, bx - ax, b[:, 0], b[:, 2]), (ay, by - ay, b[:, 1], b[:, 3])):
-            if v == 0:
-                high = np.where((a0 < lo) | (a0 > hi), -1.0, high)
-            else:
-                t0, t1 = (lo - a0) / v, (hi - a0) / v
-                low, high = np.maximum(low, np.minimum(t0, t1)), np.minimum(high, np.maximum(t0, t1))
-        ends = np.minimum(self.box_point(ax, ay), self.box_point(bx, by))
-        for cx, cy in ((0, 1), (0, 3), (2, 1), (2, 3)):
-            ends = np.minimum(ends, segment_distance(b[:, cx], b[:, cy], ax, ay, bx, by))
-        return np.where(low <= high, 0.0, ends)
+        return Near(self.ids[keep], self.x[keep], self.y[keep])
+
+
+#: A search's reach when it went through everything.
+EVERYTHING = 1e300
+
+
+@dataclass
+class Search:
+    """An incremental nearest-neighbour search of legs (a point is a leg without length), within a circle if it has one."""
+
+    kind: str  # distance or focal_sum
+    legs: list[tuple[float, float, float, float]]
+    reach: float = 0.0
+    circle: tuple[float, float, float] | None = None
 
 
 @dataclass
@@ -91,7 +76,7 @@ class Answer:
     status: str
     stops: list[int] = field(default_factory=list)  # positions in Near, in order of travel
     nn_calls: int = 0
-    pages: int = 0
+    searches: list[Search] = field(default_factory=list)
     need: float = 0.0  # the corridor half-width that makes every answer certain
 
 
@@ -102,7 +87,7 @@ def greedy_reach(near: Near, sx, sy, dx, dy, a: float) -> Answer:
     """
     out = Answer("found")
     seen = np.zeros(len(near.ids), bool)
-    stack: list[tuple[int, np.ndarray, int, np.ndarray | None]] = []
+    stack: list[list] = []
 
     def open_at(px, py):
         whole = float(distance(px, py, dx, dy))
@@ -111,19 +96,18 @@ def greedy_reach(near: Near, sx, sy, dx, dy, a: float) -> Answer:
         can = np.flatnonzero((reach <= a) & ~seen)
         to_aim = distance(near.x[can], near.y[can], ox, oy)
         order = can[np.lexsort((near.ids[can], to_aim))]
-        bound, circle = near.box_point(ox, oy), near.box_point(px, py)
-        bound = None if bound is None else np.where(circle <= a, bound, INF)
-        return order, (ox, oy), bound
+        out.searches.append(Search("distance", [(ox, oy, ox, oy)], 0.0, (px, py, a)))
+        return order, (ox, oy), out.searches[-1]
 
     def off_chord(ox, oy):
         return float(segment_distance(ox, oy, sx, sy, dx, dy))
 
     px, py = sx, sy
-    order, aim, bound = open_at(px, py)
-    stack.append([order, 0, aim, bound, (px, py), -1])
+    order, aim, search = open_at(px, py)
+    stack.append([order, 0, aim, search, (px, py), -1])
     while stack:
         frame = stack[-1]
-        order, at, (ox, oy), bound, (px, py), own = frame
+        order, at, (ox, oy), search, (px, py), _ = frame
         if distance(px, py, dx, dy) <= a:
             out.stops = [f[5] for f in stack if f[5] >= 0]
             return out
@@ -132,22 +116,22 @@ def greedy_reach(near: Near, sx, sy, dx, dy, a: float) -> Answer:
         frame[1] = at + 1
         if at >= len(order):
             # Nothing left within reach of this point: certain once the whole circle is in the corridor.
-            out.pages += near.opened(bound, a + a)
+            search.reach = a + a
             out.need = max(out.need, a + off_chord(px, py))
             stack.pop()
             continue
         out.nn_calls += 1
         p = order[at]
         found = float(distance(near.x[p], near.y[p], ox, oy))
-        out.pages += near.opened(bound, found)
+        search.reach = found
         out.need = max(out.need, found + off_chord(ox, oy))
         seen[p] = True
         px, py = float(near.x[p]), float(near.y[p])
         if distance(px, py, dx, dy) <= a:
             stack.append([np.zeros(0, int), 0, (px, py), None, (px, py), p])
         else:
-            nxt, aim, bound = open_at(px, py)
-            stack.append([nxt, 0, aim, bound, (px, py), p])
+            nxt, aim, search = open_at(px, py)
+            stack.append([nxt, 0, aim, search, (px, py), p])
     out.status = "infeasible"
     return out
 
@@ -168,7 +152,8 @@ def split_segments(near: Near, sx, sy, dx, dy, a: float, budget: int = 2000) ->
     def candidates(p, q):
         key = segment_distance(near.x, near.y, *p, *q)
         order = np.lexsort((near.ids, key))
-        bound = near.box_segment(*p, *q)
+        search = Search("distance", [(*p, *q)])
+        out.searches.append(search)
         ends = max(float(segment_distance(*p, sx, sy, dx, dy)), float(segment_distance(*q, sx, sy, dx, dy)))
         for i in order:
             if taken[i]:
@@ -176,10 +161,10 @@ def split_segments(near: Near, sx, sy, dx, dy, a: float, budget: int = 2000) ->
             if out.nn_calls >= budget:
                 raise Spent
             out.nn_calls += 1
-            out.pages += near.opened(bound, float(key[i]))
+            search.reach = float(key[i])
             out.need = max(out.need, float(key[i]) + ends)
             yield int(i)
-        out.pages += near.opened(bound, INF)
+        search.reach = EVERYTHING
         out.need = INF
 
     # Each task solves one leg; its result is the list of interior points, or None.
@@ -277,7 +262,7 @@ def chord_nearest(near: Near, sx, sy, dx, dy, k: int, order: str = "projection")
     key = segment_distance(near.x, near.y, sx, sy, dx, dy)
     pick = np.lexsort((near.ids, key))[:k]
     reach = float(key[pick[-1]]) if k else 0.0
-    out = Answer("found", need=reach, nn_calls=1, pages=near.opened(near.box_segment(sx, sy, dx, dy), reach))
+    out = Answer("found", need=reach, nn_calls=1, searches=[Search("distance", [(sx, sy, dx, dy)], reach)])
     if order == "projection":
         vx, vy = dx - sx, dy - sy
         t = (near.x[pick] - sx) * vx + (near.y[pick] - sy) * vy
@@ -299,7 +284,7 @@ def insert_stops(near: Near, sx, sy, dx, dy, k: int, key: str, per_edge: bool =
     path = [(sx, sy), (dx, dy)]
     free = np.ones(len(near.ids), bool)
     for _ in range(k):
-        best, bounds, walks = None, [], []
+        best, walks = None, []
         for pos, ((ax, ay), (bx, by)) in enumerate(zip(path, path[1:], strict=False)):
             sums = distance(near.x, near.y, ax, ay) + distance(near.x, near.y, bx, by)
             extra = sums - distance(ax, ay, bx, by)
@@ -307,16 +292,15 @@ def insert_stops(near: Near, sx, sy, dx, dy, k: int, key: str, per_edge: bool =
             value = np.where(free, value, INF)
             i = int(np.lexsort((near.ids, extra, value))[0])
             mine = (float(value[i]), float(extra[i]), pos, int(near.ids[i]), i)
-            walks.append(mine[0])
+            # A detour search must reach as far as the focal sum it found.
+            walks.append(Search("distance" if key == "diversion" else "focal_sum", [(ax, ay, bx, by)], float(sums[i]) if key == "detour" else mine[0]))
             best = mine if best is None or mine[:4] < best[:4] else best
-            if near.boxes is not None:
-                bounds.append(near.box_segment(ax, ay, bx, by) if key == "diversion" else near.box_point(ax, ay) + near.box_point(bx, by))
         value, _, pos, _, i = best
-        if bounds:
-            if per_edge:
-                out.pages += sum(near.opened(b, w) for b, w in zip(bounds, walks, strict=True))
-            else:
-                out.pages += near.opened(np.min(bounds, axis=0), value)
+        if per_edge:
+            out.searches += walks
+        else:
+            reach = max(w.reach for w in walks) if key == "detour" else value
+            out.searches.append(Search(walks[0].kind, [w.legs[0] for w in walks], reach))
         out.nn_calls += len(walks) if per_edge else 1
         off = max(float(segment_distance(*p, sx, sy, dx, dy)) for p in path)
         if key == "diversion":

@@ -1,53 +1,213 @@
-"""Exact searches in distributed rounds, for requests with more survivors than one task should hold.
+"""All searches in distributed rounds, for requests with more points than one task should hold.
 
-Autonomy: labels (length so far, point before) spread from the points that improved last; neighbours come
-from an equi-join on grid cells of side ``autonomy``; what cannot beat the request's bound is cut before
-the aggregate. Stops: one join per hop among a request's survivors, cut hop by hop.
+Step 1: each round answers the next nearest-neighbour search of every pending request through the tile
+directory. Reachability: a frontier of points spreads over grid cells, which proves a request infeasible
+without a task that holds all points. Exact autonomy: labels (length so far, point before) spread from the
+points that improved last. Exact stops: one blocked min-plus step per hop, blocks of grid cells cut by
+their lower bounds; distinct stops by remembering visits only to points at which a best walk returned.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+import functools
+
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import geometry as g
+from ..plans.tiles import TileIndex, broadcastable
 from ..session import keep
+from .nearest import nearest_batch
 
 _STOP = "array<struct<id:long,x:double,y:double>>"
 _AROUND = [(i, j) for i in (-1, 0, 1) for j in (-1, 0, 1)]
+#: Rounds after which label parts are put together; survivors per grid cell of a min-plus step.
+COMPACT_EVERY, CELL_POINTS = 4, 512
+
+
+def _union(parts: list[DataFrame]) -> DataFrame:
+    return functools.reduce(DataFrame.unionByName, parts)
+
+
+def _none() -> Column:
+    return F.expr(f"cast(array() as {_STOP})")
+
+
+def _length(path: Column) -> Column:
+    """Length of an array of structs (x, y), hop after hop."""
+    return g.route_length(path)
+
+
+# Step 1 -----------------------------------------------------------------------------------------
+
+
+def reachable(index: TileIndex, requests: DataFrame) -> DataFrame:
+    """``request_id, feasible`` of autonomy requests: whether some chain of hops leads to the destination."""
+    asked = keep(requests.select("request_id", "sx", "sy", "s_id", "dx", "dy", "d_id", "autonomy"))
+    out = []
+    for a in [r["autonomy"] for r in asked.select("autonomy").distinct().collect()]:  # one grid per value
+        own = asked.where(F.col("autonomy") == a)
+        cell = lambda v: F.floor(F.col(v) / a)  # noqa: E731, B023
+        nodes = index.points.select("id", "x", "y", cell("x").alias("cx"), cell("y").alias("cy"))
+        frontier = keep(own.select("request_id", F.lit(-1).cast("long").alias("id"), F.col("sx").alias("x"), F.col("sy").alias("y")))
+        reached, pending = [frontier], own
+        while True:
+            at_end = frontier.join(broadcastable(pending.select("request_id", "dx", "dy")), "request_id").where(g.dist("x", "y", "dx", "dy") <= a).select("request_id").distinct()
+            at_end = keep(at_end)
+            out.append(at_end.withColumn("feasible", F.lit(True)))
+            pending = keep(pending.join(at_end, "request_id", "left_anti"))
+            cells = F.explode(F.array(*(F.struct((cell("x") + i).alias("cx"), (cell("y") + j).alias("cy")) for i, j in _AROUND)))
+            spread = frontier.join(broadcastable(pending.select("request_id", "s_id", "d_id")), "request_id").select("request_id", "s_id", "d_id", F.col("x").alias("fx"), F.col("y").alias("fy"), cells.alias("c"))
+            met = nodes.join(spread.select("request_id", "s_id", "d_id", "fx", "fy", "c.cx", "c.cy"), ["cx", "cy"])
+            met = met.where((g.dist("x", "y", "fx", "fy") <= a) & ~F.col("id").eqNullSafe(F.col("s_id")) & ~F.col("id").eqNullSafe(F.col("d_id")))
+            fresh = met.groupBy("request_id", "id").agg(F.min(F.struct("x", "y")).alias("p")).select("request_id", "id", "p.x", "p.y")
+            frontier = keep(fresh.join(_union(reached).select("request_id", "id"), ["request_id", "id"], "left_anti"))
+            if frontier.isEmpty():
+                break
+            reached = [*reached, frontier] if len(reached) < COMPACT_EVERY else [keep(_union([*reached, frontier]))]
+        out.append(pending.select("request_id", F.lit(False).alias("feasible")))
+    return _union(out) if out else asked.select("request_id", F.lit(True).alias("feasible"))
+
+
+_SEARCH = "struct<kind:string,legs:array<struct<ax:double,ay:double,bx:double,by:double>>,reach:double,cx:double,cy:double,radius:double>"
+
+
+def _state(requests: DataFrame) -> DataFrame:
+    own = F.filter(F.array("s_id", "d_id"), lambda i: i.isNotNull())
+    return keep(requests.withColumns({"route": _none(), "used": own, "status": F.lit("pending"), "nn_calls": F.lit(0).cast("long"), "searches": F.expr(f"cast(array() as array<{_SEARCH}>)")}))
+
+
+def _legs(route: Column) -> Column:
+    """The legs of source, stops, destination as an array of (pos, ax, ay, bx, by)."""
+    ends = lambda x, y: F.array(F.struct(F.lit(-1).cast("long").alias("id"), F.col(x).alias("x"), F.col(y).alias("y")))
+    path = F.concat(ends("sx", "sy"), route, ends("dx", "dy"))
+    return F.transform(F.sequence(F.lit(0), F.size(route)), lambda i: F.struct(i.alias("pos"), F.get(path, i)["x"].alias("ax"), F.get(path, i)["y"].alias("ay"), F.get(path, i + 1)["x"].alias("bx"), F.get(path, i + 1)["y"].alias("by")))
+
+
+def _asked(kind: Column, legs: Column, reach: Column, cx: Column, cy: Column, radius: Column) -> Column:
+    plain = F.transform(legs, lambda e: F.struct(e["ax"].alias("ax"), e["ay"].alias("ay"), e["bx"].alias("bx"), e["by"].alias("by")))
+    return F.array(F.struct(kind.alias("kind"), plain.alias("legs"), reach.alias("reach"), cx.alias("cx"), cy.alias("cy"), radius.alias("radius")))
+
+
+def _finished(state: DataFrame) -> DataFrame:
+    ends = lambda x, y: F.array(F.struct(F.col(x).alias("x"), F.col(y).alias("y")))
+    path = F.concat(ends("sx", "sy"), F.transform("route", lambda p: F.struct(p["x"].alias("x"), p["y"].alias("y"))), ends("dx", "dy"))
+    found = F.col("status").isin("direct", "found")
+    return state.select("request_id", "status", F.when(found, F.col("route")).otherwise(_none()).alias("route"), F.when(found, _length(path)).alias("length"), "nn_calls", "searches", F.lit(0.0).alias("need"), F.lit(0.0).alias("cpu_ms"))
+
+
+def greedy_rounds(index: TileIndex, requests: DataFrame) -> DataFrame:
+    """``greedy_reach`` of all requests, one hop or step back of each per round."""
+    state, done = _state(requests), []
+    none = F.lit(None).cast("double")
+    while True:
+        last = F.when(F.size("route") > 0, F.element_at("route", -1))
+        px, py = F.coalesce(last["x"], F.col("sx")), F.coalesce(last["y"], F.col("sy"))
+        state = state.withColumns({"px": px, "py": py}).withColumn("left", g.dist("px", "py", "dx", "dy"))
+        state = keep(state.withColumn("status", F.when(F.col("left") <= F.col("autonomy"), F.when(F.size("route") > 0, "found").otherwise("direct")).otherwise(F.col("status"))))
+        done.append(_finished(state.where("status <> 'pending'")))
+        state = state.where("status = 'pending'")
+        if state.isEmpty():
+            return keep(_union(done))
+        share = F.col("autonomy") / F.col("left")
+        aimed = state.withColumns({"ox": F.col("px") + (F.col("dx") - F.col("px")) * share, "oy": F.col("py") + (F.col("dy") - F.col("py")) * share})
+        legs = F.array(F.struct(F.lit(0).alias("pos"), F.col("ox").alias("ax"), F.col("oy").alias("ay"), F.col("ox").alias("bx"), F.col("oy").alias("by")))
+        aimed = keep(aimed.withColumn("legs", legs))
+        best = nearest_batch(index, aimed.select("request_id", F.lit("distance").alias("kind"), "legs", "used", F.col("px").alias("cx"), F.col("py").alias("cy"), F.col("autonomy").alias("radius")))
+        step = aimed.join(best, "request_id", "left")
+        hit = F.col("id").isNotNull()
+        asked = _asked(F.lit("distance"), F.col("legs"), F.coalesce("key", 2 * F.col("autonomy")), F.col("px"), F.col("py"), F.col("autonomy"))
+        # Nothing left in reach: one step back; back at the source, no route exists.
+        back = F.when(F.size("route") > 0, F.slice("route", F.lit(1), F.greatest(F.size("route") - 1, F.lit(0)))).otherwise(F.col("route"))
+        state = step.select(
+            *requests.columns, F.when(hit, F.concat("route", F.array(F.struct("id", "x", "y")))).otherwise(back).alias("route"), F.when(hit, F.concat("used", F.array("id"))).otherwise(F.col("used")).alias("used"),
+            F.when(~hit & (F.size("route") == 0), "infeasible").otherwise(F.lit("pending")).alias("status"), (F.col("nn_calls") + hit.cast("long")).alias("nn_calls"), F.concat("searches", asked).alias("searches"),
+        )
+        state = state.withColumns({"px": none, "py": none})
+        ended = keep(state)
+        done.append(_finished(ended.where("status <> 'pending'")))
+        state = ended.where("status = 'pending'").drop("px", "py")
+
+
+def insertion_rounds(index: TileIndex, requests: DataFrame, budget: int = 2000) -> DataFrame:
+    """``split_segments`` (autonomy) and the insertion heuristics (stops) of all requests, one inserted stop of each per round.
+
+    The leftmost leg longer than the autonomy is split, which is the order of the recursion as long as
+    points are left to take; a request that takes ``budget`` stops ends as ``budget_exhausted``.
+    """
+    state, done = _state(requests), []
+    none = F.lit(None).cast("double")
+    while True:
+        state = state.withColumn("legs", _legs(F.col("route")))
+        long = F.filter("legs", lambda e: g.dist(e["ax"], e["ay"], e["bx"], e["by"]) > F.col("autonomy"))
+        mine = F.when(F.col("autonomy").isNotNull(), F.slice(long, 1, 1)).otherwise(F.when(F.size("route") < F.col("stops"), F.col("legs")).otherwise(F.slice("legs", 1, 0)))
+        state = keep(state.withColumn("legs", mine))
+        over = (F.size("legs") == 0) & (F.col("status") == "pending")
+        status = F.when(over, F.when(F.size("route") > 0, "found").otherwise("direct")).when((F.col("status") == "pending") & (F.col("nn_calls") >= budget), "budget_exhausted").otherwise(F.col("status"))
+        state = state.withColumn("status", status)
+        done.append(_finished(state.where("status <> 'pending'")))
+        state = state.where("status = 'pending'")
+        if state.isEmpty():
+            return keep(_union(done))
+        kind = F.when(F.col("method") == "stops_by_focal_sum", "focal_sum").when(F.col("method") == "stops_by_detour", "detour").otherwise(F.lit("distance"))
+        best = nearest_batch(index, state.select("request_id", kind.alias("kind"), "legs", "used", none.alias("cx"), none.alias("cy"), none.alias("radius")))
+        step = state.withColumn("kind", kind).join(best, "request_id", "left")
+        hit = F.col("id").isNotNull()
+        stop = F.array(F.struct("id", "x", "y"))
+        put = F.concat(F.slice("route", F.lit(1), F.col("pos")), stop, F.slice("route", F.col("pos") + 1, F.size("route")))
+        # A detour search must reach as far as the largest focal sum that its detour allows.
+        widest = F.col("key") + F.array_max(F.transform("legs", lambda e: g.dist(e["ax"], e["ay"], e["bx"], e["by"])))
+        reach = F.coalesce(F.when(F.col("kind") == "detour", widest).otherwise(F.col("key")), F.lit(1e300))
+        asked = _asked(F.when(F.col("kind") == "detour", "focal_sum").otherwise(F.col("kind")), F.col("legs"), reach, none, none, none)
+        each = F.when(F.col("method").endswith("per_edge"), F.size("legs")).otherwise(F.lit(1))
+        state = keep(step.select(
+            *requests.columns, F.when(hit, put).otherwise(F.col("route")).alias("route"), F.when(hit, F.concat("used", F.array("id"))).otherwise(F.col("used")).alias("used"),
+            F.when(hit, "pending").otherwise(F.lit("infeasible")).alias("status"), (F.col("nn_calls") + each).alias("nn_calls"), F.concat("searches", asked).alias("searches"),
+        ))
+
+
+# Exact autonomy ---------------------------------------------------------------------------------
 
 
 def autonomy_rounds(survivors: DataFrame, requests: DataFrame) -> DataFrame:
     """``requests(request_id, sx, sy, dx, dy, autonomy, length, survivors)``; the same optimum as the local engine."""
     asked = keep(requests.select("request_id", "sx", "sy", "dx", "dy", "autonomy", "length", "survivors"))
     cell = lambda v: F.floor(F.col(v) / F.col("autonomy"))
-    nodes = survivors.join(asked.select("request_id", "dx", "dy", "autonomy"), "request_id").select("request_id", "id", "x", "y", "autonomy", g.dist("x", "y", "dx", "dy").alias("rest"), cell("x").alias("cx"), cell("y").alias("cy"))
+    nodes = survivors.join(broadcastable(asked.select("request_id", "dx", "dy", "autonomy")), "request_id").select("request_id", "id", "x", "y", "autonomy", g.dist("x", "y", "dx", "dy").alias("rest"), cell("x").alias("cx"), cell("y").alias("cy"))
     nodes = keep(nodes.repartition("request_id", "cx", "cy"))
-    labels = None
+    parts: list[DataFrame] = []
     bounds = keep(asked.select("request_id", "length", F.lit(None).cast("long").alias("last")))
     frontier = asked.select("request_id", F.lit(-1).cast("long").alias("id"), F.col("sx").alias("x"), F.col("sy").alias("y"), F.lit(0.0).alias("g"), "autonomy")
     cells = F.explode(F.array(*(F.struct((cell("fx") + i).alias("cx"), (cell("fy") + j).alias("cy")) for i, j in _AROUND)))
+
+    def labels() -> DataFrame:
+        """The latest label of each point."""
+        whole = parts[0] if len(parts) == 1 else _union(parts).groupBy("request_id", "id").agg(F.min(F.struct("g", "parent", "x", "y", "rest", "autonomy")).alias("m")).select("request_id", "id", "m.*")
+        return whole
+
     while True:
         spread = frontier.select("request_id", F.col("id").alias("parent"), F.col("x").alias("fx"), F.col("y").alias("fy"), "g", "autonomy").withColumn("c", cells).drop("autonomy")
-        met = nodes.join(spread.select("request_id", "parent", "fx", "fy", "g", "c.cx", "c.cy"), ["request_id", "cx", "cy"]).join(bounds.select("request_id", "length"), "request_id")
+        met = nodes.join(spread.select("request_id", "parent", "fx", "fy", "g", "c.cx", "c.cy"), ["request_id", "cx", "cy"]).join(broadcastable(bounds.select("request_id", "length")), "request_id")
         hop = g.dist("x", "y", "fx", "fy")
         reached = met.where((hop <= F.col("autonomy")) & (F.col("g") + hop + F.col("rest") < F.col("length")) & (F.col("id") != F.col("parent")))
         reached = reached.groupBy("request_id", "id").agg(F.min(F.struct((F.col("g") + hop).alias("g"), "parent", "x", "y", "rest", "autonomy")).alias("m")).select("request_id", "id", "m.*")
-        if labels is not None:
-            old = labels.select("request_id", "id", F.col("g").alias("old"))
+        if parts:
+            old = _union(parts).groupBy("request_id", "id").agg(F.min("g").alias("old"))
             reached = reached.join(old, ["request_id", "id"], "left").where("old is null or g < old").drop("old")
         improved = keep(reached)
         if improved.isEmpty():
             break
-        merged = improved if labels is None else labels.join(improved, ["request_id", "id"], "left_anti").unionByName(improved)
-        labels = keep(merged)
+        parts.append(improved)
+        if len(parts) > COMPACT_EVERY:
+            parts = [keep(labels())]
         ends = improved.where(F.col("rest") <= F.col("autonomy")).groupBy("request_id").agg(F.min(F.struct((F.col("g") + F.col("rest")).alias("l"), "id")).alias("m"))
         bounds = keep(bounds.join(ends, "request_id", "left").select("request_id", F.least("length", "m.l").alias("length"), F.when(F.col("m.l") < F.col("length"), F.col("m.id")).otherwise(F.col("last")).alias("last")))
         frontier = improved.select("request_id", "id", "x", "y", "g", "autonomy")
     # Walk the parents back, all requests at once, one step per stop.
-    routes = bounds.select("request_id", "length", "last", F.expr(f"cast(array() as {_STOP})").alias("route"))
-    while labels is not None:
-        step = routes.join(labels.select("request_id", F.col("id").alias("last"), "x", "y", "parent"), ["request_id", "last"], "left")
+    routes = bounds.select("request_id", "length", "last", _none().alias("route"))
+    known = keep(labels().select("request_id", F.col("id").alias("last"), "x", "y", "parent")) if parts else None
+    while known is not None:
+        step = routes.join(known, ["request_id", "last"], "left")
         stop = F.array(F.struct(F.col("last").alias("id"), "x", "y"))
         routes = keep(step.select("request_id", "length", F.when(F.col("x").isNotNull(), F.concat(stop, F.col("route"))).otherwise(F.col("route")).alias("route"), F.when(F.col("parent") >= 0, F.col("parent")).alias("last")))
         if routes.where("last is not null").isEmpty():
@@ -56,32 +216,82 @@ def autonomy_rounds(survivors: DataFrame, requests: DataFrame) -> DataFrame:
     return out.select("request_id", (F.size("route") > 0).alias("better"), "route", "length", "survivors", F.lit(0.0).alias("cpu_ms"))
 
 
+# Exact stops ------------------------------------------------------------------------------------
+
+
+def _box_gap(a: str, b: str) -> Column:
+    """Least distance of two boxes (xmin.. with prefixes)."""
+    gap = lambda lo, hi: F.greatest(F.col(f"{b}_{lo}") - F.col(f"{a}_{hi}"), F.col(f"{a}_{lo}") - F.col(f"{b}_{hi}"), F.lit(0.0))
+    x, y = gap("x0", "x1"), gap("y0", "y1")
+    return F.sqrt(x * x + y * y)
+
+
+def _boxes(rows: DataFrame, prefix: str, *extra: Column) -> DataFrame:
+    return rows.groupBy("request_id", "cell").agg(F.min("x").alias(f"{prefix}_x0"), F.max("x").alias(f"{prefix}_x1"), F.min("y").alias(f"{prefix}_y0"), F.max("y").alias(f"{prefix}_y1"), *extra).withColumnRenamed("cell", f"{prefix}_cell")
+
+
+def _walks(nodes: DataFrame, asked: DataFrame, most: int) -> DataFrame:
+    """``request_id, length, route`` of the best walk of exactly k stops that does not return to critical points.
+
+    ``nodes(request_id, id, x, y, rest, length, k, cell, critical)``. A label is kept per point and set of
+    critical points visited.
+    """
+    slack = F.col("length") * (1 + 1e-12)
+    none = F.expr("cast(array() as array<long>)")
+    seen = lambda visited: F.when(F.array_contains("critical", F.col("id")), F.array_sort(F.concat(visited, F.array("id")))).otherwise(visited)
+    own = _boxes(nodes, "d", F.min("rest").alias("d_rest"))
+    start = nodes.join(broadcastable(asked.select("request_id", "sx", "sy")), "request_id").withColumn("g", g.dist("x", "y", "sx", "sy")).where(F.col("g") + F.col("rest") <= slack)
+    fields = ["request_id", "id", "x", "y", "rest", "k", "length", "cell", "g", "visited"]
+    none_before = [F.lit(None).cast("long").alias("before"), none.alias("before_visited")]
+    hops = [keep(start.withColumn("visited", seen(none)).select(*fields, *none_before))]
+    for hop in range(1, most):
+        left = hops[-1].where(F.col("k") > hop)
+        # Cells meet only where the least label, the gap and the least remainder stay within the bound.
+        from_cells = _boxes(left, "s", F.min("g").alias("s_g"), F.first("length").alias("length"))
+        meets = keep(from_cells.join(own, "request_id").where(F.col("s_g") + _box_gap("s", "d") + F.col("d_rest") <= slack).select("request_id", "s_cell", "d_cell"))
+        source = left.select("request_id", F.col("cell").alias("s_cell"), F.col("id").alias("before"), F.col("x").alias("fx"), F.col("y").alias("fy"), F.col("g").alias("fg"), F.col("visited").alias("before_visited"))
+        step = source.join(meets, ["request_id", "s_cell"]).join(nodes.withColumnRenamed("cell", "d_cell"), ["request_id", "d_cell"]).withColumnRenamed("d_cell", "cell")
+        step = step.where((F.col("id") != F.col("before")) & ~F.array_contains("before_visited", F.col("id"))).withColumn("g", F.col("fg") + g.dist("x", "y", "fx", "fy")).where(F.col("g") + F.col("rest") <= slack)
+        best = step.withColumn("visited", seen(F.col("before_visited"))).groupBy("request_id", "id", "visited").agg(F.min(F.struct("g", "before", "before_visited", "x", "y", "rest", "k", "length", "cell")).alias("m"))
+        hops.append(keep(best.select("request_id", "id", "visited", "m.*").select(*fields, "before", "before_visited")))
+    ended = _union([h.where(F.col("k") == i + 1) for i, h in enumerate(hops)]).groupBy("request_id", "k").agg(F.min(F.struct((F.col("g") + F.col("rest")).alias("l"), "id", "visited")).alias("m"))
+    routes = keep(ended.select("request_id", "k", F.col("m.l").alias("l"), F.col("m.id").alias("last"), F.col("m.visited").alias("last_visited"), _none().alias("route")))
+    for i in range(most - 1, -1, -1):
+        at = hops[i].select("request_id", F.col("id").alias("last"), F.col("visited").alias("last_visited"), "x", "y", "before", "before_visited")
+        step = routes.where(F.col("k") > i).join(at, ["request_id", "last", "last_visited"])
+        step = step.select("request_id", "k", "l", F.col("before").alias("next"), F.col("before_visited").alias("last_visited"), F.concat(F.array(F.struct(F.col("last").alias("id"), "x", "y")), "route").alias("route")).withColumnRenamed("next", "last")
+        routes = keep(step.unionByName(routes.where(F.col("k") <= i)))
+    return routes.select("request_id", "l", "route")
+
+
 def stops_rounds(survivors: DataFrame, requests: DataFrame, repeats: str = "allow") -> DataFrame:
-    """Hop tables by joins: ``min`` of (length, route) per point and hop, walks only.
+    """The best walk of exactly k stops, or with ``repeats="forbid"`` the best route of distinct ones; both exact.
 
-    With ``repeats="forbid"`` a walk that comes back to a point is answered as no better than the bound
-    only if it is; otherwise it raises, since simple routes need the local search.
+    For distinct stops the walk is solved again with the points at which it returned as critical ones,
+    whose visits labels remember, until it returns to none. Each time the set grows, so it ends.
     """
     asked = keep(requests.select("request_id", "sx", "sy", "dx", "dy", F.col("stops").alias("k"), "length", "survivors"))
     most = asked.agg(F.max("k")).first()[0] or 0
-    nodes = keep(survivors.join(asked, "request_id").withColumn("rest", g.dist("x", "y", "dx", "dy")).select("request_id", "id", "x", "y", "rest", "length", "k"))
-    slack = F.col("length") * (1 + 1e-12)
-    own = lambda: F.array(F.struct("id", "x", "y"))
-    first = nodes.join(asked.select("request_id", "sx", "sy"), "request_id").withColumn("g", g.dist("x", "y", "sx", "sy"))
-    state = first.where(F.col("g") + F.col("rest") <= slack).select("request_id", "id", "x", "y", "rest", "k", "g", own().alias("route"))
-    done = None
-    for hop in range(1, most + 1):
-        state = keep(state)
-        ended = state.where(F.col("k") == hop).groupBy("request_id").agg(F.min(F.struct((F.col("g") + F.col("rest")).alias("l"), "route")).alias("m"))
-        done = ended if done is None else done.unionByName(ended)
-        if hop == most:
+    if not most:
+        return asked.select("request_id", F.lit(False).alias("better"), _none().alias("route"), "length", "survivors", F.lit(0.0).alias("cpu_ms"))
+    sized = survivors.groupBy("request_id").agg(F.count("*").alias("n"), (F.max("x") - F.min("x")).alias("w"), (F.max("y") - F.min("y")).alias("h"))
+    side = F.greatest(F.sqrt(F.col("w") * F.col("h") * CELL_POINTS / F.col("n")), F.greatest("w", "h") * CELL_POINTS / F.col("n"), F.lit(1e-9))
+    cell = F.concat_ws(",", F.floor(F.col("x") / F.col("side")), F.floor(F.col("y") / F.col("side")))
+    placed = survivors.join(broadcastable(asked), "request_id").join(broadcastable(sized.select("request_id", side.alias("side"))), "request_id")
+    nodes = keep(placed.select("request_id", "id", "x", "y", g.dist("x", "y", "dx", "dy").alias("rest"), "length", "k", cell.alias("cell")))
+    critical = asked.select("request_id", F.expr("cast(array() as array<long>)").alias("critical"))
+    done = []
+    while True:
+        critical = keep(critical)
+        found = keep(_walks(nodes.join(broadcastable(critical), "request_id"), asked.join(critical, "request_id", "left_semi"), most).join(asked.select("request_id", "length"), "request_id"))
+        ids = F.transform("route", lambda p: p["id"])
+        again = F.array_distinct(F.filter(ids, lambda i: F.size(F.filter(ids, lambda j: j == i)) > 1))
+        # A walk no better than the bound leaves the bound as the answer, whatever it returns to.
+        returned = found.where((F.lit(repeats == "forbid")) & (F.col("l") < F.col("length"))).withColumn("again", again).where(F.size("again") > 0).select("request_id", "again")
+        done.append(found.join(returned, "request_id", "left_anti"))
+        critical = critical.join(returned, "request_id").select("request_id", F.array_union("critical", "again").alias("critical"))
+        if returned.isEmpty():
             break
-        left = state.where(F.col("k") > hop).select("request_id", F.col("id").alias("from"), F.col("x").alias("fx"), F.col("y").alias("fy"), "g", "route")
-        step = nodes.join(left, "request_id").where(F.col("id") != F.col("from")).withColumn("g", F.col("g") + g.dist("x", "y", "fx", "fy")).where(F.col("g") + F.col("rest") <= slack)
-        state = step.groupBy("request_id", "id").agg(F.min(F.struct("g", "route", "x", "y", "rest", "k")).alias("m")).select("request_id", "id", "m.x", "m.y", "m.rest", "m.k", "m.g", F.concat("m.route", F.array(F.struct("id", "m.x", "m.y"))).alias("route"))
-    if done is None:
-        return asked.select("request_id", F.lit(False).alias("better"), F.expr(f"cast(array() as {_STOP})").alias("route"), "length", "survivors", F.lit(0.0).alias("cpu_ms"))
-    out = keep(asked.join(done, "request_id", "left"))
-    if repeats == "forbid" and not out.where((F.col("m.l") < F.col("length")) & (F.size(F.array_distinct("m.route")) < F.size("m.route"))).isEmpty():
-        raise ValueError("the best walk returns to a stop; search it with engine='local'")
-    return out.select("request_id", F.coalesce(F.col("m.l") < F.col("length"), F.lit(False)).alias("better"), F.coalesce("m.route", F.expr(f"cast(array() as {_STOP})")).alias("route"), F.coalesce("m.l", "length").alias("length"), "survivors", F.lit(0.0).alias("cpu_ms"))
+    out = asked.join(_union(done).select("request_id", "l", "route"), "request_id", "left")
+    better = F.coalesce(F.col("l") < F.col("length"), F.lit(False))
+    return out.select("request_id", better.alias("better"), F.coalesce("route", _none()).alias("route"), F.coalesce("l", "length").alias("length"), "survivors", F.lit(0.0).alias("cpu_ms"))

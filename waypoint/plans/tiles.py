@@ -1,68 +1,101 @@
 """Tiles: points packed by place, with a directory of bounding boxes that stands for the index.
 
-The directory has one row per tile (and, with ``levels``, per inner node). With 128 MB tiles it is some
-60 MB for 100 TB of points; whatever is broadcast from it goes through ``broadcastable``.
+The directory has one row per tile (and, with ``levels``, per inner node) and is kept when an index is
+built, so nothing computes it again. Whatever is broadcast from it goes through ``broadcastable``.
 """
 
 from __future__ import annotations
 
+import hashlib
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..sources.points import SIDE
+from ..session import keep, shared_folder
+from ..sources.points import SIDE, load_points, table_files
 
 #: Bytes of an entry in a leaf and in an inner node, for the page counts.
 LEAF_ENTRY, INNER_ENTRY = 24, 40
-#: Rows of a side that may be broadcast.
-BROADCAST_ROWS = 2_000_000
+#: Bytes of a side that may be broadcast, by its schema's default size of a row.
+BROADCAST_BYTES = 64 << 20
 
 
-def broadcastable(df: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
-    """``df`` marked for broadcast if it has at most ``rows`` rows (counted no further than that); else left to a shuffled join."""
+def broadcastable(df: DataFrame, most: int = BROADCAST_BYTES) -> DataFrame:
+    """``df`` marked for broadcast if its rows are few enough for ``most`` bytes (counted no further than that); else left to a shuffled join."""
+    rows = most // max(1, df._jdf.schema().defaultSize())
     return F.broadcast(df) if df.limit(rows + 1).count() <= rows else df
 
 
+def numbered(rows: DataFrame, *order: str) -> DataFrame:
+    """``rows`` with ``place``: 0, 1, 2, ... in this order. Ranges are sorted side by side; the driver adds up one count per range."""
+    dealt = rows.repartitionByRange(*order).sortWithinPartitions(*order)
+    dealt = keep(dealt.withColumn("range", F.spark_partition_id()).withColumn("own", F.monotonically_increasing_id().bitwiseAND(F.lit((1 << 33) - 1))))
+    before, offsets = 0, []
+    for r in dealt.groupBy("range").agg(F.count("*").alias("n")).orderBy("range").collect():
+        offsets.append((r["range"], before))
+        before += r["n"]
+    start = rows.sparkSession.createDataFrame(offsets, "range int, before long")
+    return dealt.join(F.broadcast(start), "range").withColumn("place", F.col("own") + F.col("before")).drop("range", "own", "before")  # a row per partition
+
+
 @dataclass
 class TileIndex:
     points: DataFrame  # id, x, y, tile
     directory: DataFrame  # tile, xmin, ymin, xmax, ymax, n
 
     def levels(self, fanout: int = 2048 // INNER_ENTRY) -> DataFrame:
-        """``level, tile, parent, xmin, ymin, xmax, ymax, n``: leaves at 0, groups of ``fanout`` above, up to one root.
-
-        Leaves are numbered along the tile order inside ranges of tiles, so no step sorts them in one task
-        until a level is small.
-        """
-        order = Window.orderBy("tile")
+        """``level, tile, parent, xmin, ymin, xmax, ymax, n``: leaves at 0, groups of ``fanout`` in tile order above, up to one root."""
         level = self.directory.select(F.lit(0).alias("level"), "tile", "xmin", "ymin", "xmax", "ymax", "n")
-        out, depth = [], 0
-        count = level.count()
+        level = numbered(level, "tile")
+        out, depth, count = [], 0, level.count()
         while True:
-            at = F.floor((F.row_number().over(order) - 1) / fanout) if count > 1 else F.lit(None)
-            here = level.withColumn("parent", at.cast("long")).select("level", "tile", "parent", "xmin", "ymin", "xmax", "ymax", "n")
-            out.append(here)
+            here = level.withColumn("parent", F.expr(f"place div {fanout}") if count > 1 else F.lit(None).cast("long"))
+            out.append(here.select("level", "tile", "parent", "xmin", "ymin", "xmax", "ymax", "n"))
             if count <= 1:
                 break
             depth += 1
-            level = here.groupBy("parent").agg(F.min("xmin").alias("xmin"), F.min("ymin").alias("ymin"), F.max("xmax").alias("xmax"), F.max("ymax").alias("ymax"), F.sum("n").alias("n"))
-            level = level.select(F.lit(depth).alias("level"), F.col("parent").alias("tile"), "xmin", "ymin", "xmax", "ymax", "n")
+            level = here.groupBy("parent").agg(*_box(), F.sum("n").alias("n"))
+            level = keep(level.select(F.lit(depth).alias("level"), F.col("parent").alias("tile"), F.col("parent").alias("place"), "xmin", "ymin", "xmax", "ymax", "n"))
             count = -(-count // fanout)
         whole = out[0]
         for x in out[1:]:
             whole = whole.unionByName(x)
         return whole
 
-    def write(self, folder: str, buckets: int = 64) -> None:
-        """Tile data partitioned by a bucket of tiles and sorted by place, so that row-group statistics are the boxes."""
-        data = self.points.withColumn("bucket", F.pmod(F.hash("tile"), F.lit(buckets)))
-        data.repartition("bucket").sortWithinPartitions("tile", "x", "y").write.mode("overwrite").partitionBy("bucket").parquet(f"{folder}/points")
+    def write(self, folder: str) -> None:
+        """Points in ranges of tiles, sorted by tile and place, so that row-group statistics are the boxes; the directory beside them."""
+        self.points.repartitionByRange("tile", "x").sortWithinPartitions("tile", "x", "y").write.mode("overwrite").option("parquet.block.size", 32 << 20).parquet(f"{folder}/points")
         self.directory.write.mode("overwrite").parquet(f"{folder}/directory")
 
 
 def read_index(spark: SparkSession, folder: str) -> TileIndex:
-    return TileIndex(spark.read.parquet(f"{folder}/points").drop("bucket"), spark.read.parquet(f"{folder}/directory"))
+    """An index on disk. Several directory rows of a tile (of batches that were added) are taken together."""
+    return TileIndex(spark.read.parquet(f"{folder}/points"), merged_directory(spark.read.parquet(f"{folder}/directory")))
+
+
+_stored: dict[tuple, str] = {}
+
+
+def stored_index(spark: SparkSession, sf_dir: str, name: str, method: str = "grid") -> TileIndex:
+    """The index of a point set, written to the shared folder when it is first asked for and read from there.
+
+    It is found again by the application, the path, the set, the method and the table's files.
+    """
+    key = (spark.sparkContext.applicationId, sf_dir, name, method, table_files(spark, sf_dir, name))
+    if key not in _stored:
+        folder = f"{shared_folder(spark)}/index-{name}-{method}-{hashlib.sha256(repr(key).encode()).hexdigest()[:16]}"
+        build_tiles(load_points(spark, sf_dir, name), method).write(folder)
+        _stored[key] = folder
+    return read_index(spark, _stored[key])
+
+
+def _box() -> list[Column]:
+    return [F.min("xmin").alias("xmin"), F.min("ymin").alias("ymin"), F.max("xmax").alias("xmax"), F.max("ymax").alias("ymax")]
+
+
+def merged_directory(rows: DataFrame) -> DataFrame:
+    return rows.groupBy("tile").agg(*_box(), F.sum("n").alias("n"))
 
 
 def directory_of(points: DataFrame) -> DataFrame:
@@ -85,47 +118,27 @@ def curve_key(x: Column, y: Column, bits: int = 16) -> Column:
     return key
 
 
-def _slots(column: Column, cuts: list[float]) -> Column:
-    """How many of the sorted cuts lie at or below the value; a chain of halves keeps it at log steps."""
-
-    def part(lo: int, hi: int) -> Column:
-        if lo == hi:
-            return F.lit(lo)
-        mid = (lo + hi) // 2
-        return F.when(column < cuts[mid], part(lo, mid)).otherwise(part(mid + 1, hi))
-
-    return part(0, len(cuts))
-
-
-def build_tiles(points: DataFrame, method: str = "slab", page_bytes: int = 2048, cell: float | None = None, rows: int | None = None) -> TileIndex:
+def build_tiles(points: DataFrame, method: str = "slab", page_bytes: int = 2048, cell: float | None = None) -> TileIndex:
     """Pack ``points(id, x, y)``.
 
-    ``slab``: x-slabs of about equal counts, then y-runs in each (quantiles, so skewed sets make even
-    tiles). ``grid``: square cells. ``curve``: runs of the Z-order. Every point goes to exactly one tile.
-    ``rows`` spares the count.
+    ``slab``: slabs of equal counts by x, then runs of a page's points by y in each. ``curve``: runs of a
+    page's points along the Z-order. ``grid``: square cells. Every point goes to exactly one tile, ties by
+    id; no number of slabs, runs or cells is bounded.
     """
     per_tile = max(1, page_bytes // LEAF_ENTRY)
     if method == "grid":
         placed = points.withColumn("tile", grid_tile(F.col("x"), F.col("y"), cell or 500.0))
-        return TileIndex(placed, directory_of(placed))
-    n = points.count() if rows is None else rows
-    tiles = max(1, -(-n // per_tile))
-    if method == "curve":
+    elif method == "curve":
         keyed = points.withColumn("key", curve_key(F.col("x"), F.col("y")))
-        parts = min(tiles, 4096)
-        cuts = sorted(set(keyed.approxQuantile("key", [i / parts for i in range(1, parts)], 1 / (4 * parts)))) if parts > 1 else []
-        placed = keyed.withColumn("tile", _slots(F.col("key").cast("double"), cuts).cast("long")).drop("key")
-        return TileIndex(placed, directory_of(placed))
-    slabs = min(256, max(1, round(tiles**0.5)))
-    runs = min(1024, -(-tiles // slabs))
-    cuts = sorted(set(points.approxQuantile("x", [i / slabs for i in range(1, slabs)], 1 / (4 * slabs)))) if slabs > 1 else []
-    slabbed = points.withColumn("slab", _slots(F.col("x"), cuts))
-    if runs > 1:
-        share = F.array(*(F.lit(i / runs) for i in range(1, runs)))
-        bounds = slabbed.groupBy("slab").agg(F.percentile_approx("y", share, 10 * runs).alias("bounds"))
-        slabbed = slabbed.join(F.broadcast(bounds), "slab")  # at most 256 rows
-        run = F.size(F.filter("bounds", lambda b: b <= F.col("y")))
+        placed = numbered(keyed, "key", "id", "x", "y").withColumn("tile", F.expr(f"place div {per_tile}")).drop("key", "place")
     else:
-        run = F.lit(0)
-    placed = slabbed.withColumn("tile", (F.col("slab") * runs + run).cast("long")).select(*points.columns, "tile")
-    return TileIndex(placed, directory_of(placed))
+        ranked = numbered(points, "x", "id", "y")
+        n = ranked.agg(F.max("place")).first()[0]
+        n = 0 if n is None else n + 1
+        slabs = max(1, round((n / per_tile) ** 0.5))
+        per_slab = max(1, -(-n // slabs))
+        runs = -(-per_slab // per_tile)
+        slabbed = numbered(ranked.withColumn("slab", F.expr(f"place div {per_slab}")).drop("place"), "slab", "y", "id", "x")
+        # A slab's first place is known, since all but the last are full.
+        placed = slabbed.withColumn("tile", F.expr(f"slab * {runs} + (place - slab * {per_slab}) div {per_tile}")).drop("slab", "place")
+    return TileIndex(placed, keep(directory_of(placed)))

@@ -18,10 +18,10 @@ from .operators import nearest as nn
 from .operators.extras import nth_insertion_bound, top_routes
 from .operators.framework import exact_routes, find_routes, initial_routes, route_rows
 from .plans import scan
-from .plans.tiles import TileIndex, build_tiles
+from .plans.tiles import TileIndex, build_tiles, stored_index
 from .session import keep
 from .sources.points import endpoints, load_points, load_vectors, requests_over
-from .workloads import AUTONOMIES, report
+from .workloads import AUTONOMIES, report, run_sweep, size_report
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
@@ -56,6 +56,12 @@ def beside(points: DataFrame) -> DataFrame:
     return points.crossJoin(F.broadcast(reference(points).drop("pair", "target")))
 
 
+def stored(spark: SparkSession, sf_dir: str, name: str, method: str = "grid") -> tuple[TileIndex, DataFrame]:
+    """The index of a point set as it lies on disk, and its points."""
+    index = stored_index(spark, sf_dir, name, method)
+    return index, index.points.select("id", "x", "y")
+
+
 AT = ("x", "y", "sx", "sy", "dx", "dy")
 _XY = "id, round(x, 6) AS x, round(y, 6) AS y"
 
@@ -99,10 +105,10 @@ def sql_functions_orders(spark, sf_dir):
 for _name in ("orders", "lineitem", "events"):
 
     def _ellipse(spark, sf_dir, name=_name):
-        p = load_points(spark, sf_dir, name)
+        index, p = stored(spark, sf_dir, name)
         sx, sy, dx, dy = ends_of(p)
         chord = ((sx - dx) * (sx - dx) + (sy - dy) * (sy - dy)) ** 0.5
-        return scan.ellipse_scan(build_tiles(p, "grid"), sx, sy, dx, dy, chord * 1.02, 0.0).select("id", r6("x").alias("x"), r6("y").alias("y"))
+        return scan.ellipse_scan(index, sx, sy, dx, dy, chord * 1.02, 0.0).select("id", r6("x").alias("x"), r6("y").alias("y"))
 
     query(f"ellipse_range_{_name}", o.over(_name, f"SELECT {_XY} FROM f WHERE focal <= chord * 1.02e0"))(_ellipse)
 
@@ -123,22 +129,22 @@ def ellipse_box_orders(spark, sf_dir):
 
 @query("circle_range_lineitem", o.over("lineitem", f"SELECT {_XY} FROM f WHERE {o.dist('x,y', 'sx,sy')} <= 300e0"))
 def circle_range_lineitem(spark, sf_dir):
-    p = load_points(spark, sf_dir, "lineitem")
+    index, p = stored(spark, sf_dir, "lineitem")
     sx, sy, _, _ = ends_of(p)
-    return scan.circle_scan(build_tiles(p, "grid"), sx, sy, 300.0).select("id", r6("x").alias("x"), r6("y").alias("y"))
+    return scan.circle_scan(index, sx, sy, 300.0).select("id", r6("x").alias("x"), r6("y").alias("y"))
 
 
 @query("corridor_range_lineitem", o.over("lineitem", f"SELECT {_XY} FROM f WHERE {o.segment('x,y', 'sx,sy', 'dx,dy')} <= 50e0"))
 def corridor_range_lineitem(spark, sf_dir):
-    p = load_points(spark, sf_dir, "lineitem")
-    return scan.corridor_scan(build_tiles(p, "grid"), *ends_of(p), 50.0).select("id", r6("x").alias("x"), r6("y").alias("y"))
+    index, p = stored(spark, sf_dir, "lineitem")
+    return scan.corridor_scan(index, *ends_of(p), 50.0).select("id", r6("x").alias("x"), r6("y").alias("y"))
 
 
 @query("ellipse_join_requests", o.over("orders", "SELECT pair AS request_id, count(*) AS survivors FROM f WHERE focal <= chord * 1.02e0 GROUP BY pair", pairs="true"))
 def ellipse_join_requests(spark, sf_dir):
-    p = load_points(spark, sf_dir, "orders")
+    index, p = stored(spark, sf_dir, "orders")
     asked = endpoints(p, [TARGET]).select(F.col("pair").alias("request_id"), "sx", "sy", "dx", "dy", (g.dist("sx", "sy", "dx", "dy") * 1.02).alias("length"))
-    return scan.ellipse_join(build_tiles(p, "grid"), asked, 0.0).groupBy("request_id").agg(F.count("*").alias("survivors"))
+    return scan.ellipse_join(index, asked, 0.0).groupBy("request_id").agg(F.count("*").alias("survivors"))
 
 
 _TILE = "CAST(floor(y / 500e0) * 21 + floor(x / 500e0) AS BIGINT)"
@@ -193,16 +199,16 @@ def _ranked(df: DataFrame) -> DataFrame:
 
 @query("point_nn_orders", o.over("orders", f"SELECT id, round({o.dist('x,y', 'sx,sy')}, 6) AS distance FROM f WHERE id <> s_id ORDER BY {o.dist('x,y', 'sx,sy')}, id LIMIT 5"))
 def point_nn_orders(spark, sf_dir):
-    p = load_points(spark, sf_dir, "orders")
+    index, p = stored(spark, sf_dir, "orders")
     r = reference(p).first()
-    return _ranked(nn.nearest(build_tiles(p, "grid"), r["sx"], r["sy"], 5, [r["s_id"]]))
+    return _ranked(nn.nearest(index, r["sx"], r["sy"], 5, [r["s_id"]]))
 
 
 @query("segment_nn_orders", o.over("orders", f"SELECT id, round({o.segment('x,y', 'sx,sy', 'dx,dy')}, 6) AS distance FROM f WHERE id <> s_id AND id <> d_id ORDER BY {o.segment('x,y', 'sx,sy', 'dx,dy')}, id LIMIT 5"))
 def segment_nn_orders(spark, sf_dir):
-    p = load_points(spark, sf_dir, "orders")
+    index, p = stored(spark, sf_dir, "orders")
     r = reference(p).first()
-    return _ranked(nn.nearest_to_segment(build_tiles(p, "grid"), r["sx"], r["sy"], r["dx"], r["dy"], 5, [r["s_id"], r["d_id"]]))
+    return _ranked(nn.nearest_to_segment(index, r["sx"], r["sy"], r["dx"], r["dy"], 5, [r["s_id"], r["d_id"]]))
 
 
 _AIM = f"(sx + (dx - sx) * 400e0 / {o.dist('sx,sy', 'dx,dy')}),(sy + (dy - sy) * 400e0 / {o.dist('sx,sy', 'dx,dy')})"
@@ -210,9 +216,9 @@ _AIM = f"(sx + (dx - sx) * 400e0 / {o.dist('sx,sy', 'dx,dy')}),(sy + (dy - sy) *
 
 @query("constrained_nn_orders", o.over("orders", f"SELECT id, round({o.dist('x,y', _AIM)}, 6) AS distance FROM f WHERE {o.dist('x,y', 'sx,sy')} <= 400e0 AND id <> s_id ORDER BY {o.dist('x,y', _AIM)}, id LIMIT 5"))
 def constrained_nn_orders(spark, sf_dir):
-    p = load_points(spark, sf_dir, "orders")
+    index, p = stored(spark, sf_dir, "orders")
     r = reference(p).select("s_id", "sx", "sy", g.ideal_point("sx", "sy", "dx", "dy", 400.0).alias("o")).first()
-    return _ranked(nn.nearest_within(build_tiles(p, "grid"), r["o"]["x"], r["o"]["y"], r["sx"], r["sy"], 400.0, 5, [r["s_id"]]))
+    return _ranked(nn.nearest_within(index, r["o"]["x"], r["o"]["y"], r["sx"], r["sy"], 400.0, 5, [r["s_id"]]))
 
 
 @query("incremental_nn_events", o.over("events", f"SELECT id, round({o.dist('x,y', 'sx,sy')}, 6) AS distance FROM f ORDER BY {o.dist('x,y', 'sx,sy')}, id LIMIT 5 OFFSET 3"))
@@ -245,9 +251,9 @@ def _legs_sql(key: str) -> str:
 for _key, _name, _search in (("distance", "edges_nn_min_orders", nn.nearest_to_edges), ("focal_sum", "edges_nn_focal_orders", nn.nearest_to_edges), ("distance", "edges_nn_separate_orders", nn.nearest_per_edge)):
 
     def _edges(spark, sf_dir, key=_key, search=_search):
-        p = load_points(spark, sf_dir, "orders")
+        index, p = stored(spark, sf_dir, "orders")
         legs, used = _two_legs(p)
-        return search(p, legs, key, used).select("pos", "id", r6("key").alias("key"))
+        return search(index, legs, key, used).select("pos", "id", r6("key").alias("key"))
 
     query(_name, _legs_sql(_key))(_edges)
 
@@ -267,14 +273,14 @@ def knn_join_customer(spark, sf_dir):
 
 
 def _one(spark, sf_dir, name: str, method: str, autonomy: float | None = None, stops: int | None = None) -> tuple[TileIndex, DataFrame]:
-    p = keep(load_points(spark, sf_dir, name))
+    index, p = stored(spark, sf_dir, name)
     requests = requests_over(reference(p), [autonomy] if autonomy else [], [stops] if stops is not None else [], method)
-    return build_tiles(p, "grid"), keep(requests)
+    return index, keep(requests)
 
 
-def _initial_path(spark, sf_dir, name, method, autonomy=None, stops=None) -> DataFrame:
+def _initial_path(spark, sf_dir, name, method, autonomy=None, stops=None, engine="auto") -> DataFrame:
     index, requests = _one(spark, sf_dir, name, method, autonomy, stops)
-    found = initial_routes(index, requests.drop("pair", "target")).where("status <> 'infeasible'").select("request_id", "route")
+    found = initial_routes(index, requests.drop("pair", "target"), engine=engine).where("status <> 'infeasible'").select("request_id", "route")
     rows = route_rows(requests.select("request_id", "sx", "sy", "s_id", "dx", "dy", "d_id").join(found, "request_id"))
     return rows.select("seq", "point_id", r6("x").alias("x"), r6("y").alias("y"))
 
@@ -437,8 +443,8 @@ query("weighted_points_customer", o.over("customer", _PAIRS.format(cost=f"{_TWO}
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Exact routes with hops of at most 600 for the ten reference pairs over ``orders``."""
-    p = keep(load_points(spark, sf_dir, "orders"))
-    _, routes = find_routes(build_tiles(p, "grid"), requests_over(endpoints(p, [TARGET]), [600.0], method="greedy_reach"))
+    index, p = stored(spark, sf_dir, "orders")
+    _, routes = find_routes(index, requests_over(endpoints(p, [TARGET]), [600.0], method="greedy_reach"))
     return routes
 
 

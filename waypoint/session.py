@@ -51,9 +51,24 @@ def local_session(cores: str = "2", partitions: int = 4) -> SparkSession:
     )
 
 
-def keep(df):
-    """Cut the lineage of ``df`` in the shared checkpoint folder (a local one is set only where there is none)."""
-    context = df.sparkSession.sparkContext
+def shared_folder(spark: SparkSession) -> str:
+    """The folder of ``spark.checkpoint.dir``, which all executors share.
+
+    Where there is none, in local mode (as in tests) a folder of this machine serves; on a cluster that
+    would be lost to the executors, so it is an error.
+    """
+    context = spark.sparkContext
+    configured = spark.conf.get("spark.checkpoint.dir", None) or context.getCheckpointDir()
+    if not configured:
+        if not context.master.startswith("local") or context.master.startswith("local-cluster"):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        configured = tempfile.mkdtemp(prefix="shared-")
     if not context.getCheckpointDir():
-        context.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoints-"))
+        context.setCheckpointDir(configured)
+    return (context.getCheckpointDir() if not spark.conf.get("spark.checkpoint.dir", None) else configured).rstrip("/")
+
+
+def keep(df):
+    """Cut the lineage of ``df`` in the shared checkpoint folder."""
+    shared_folder(df.sparkSession)
     return df.checkpoint()

@@ -66,6 +66,11 @@ def load_points(spark: SparkSession, sf_dir: str, name: str, scaling: str = "per
     return normalised(rows.select(key().alias("id"), u().alias("u"), v().alias("v"), *keep), scaling)
 
 
+def table_files(spark: SparkSession, sf_dir: str, name: str) -> tuple[str, ...]:
+    """The files behind a point set."""
+    return tuple(sorted(spark.read.parquet(f"{sf_dir}/{SETS[name][0]}.parquet").inputFiles()))
+
+
 def load_vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/embeddings.parquet").where("embedding is not null").select(F.col("vec_id").alias("id"), F.col("embedding").cast("array<double>").alias("coords"))
 

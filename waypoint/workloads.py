@@ -6,10 +6,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .measures import averaged, with_pages
-from .operators.framework import boxes_of, find_routes
-from .plans.tiles import build_tiles
+from .operators.framework import find_routes
+from .plans.tiles import stored_index
 from .session import keep
-from .sources.points import endpoints, load_points, requests_over
+from .sources.points import endpoints, requests_over
 
 AUTONOMIES, DISTANCES, STOPS = (200.0, 300.0, 400.0, 500.0, 600.0), (1000.0, 2000.0, 3000.0, 4000.0, 5000.0), (3, 4, 5, 6, 7)
 _AUTONOMY, _STOPS = ("greedy_reach", "split_segments"), ("stops_by_diversion", "stops_by_focal_sum")
@@ -27,24 +27,39 @@ SWEEPS = {
 }
 
 
-def run_sweep(spark: SparkSession, sf_dir: str, points: str, sweep: str, pairs: int = 10, repeats: str = "forbid") -> DataFrame:
-    """One summary row per request: all pairs, values and methods of a sweep in one batch per method."""
+def run_sweep(spark: SparkSession, sf_dir: str, points: str, sweep: str, pairs: int = 10, repeats: str = "forbid", pages: bool = True, exact: bool = True) -> DataFrame:
+    """One summary row per request: all pairs, values and methods of a sweep in one batch.
+
+    ``pages=False`` leaves the page counts null, ``exact=False`` the exact routes and what is measured
+    against them.
+    """
     _, autonomies, stops, targets, methods = SWEEPS[sweep]
-    data = keep(load_points(spark, sf_dir, points))
-    index = build_tiles(data, "slab")
-    index.points, index.directory = keep(index.points), keep(index.directory)
-    boxes = boxes_of(index)
-    ends = keep(endpoints(data, list(targets), pairs))
-    whole = None
-    for method in methods:
-        requests = requests_over(ends, list(autonomies), list(stops), method)
-        summary, _ = find_routes(index, requests, boxes=boxes, repeats=repeats)
-        paged = with_pages(summary, index, requests).join(requests.select("request_id", "pair", "target"), "request_id")
-        whole = paged if whole is None else whole.unionByName(paged)
-    return keep(whole.withColumn("method", F.col("method")))
-
-
-def report(spark: SparkSession, sf_dir: str, points: str, sweep: str, pairs: int = 10) -> DataFrame:
-    """Averages per method and value of the parameter that moves."""
+    index = stored_index(spark, sf_dir, points, "slab")
+    ends = keep(endpoints(index.points.select("id", "x", "y"), list(targets), pairs))
+    requests = None
+    for i, method in enumerate(methods):
+        own = requests_over(ends, list(autonomies), list(stops), method).withColumn("request_id", F.col("request_id") * 16 + i)
+        requests = own if requests is None else requests.unionByName(own)
+    requests = keep(requests)
+    levels = index.levels() if pages else None
+    summary, _ = find_routes(index, requests, levels=levels, repeats=repeats, exact=exact)
+    if pages:
+        summary = with_pages(keep(summary), index, requests, levels)
+    return keep(summary.join(requests.select("request_id", "pair", "target"), "request_id"))
+
+
+def report(spark: SparkSession, sf_dir: str, points: str, sweep: str, pairs: int = 10, **options) -> DataFrame:
+    """Averages per method asked for and value of the parameter that moves; ``fallbacks`` counts requests that another method answered."""
     moves = SWEEPS[sweep][0]
-    return averaged(run_sweep(spark, sf_dir, points, sweep, pairs).withColumn("value", F.col(moves).cast("double")), "method", "value")
+    rows = run_sweep(spark, sf_dir, points, sweep, pairs, **options)
+    return averaged(rows.withColumn("value", F.col(moves).cast("double")), "method", "value")
+
+
+def size_report(spark: SparkSession, sf_dir: str, sweep: str, sets: tuple[str, ...] = ("orders", "lineitem")) -> DataFrame:
+    """The effect of the number of points: the same sweep on a smaller and a larger set."""
+    rows = None
+    for name in sets:
+        n = stored_index(spark, sf_dir, name, "slab").directory.agg(F.sum("n").alias("points"))
+        own = report(spark, sf_dir, name, sweep).crossJoin(F.broadcast(n)).withColumn("points_of", F.lit(name))
+        rows = own if rows is None else rows.unionByName(own)
+    return rows
