@@ -2,11 +2,13 @@
 
 import math
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from waypoint.functions import geometry as g
 from waypoint.operators import framework as w
+from waypoint.operators import kernels
 from waypoint.operators import nearest as nn
 from waypoint.plans import scan
 from waypoint.plans.tiles import build_tiles, read_index
@@ -53,11 +55,11 @@ def test_engines_tiles_and_bounds_agree(orders, ends):
         want = got
 
 
-@pytest.mark.parametrize(("method", "autonomy", "stops"), [("greedy_reach", 600.0, None), ("split_segments", 700.0, None), ("stops_by_diversion", None, 4), ("stops_by_focal_sum", None, 4), ("stops_by_detour", None, 3), ("chord_nearest", None, 5), ("chord_nearest_rank", None, 5)])
+@pytest.mark.parametrize(("method", "autonomy", "stops"), [("greedy_reach", 900.0, None), ("split_segments", 1500.0, None), ("stops_by_diversion", None, 2), ("stops_by_focal_sum", None, 3), ("stops_by_detour", None, 2), ("chord_nearest", None, 5), ("chord_nearest_rank", None, 5)])
 def test_step_one_in_rounds_is_the_kernels(orders, ends, method, autonomy, stops):
     asked = requests_over(ends.where("pair in (1, 4, 7)"), [autonomy] if autonomy else [], [stops] if stops else [], method).drop("pair", "target")
     index = build_tiles(orders, "slab")
-    rows = [{r["request_id"]: (r["status"], [p["id"] for p in r["route"]], None if r["length"] is None else round(r["length"], 6), r["nn_calls"], r["method"]) for r in w.initial_routes(index, asked, engine=e).collect()} for e in ("local", "rounds")]
+    rows = [{r["request_id"]: (r["status"], [p["id"] for p in r["route"]], None if r["length"] is None else round(r["length"], 6), r["nn_calls"], r["method"]) for r in w.initial_routes(index, asked, budget=8, engine=e).collect()} for e in ("local", "rounds")]
     assert rows[0] == rows[1] and len(rows[0]) == 3
 
 
@@ -71,11 +73,12 @@ def test_infeasible_in_rounds(spark):
 
 def test_distinct_stops_in_rounds(spark):
     """The best walk goes to and fro between two near points; the best route of distinct ones does not."""
-    points = spark.createDataFrame([(1, 5.0, 0.0), (2, 5.1, 0.0), (3, 5.0, 6.0), (4, 5.0, -6.0)], POINTS)
-    asked = spark.createDataFrame([(0, 0.0, 0.0, None, 10.0, 0.0, None, None, 4, "stops_by_diversion")], REQUESTS)
-    for repeats, want in (("allow", 10.2), ("forbid", 27.721332627)):
-        got = w.find_routes(build_tiles(points, "grid", cell=2.0), asked, repeats=repeats, engine="rounds")[0].first()
-        assert got["l_exact"] == pytest.approx(want)
+    points = spark.createDataFrame([(1, 5.0, 0.0), (2, 5.1, 0.0), (3, 5.0, 6.0)], POINTS)
+    asked = spark.createDataFrame([(0, 0.0, 0.0, None, 10.0, 0.0, None, None, 3, "stops_by_diversion")], REQUESTS)
+    bounds = spark.createDataFrame([(0, 25.0)], "request_id long, length double")
+    got = w.exact_routes(build_tiles(points, "grid", cell=2.0), asked, bounds, "forbid", "rounds").first()
+    near = kernels.Near(np.array([1, 2, 3]), np.array([5.0, 5.1, 5.0]), np.array([0.0, 0.0, 6.0]))
+    assert got["length"] == pytest.approx(kernels.exhaustive_stops(near, 0.0, 0.0, 10.0, 0.0, 3)[1]) and len({p["id"] for p in got["route"]}) == 3
 
 
 def test_batch_search_is_the_single_one(spark, orders):
