@@ -81,7 +81,11 @@ def likeness(a: np.ndarray | None, b: np.ndarray | None) -> float:
 
 def written(bits: np.ndarray | None) -> str:
     """The fingerprint as hex digits, two bins to a byte; an empty set's is the empty string."""
-    return "" if bits is None else (bits[0::2] << 4 | bits[1::2]).astype(np.uint8).tobytes().hex()
+    return _packed(bits).hex()
+
+
+def _packed(bits: np.ndarray | None) -> bytes:
+    return b"" if bits is None else (bits[0::2] << 4 | bits[1::2]).astype(np.uint8).tobytes()
 
 
 def read(fingerprint: str) -> np.ndarray | None:
@@ -111,19 +115,19 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     return rows.mapInArrow(run, f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, fingerprint string")
 
 
-_LIKENESS = "doc_id {kind}, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double"
+_LIKENESS = "doc_id {kind}, n_chars long, edited_sha256 binary, fingerprint binary, edited_fingerprint binary, near_edited double, near_next double"
 
 
 def _likened(ids: pa.Array, pairs: list[tuple[str, np.ndarray | None, str, np.ndarray | None]]) -> pa.RecordBatch:
-    """Result rows of texts with their fingerprints, each beside the next text with its own."""
+    """Result rows of texts with their fingerprints, each beside the next text with its own; hexadecimal columns as their bytes."""
     changed = [x[: len(x) - len(x) // 2] + y[: len(x) // 2] for x, _, y, _ in pairs]
     bits = bits_of(changed)
     columns = [
         ids,
         pa.array([len(x) for x, _, _, _ in pairs], pa.int64()),
-        pa.array([hashlib.sha256(c.encode()).hexdigest() for c in changed], pa.string()),
-        pa.array([written(a) for _, a, _, _ in pairs], pa.string()),
-        pa.array([written(e) for e in bits], pa.string()),
+        pa.array([hashlib.sha256(c.encode()).digest() for c in changed], pa.binary()),
+        pa.array([_packed(a) for _, a, _, _ in pairs], pa.binary()),
+        pa.array([_packed(e) for e in bits], pa.binary()),
         pa.array([likeness(a, e) for (_, a, _, _), e in zip(pairs, bits, strict=True)], pa.float64()),
         pa.array([likeness(a, b) for _, a, _, b in pairs], pa.float64()),
     ]
@@ -159,7 +163,7 @@ def edited_likeness(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         held = None  # the last row seen, whose next one is still to come
 
         def bound(end: int, row) -> pa.RecordBatch:
-            none = [pa.nulls(1, t) for t in (pa.int64(), pa.string(), pa.string(), pa.string(), pa.float64(), pa.float64())]
+            none = [pa.nulls(1, t) for t in (pa.int64(), pa.binary(), pa.binary(), pa.binary(), pa.float64(), pa.float64())]
             columns = [row[0], *none, pa.array([end], pa.int32()), pa.array([own_range], pa.int32()), pa.array([row[1]], pa.string())]
             return pa.RecordBatch.from_arrays(columns, [*names, *spare])
 
@@ -197,7 +201,8 @@ def edited_likeness(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
             yield _likened(b.column(0), list(zip(texts, bits_of(texts), nexts, bits_of(nexts), strict=True)))
 
     stitched = last.select("doc_id", "text", "next_text").mapInArrow(stitch, schema)
-    return done.where("end is null").drop(*spare).unionByName(stitched)
+    whole = done.where("end is null").drop(*spare).unionByName(stitched)
+    return whole.withColumns({c: F.lower(F.hex(c)) for c in ("edited_sha256", "fingerprint", "edited_fingerprint")})
 
 
 def op7_one_permutation_minhash(spark, sf_dir: str) -> DataFrame:
