@@ -107,6 +107,126 @@ def inserted(k: int, key: str) -> str:
     )
 
 
+def slab_tiles(name: str, per_tile: int = 85) -> str:
+    """``t(id, x, y, tile)``: slabs of equal counts by x, runs of a page by y in each."""
+    return (
+        f"{points(name)},\nsz AS (SELECT count(*) AS n, greatest(1, CAST(round(sqrt(count(*) / {per_tile}e0)) AS BIGINT)) AS slabs FROM p),\n"
+        f"pr AS (SELECT (n + slabs - 1) // slabs AS per, ((n + slabs - 1) // slabs + {per_tile - 1}) // {per_tile} AS runs FROM sz),\n"
+        "rk AS (SELECT id, x, y, row_number() OVER (ORDER BY x, id, y) - 1 AS i FROM p),\n"
+        "sl AS (SELECT id, x, y, i // per AS slab, per, runs FROM rk, pr),\n"
+        f"t AS (SELECT id, x, y, slab * runs + (row_number() OVER (ORDER BY slab, y, id, x) - 1 - slab * per) // {per_tile} AS tile FROM sl)"
+    )
+
+
+def curve_tiles(name: str, per_tile: int = 85) -> str:
+    """The same along the Z-order of both coordinates on 16 bits."""
+    q = lambda c: f"CAST(floor({c} * 6.5535e0) AS BIGINT)"
+    key = " + ".join(f"((({q(c)} >> {b}) & 1) << {2 * b + at})" for b in range(16) for at, c in enumerate("xy"))
+    return f"{points(name)},\nk AS (SELECT id, x, y, {key} AS key FROM p),\nt AS (SELECT id, x, y, (row_number() OVER (ORDER BY key, id, x, y) - 1) // {per_tile} AS tile FROM k)"
+
+
+DIRECTORY = "SELECT tile, round(min(x), 6) AS xmin, round(min(y), 6) AS ymin, round(max(x), 6) AS xmax, round(max(y), 6) AS ymax, count(*) AS n FROM t GROUP BY tile"
+
+
+def stop_sweep(name: str, targets: tuple[float, ...], ks: tuple[int, ...], methods: tuple[str, ...]) -> str:
+    """Deviation and pruned share of the insertion heuristics (and the chord's points) against distinct-stop optima, averaged per setting.
+
+    All pairs at once. A heuristic with more stops continues the one with fewer, so one recursion gives
+    every k. The optimum is the best walk inside the shortest heuristic's ellipse; none of these returns
+    to a stop.
+    """
+    most = max(ks)
+    at = ("p.x,p.y", "r.route[j].x,r.route[j].y", "r.route[j + 1].x,r.route[j + 1].y")
+    keys = {"stops_by_diversion": segment(*at), "stops_by_focal_sum": focal(*at)}
+    out = [f"WITH RECURSIVE {_all_ends(name, targets)}"]
+    hops = lambda route: f"list_sum(list_transform(range(1, len({route})), lambda j: {dist(f'{route}[j].x,{route}[j].y', f'{route}[j + 1].x,{route}[j + 1].y')}))"
+    lengths = []
+    for i, method in enumerate(m for m in methods if m in keys):
+        detour = f"{focal(*at)} - {dist(at[1], at[2])}"
+        out.append(
+            f"r{i} AS (SELECT pair, target, 0 AS i, {_END} AS route FROM e UNION ALL\n"
+            "SELECT pair, target, i + 1, list_concat(list_concat(route[1:b.j], [{'id': b.id, 'x': b.x, 'y': b.y}]), route[b.j + 1:]) FROM (\n"
+            f"SELECT r.pair, r.target, r.i, r.route, min(struct_pack(v := {keys[method]}, d := {detour}, j := j, id := p.id, x := p.x, y := p.y)) AS b\n"
+            f"FROM r{i} r, range(1, {most + 2}) t(j), p WHERE j < len(r.route) AND r.i < {most} AND NOT list_contains(list_transform(r.route, lambda q: q.id), p.id) GROUP BY r.pair, r.target, r.i, r.route) n)"
+        )
+        lengths.append(f"SELECT '{method}' AS method, pair, target, i AS k, {hops('route')} AS l FROM r{i} WHERE i IN {(*ks, -1)}")
+    if "chord_nearest" in methods:
+        key = segment("x,y", "sx,sy", "dx,dy")
+        out.append(f"near AS (SELECT e.*, id, x, y, row_number() OVER (PARTITION BY pair, target ORDER BY {key}, id) AS nth FROM p, e WHERE id <> s_id AND id <> d_id QUALIFY nth <= {most})")
+        order = along("x,y", "sx,sy", "dx,dy")
+        path = "list_concat([{'x': any_value(sx), 'y': any_value(sy)}], list_concat(list({'x': x, 'y': y} ORDER BY " + order + ", id), [{'x': any_value(dx), 'y': any_value(dy)}]))"
+        out.append(f"chord AS (SELECT pair, target, c.k, {path} AS route FROM near, (SELECT unnest({list(ks)}) AS k) c WHERE nth <= c.k GROUP BY pair, target, c.k)")
+        lengths.append(f"SELECT 'chord_nearest' AS method, pair, target, k, {hops('route')} AS l FROM chord")
+    out.append("l AS (" + "\nUNION ALL ".join(lengths) + ")")
+    out.append("widest AS (SELECT pair, target, max(l) AS l FROM (SELECT pair, target, k, min(l) AS l FROM l GROUP BY ALL) GROUP BY ALL)")
+    free = "p.id <> e.s_id AND p.id <> e.d_id"
+    out.append(f"inside AS (SELECT e.pair, e.target, p.id, p.x, p.y, {dist('p.x,p.y', 'sx,sy')} AS first, {dist('p.x,p.y', 'dx,dy')} AS rest FROM p, e JOIN widest w ON w.pair = e.pair AND w.target = e.target WHERE {free} AND {focal('p.x,p.y', 'sx,sy', 'dx,dy')} <= w.l * (1e0 + 1e-12))")
+    out.append("h1 AS (SELECT pair, target, id, x, y, rest, first AS g FROM inside)")
+    for i in range(2, most + 1):
+        hop = dist("q.x,q.y", "h.x,h.y")
+        out.append(f"h{i} AS (SELECT q.pair, q.target, q.id, q.x, q.y, q.rest, min(h.g + {hop}) AS g FROM h{i - 1} h JOIN inside q ON q.pair = h.pair AND q.target = h.target AND q.id <> h.id GROUP BY ALL)")
+    out.append("best AS (" + " UNION ALL ".join(f"SELECT pair, target, {k} AS k, min(g + rest) AS l_exact FROM h{k} GROUP BY pair, target" for k in ks) + ")")
+    out.append(f"held AS (SELECT l.method, l.pair, l.target, l.k, count(*) AS n FROM l JOIN e ON e.pair = l.pair AND e.target = l.target, p WHERE {free} AND {focal('p.x,p.y', 'sx,sy', 'dx,dy')} <= l.l * (1e0 + 1e-12) GROUP BY ALL)")
+    value = "CAST(l.k AS DOUBLE)" if len(ks) > 1 else "l.target"
+    dev = "100e0 * (l.l / least(b.l_exact, l.l) - 1e0)"
+    return ",\n".join(out) + (
+        f"\nSELECT l.method, {value} AS value, count(*) AS requests, count(l.l) AS answered, round(avg({dev}), 5) AS deviation_pct, round(max({dev}), 5) AS deviation_max,\n"
+        "round(avg(100e0 * (1e0 - coalesce(h.n, 0) / (SELECT count(*) FROM p))), 6) AS prune_pct, round(avg(coalesce(h.n, 0)), 6) AS n_survivors, avg(l.k) AS n_stops\n"
+        "FROM l JOIN best b USING (pair, target, k) LEFT JOIN held h USING (method, pair, target, k) GROUP BY ALL"
+    )
+
+
+def _all_ends(name: str, targets: tuple[float, ...]) -> str:
+    """``e``: the ends of all ten pairs for all targets."""
+    each = "\nUNION ALL ".join(
+        f"SELECT pair, {t!r} AS target, s_id, sx, sy, id AS d_id, x AS dx, y AS dy FROM (SELECT * FROM p, starts QUALIFY row_number() OVER (PARTITION BY pair ORDER BY abs({dist('x,y', 'sx,sy')} - {t!r}), id, x, y) = 1)" for t in targets
+    )
+    return (
+        f"{points(name)},\nmarks AS (SELECT n AS pair, (SELECT min(id) FROM p) + (((SELECT max(id) FROM p) - (SELECT min(id) FROM p)) * n) // 10 AS mark FROM range(10) t(n)),\n"
+        "starts AS (SELECT pair, id AS s_id, x AS sx, y AS sy FROM p, marks WHERE id >= mark QUALIFY row_number() OVER (PARTITION BY pair ORDER BY id, x, y) = 1),\n"
+        f"e AS ({each})"
+    )
+
+
+def autonomy_sweep(name: str, targets: tuple[float, ...], autonomies: tuple[float, ...]) -> str:
+    """Deviation and pruned share of both autonomy heuristics, averaged per setting, where no search has to step back (dense sets)."""
+    state = "pair, target, a"
+    aim = f"(g.x + (g.dx - g.x) * g.a / {dist('g.x,g.y', 'g.dx,g.dy')}),(g.y + (g.dy - g.y) * g.a / {dist('g.x,g.y', 'g.dx,g.dy')})"
+    leg = dist("route[j].x,route[j].y", "route[j + 1].x,route[j + 1].y")
+    key = segment("p.x,p.y", "r.route[r.pos].x,r.route[r.pos].y", "r.route[r.pos + 1].x,r.route[r.pos + 1].y")
+    hop = dist("p.x,p.y", "l.x,l.y")
+    value = "a" if len(autonomies) > 1 else "target"
+    free = "p.id <> c.s_id AND p.id <> c.d_id"
+    dev = "100e0 * (f.l / least(b.l_exact, f.l) - 1e0)"
+    return ",\n".join([
+        f"WITH RECURSIVE {_all_ends(name, targets)}",
+        f"c AS (SELECT e.*, v.a FROM e, (SELECT unnest({[float(a) for a in autonomies]!r}) AS a) v)",
+        "g AS (SELECT pair, target, a, sx AS x, sy AS y, dx, dy, [s_id, d_id] AS seen, 0e0 AS l FROM c UNION ALL\n"
+        f"SELECT pair, target, a, b.x, b.y, dx, dy, list_append(seen, b.id), l + {dist('x,y', 'b.x,b.y')} FROM (\n"
+        f"SELECT g.pair, g.target, g.a, g.x, g.y, g.dx, g.dy, g.seen, g.l, min(struct_pack(v := {dist('p.x,p.y', aim)}, id := p.id, x := p.x, y := p.y)) AS b FROM g, p\n"
+        f"WHERE {dist('g.x,g.y', 'g.dx,g.dy')} > g.a AND {dist('p.x,p.y', 'g.x,g.y')} <= g.a AND NOT list_contains(g.seen, p.id) GROUP BY ALL) n)",
+        f"r AS (SELECT pair, target, a, 0 AS i, {_END} AS route FROM c UNION ALL\n"
+        "SELECT pair, target, a, i + 1, list_concat(list_concat(route[1:pos], [{'id': b.id, 'x': b.x, 'y': b.y}]), route[pos + 1:]) FROM (\n"
+        f"SELECT r.pair, r.target, r.a, r.i, r.route, r.pos, min(struct_pack(v := {key}, id := p.id, x := p.x, y := p.y)) AS b\n"
+        f"FROM (SELECT *, list_position(list_transform(range(1, len(route)), lambda j: {leg} > a), true) AS pos FROM r) r, p\n"
+        "WHERE r.pos > 0 AND NOT list_contains(list_transform(r.route, lambda q: q.id), p.id) GROUP BY ALL) n)",
+        f"f AS (SELECT 'greedy_reach' AS method, {state}, l + {dist('x,y', 'dx,dy')} AS l FROM g WHERE {dist('x,y', 'dx,dy')} <= a UNION ALL\n"
+        f"SELECT 'split_segments', {state}, list_sum(list_transform(range(1, len(route)), lambda j: {leg})) FROM r QUALIFY row_number() OVER (PARTITION BY {state} ORDER BY i DESC) = 1)",
+        f"w AS (SELECT {state}, min(l) AS l FROM f GROUP BY ALL)",
+        f"inside AS (SELECT c.pair, c.target, c.a, p.id, p.x, p.y, {dist('p.x,p.y', 'dx,dy')} AS rest, w.l AS most FROM p, c JOIN w USING (pair, target, a) WHERE {free} AND {focal('p.x,p.y', 'sx,sy', 'dx,dy')} <= w.l * (1e0 + 1e-12))",
+        f"l(pair, target, a, id, x, y, g) USING KEY (pair, target, a, id) AS (SELECT pair, target, a, CAST(-1 AS BIGINT), sx, sy, 0e0 FROM c UNION\n"
+        f"SELECT p.pair, p.target, p.a, p.id, p.x, p.y, min(l.g + {hop}) FROM l JOIN inside p ON p.pair = l.pair AND p.target = l.target AND p.a = l.a AND {hop} <= l.a\n"
+        "LEFT JOIN recurring.l o ON o.pair = p.pair AND o.target = p.target AND o.a = p.a AND o.id = p.id\n"
+        f"WHERE l.g + {hop} + p.rest <= p.most * (1e0 + 1e-12) AND (o.g IS NULL OR l.g + {hop} < o.g) GROUP BY p.pair, p.target, p.a, p.id, p.x, p.y)",
+        f"b AS (SELECT l.pair, l.target, l.a, min(l.g + {dist('l.x,l.y', 'c.dx,c.dy')}) AS l_exact FROM l JOIN c USING (pair, target, a) WHERE {dist('l.x,l.y', 'c.dx,c.dy')} <= l.a GROUP BY ALL)",
+        f"h AS (SELECT f.method, f.pair, f.target, f.a, count(*) AS n FROM f JOIN c USING (pair, target, a), p WHERE {free} AND {focal('p.x,p.y', 'c.sx,c.sy', 'c.dx,c.dy')} <= f.l * (1e0 + 1e-12) GROUP BY ALL)",
+    ]) + (
+        f"\nSELECT f.method, f.{value} AS value, count(*) AS requests, count(f.l) AS answered, CAST(0 AS BIGINT) AS fallbacks, round(avg({dev}), 5) AS deviation_pct, round(max({dev}), 5) AS deviation_max,\n"
+        "round(avg(100e0 * (1e0 - coalesce(h.n, 0) / (SELECT count(*) FROM p))), 6) AS prune_pct, round(avg(coalesce(h.n, 0)), 6) AS n_survivors\n"
+        "FROM f JOIN b USING (pair, target, a) LEFT JOIN h USING (method, pair, target, a) GROUP BY ALL"
+    )
+
+
 PATH = "\nSELECT CAST(seq AS INTEGER) AS seq, id AS point_id, round(x, 6) AS x, round(y, 6) AS y FROM path"
 
 

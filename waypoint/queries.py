@@ -21,7 +21,7 @@ from .plans import scan
 from .plans.tiles import TileIndex, build_tiles, stored_index
 from .session import keep
 from .sources.points import endpoints, load_points, load_vectors, requests_over
-from .workloads import AUTONOMIES, report, run_sweep, size_report
+from .workloads import AUTONOMIES, report, size_report
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
@@ -174,20 +174,29 @@ def grid_tiles_for_ellipse(spark, sf_dir):
     return d.where(g.rect_ellipse_mindist("sx", "sy", "dx", "dy") <= g.dist("sx", "sy", "dx", "dy") * 1.02).select("tile", "n")
 
 
-for _method in ("slab", "curve"):
+for _method, _sql in (("slab", o.slab_tiles("lineitem")), ("curve", o.curve_tiles("lineitem"))):
 
     def _directory(spark, sf_dir, method=_method):
-        p = load_points(spark, sf_dir, "lineitem")
-        d = build_tiles(p, method).directory
-        return d.agg(F.sum("n").alias("n"), r6(F.min("xmin")).alias("xmin"), r6(F.min("ymin")).alias("ymin"), r6(F.max("xmax")).alias("xmax"), r6(F.max("ymax")).alias("ymax"))
+        d = stored(spark, sf_dir, "lineitem", method)[0].directory
+        return d.select("tile", *(r6(c).alias(c) for c in ("xmin", "ymin", "xmax", "ymax")), "n")
 
-    query(f"{_method}_directory_lineitem", f"WITH {o.points('lineitem')}\nSELECT count(*) AS n, round(min(x), 6) AS xmin, round(min(y), 6) AS ymin, round(max(x), 6) AS xmax, round(max(y), 6) AS ymax FROM p")(_directory)
+    query(f"{_method}_directory_lineitem", f"WITH {_sql}\n{o.DIRECTORY}")(_directory)
 
 
-@query("index_levels_orders", f"WITH {o.points('orders')}\nSELECT count(*) AS n, CAST(1 AS BIGINT) AS roots FROM p")
+_UP = "min(xmin) AS xmin, min(ymin) AS ymin, max(xmax) AS xmax, max(ymax) AS ymax, CAST(sum(n) AS BIGINT) AS n"
+_LEVELS = (
+    f"WITH RECURSIVE {o.slab_tiles('orders')},\nd AS (SELECT tile, min(x) AS xmin, min(y) AS ymin, max(x) AS xmax, max(y) AS ymax, count(*) AS n FROM t GROUP BY tile),\n"
+    "u AS (SELECT 0 AS level, tile, CASE WHEN count(*) OVER () > 1 THEN (row_number() OVER (ORDER BY tile) - 1) // 51 END AS parent, xmin, ymin, xmax, ymax, n FROM d UNION ALL\n"
+    "SELECT level + 1, tile, CASE WHEN count(*) OVER () > 1 THEN tile // 51 END, xmin, ymin, xmax, ymax, n FROM "
+    f"(SELECT level, parent AS tile, {_UP} FROM u WHERE parent IS NOT NULL GROUP BY level, parent) g)\n"
+    "SELECT level, tile, parent, round(xmin, 6) AS xmin, round(ymin, 6) AS ymin, round(xmax, 6) AS xmax, round(ymax, 6) AS ymax, n FROM u"
+)
+
+
+@query("index_levels_orders", _LEVELS)
 def index_levels_orders(spark, sf_dir):
-    levels = build_tiles(load_points(spark, sf_dir, "orders"), "slab").levels()
-    return levels.where("parent is null").agg(F.sum("n").alias("n"), F.count("*").alias("roots"))
+    levels = stored(spark, sf_dir, "orders", "slab")[0].levels()
+    return levels.select("level", "tile", "parent", *(r6(c).alias(c) for c in ("xmin", "ymin", "xmax", "ymax")), "n")
 
 
 # Nearest neighbours -----------------------------------------------------------------------------
@@ -383,11 +392,29 @@ def route_approximate_only(spark, sf_dir):
     return find_routes(index, requests, exact=False)[1]
 
 
-for _name, _points, _sweep in (
-    ("vs_a", "orders", "autonomy"), ("vs_distance", "orders", "autonomy_distance"), ("vs_k", "orders", "stops"), ("vs_distance_k5", "orders", "stops_distance"),
-):
-    query(f"quality_{_name}")(lambda s, d, p=_points, w=_sweep: report(s, d, p, w).select("method", "value", "requests", "answered", "deviation_pct", "deviation_max", "prune_pct", "n_survivors", "n_stops"))
-    query(f"cost_{_name}")(lambda s, d, p=_points, w=_sweep: report(s, d, p, w).select("method", "value", "pages_step1", "pages_step2", "pages_total", "nn_calls", "cpu_step1_ms", "cpu_total_ms", "step1_share"))
+_QUALITY = ("method", "value", "requests", "answered", "deviation_pct", "deviation_max", "prune_pct", "n_survivors", "n_stops")
+_COST = ("method", "value", "pages_step1", "pages_step2", "pages_total", "nn_calls", "cpu_step1_ms", "cpu_total_ms", "step1_share")
+
+
+def _quality(spark, sf_dir, points: str, sweep: str, *more: str) -> DataFrame:
+    rows = report(spark, sf_dir, points, sweep, pages=False)
+    return rows.select("method", "value", "requests", "answered", F.round("deviation_pct", 5).alias("deviation_pct"), F.round("deviation_max", 5).alias("deviation_max"), r6("prune_pct").alias("prune_pct"), r6("n_survivors").alias("n_survivors"), *more)
+
+
+_STOP_SWEEPS = {"stops": lambda name: o.stop_sweep(name, (3000.0,), (3, 4, 5, 6, 7), ("stops_by_diversion", "stops_by_focal_sum", "chord_nearest")), "stops_distance": lambda name: o.stop_sweep(name, (1000.0, 2000.0, 3000.0, 4000.0, 5000.0), (5,), ("stops_by_diversion", "stops_by_focal_sum"))}
+_AUTONOMY_SWEEPS = {"autonomy": lambda name: o.autonomy_sweep(name, (3000.0,), AUTONOMIES), "autonomy_distance": lambda name: o.autonomy_sweep(name, (1000.0, 2000.0, 3000.0, 4000.0, 5000.0), (300.0,))}
+for _name, _sweep in (("vs_a", "autonomy"), ("vs_distance", "autonomy_distance"), ("vs_k", "stops"), ("vs_distance_k5", "stops_distance")):
+    for _points in ("orders", "lineitem", *(("events",) if _sweep in ("autonomy", "stops") else ())):
+        # The sets' names are in the key but for orders, whose keys are older.
+        _tail = _name if _points == "orders" else f"{_name}_{_points}"
+        _auto = _sweep.startswith("autonomy")
+        # SQL takes no step back, which only sparse sets need.
+        _sql = _STOP_SWEEPS[_sweep](_points) if not _auto else _AUTONOMY_SWEEPS[_sweep](_points) if _points == "lineitem" else None
+        query(f"quality_{_tail}", _sql)(lambda s, d, p=_points, w=_sweep, m="fallbacks" if _auto else "n_stops": _quality(s, d, p, w, m))
+        if _points != "events":
+            query(f"cost_{_tail}")(lambda s, d, p=_points, w=_sweep: report(s, d, p, w).select(*_COST))
+for _sweep in ("size_autonomy", "size_stops"):
+    query(_sweep)(lambda s, d, w=_sweep: size_report(s, d, w).select("points_of", "points", *_QUALITY, "pages_step1", "pages_step2", "nn_calls"))
 query("infeasible_customer")(lambda s, d: report(s, d, "customer", "infeasible").select("method", "value", "requests", "answered"))
 query("per_edge_pages_orders")(lambda s, d: report(s, d, "orders", "per_edge").select("method", "value", "pages_step1", "nn_calls"))
 
