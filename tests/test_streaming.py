@@ -4,7 +4,8 @@ from pyspark.sql import functions as F
 
 from waypoint.operators.extras import tighten_bound
 from waypoint.operators.framework import exact_routes, find_routes, initial_routes
-from waypoint.plans.tiles import build_tiles
+from waypoint.plans.scan import ellipse_join
+from waypoint.plans.tiles import build_tiles, read_index
 from waypoint.sources.points import endpoints, load_points, requests_over
 from waypoint.streaming import events as ev
 
@@ -32,6 +33,11 @@ def test_points_arriving_as_a_stream_extend_the_index(spark, tmp_path):
     stored = spark.read.parquet(str(tmp_path / "index/points"))
     assert sorted(r["id"] for r in stored.collect()) == sorted(r["id"] for r in points.collect())
     assert spark.read.parquet(str(tmp_path / "index/directory")).agg(F.sum("n")).first()[0] == stored.count()
+    # Tiles that several batches filled are one tile: no point comes twice out of a join.
+    index = read_index(spark, str(tmp_path / "index"))
+    asked = spark.createDataFrame([(1, 1000.0, 1000.0, 9000.0, 9000.0, 20_000.0)], "request_id long, sx double, sy double, dx double, dy double, length double")
+    met = ellipse_join(index, asked)
+    assert met.count() == met.select("id").distinct().count() == ellipse_join(build_tiles(points, "grid"), asked).count() > 100
 
 
 def test_late_rows_are_dropped(spark, tmp_path):

@@ -21,6 +21,13 @@ def _box_literals(df: DataFrame, box: Column) -> tuple[float, float, float, floa
     return row["xmin"], row["ymin"], row["xmax"], row["ymax"]
 
 
+def box_of(points: DataFrame, sx: float, sy: float, dx: float, dy: float, length: float) -> tuple[float, float, float, float]:
+    """The box around an ellipse, as numbers that a scan can be filtered by."""
+    pad = 1e-9 * max(1.0, abs(length))
+    x0, y0, x1, y1 = _box_literals(points, g.ellipse_box(sx, sy, dx, dy, length))
+    return x0 - pad, y0 - pad, x1 + pad, y1 + pad
+
+
 def _near_box(x0: float, y0: float, x1: float, y1: float) -> Column:
     return F.col("x").between(x0, x1) & F.col("y").between(y0, y1)
 

@@ -8,15 +8,16 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 from . import oracles as o
 from .functions import geometry as g
 from .functions.geometry import register_sql
 from .operators import nearest as nn
-from .operators.extras import nth_insertion_bound, top_routes
+from .operators.extras import nth_insertion_bound, tighten_bound, top_routes
 from .operators.framework import exact_routes, find_routes, initial_routes, route_rows
+from .operators.rounds import reachable
 from .plans import scan
 from .plans.tiles import TileIndex, build_tiles, stored_index
 from .session import keep
@@ -309,6 +310,11 @@ for _a in AUTONOMIES:
         query(f"exact_autonomy_{tail}", o.over(_name, o.shortest(_a, 1.05 if _name == "orders" else 1.02) + o.LENGTH, recursive=True))(lambda s, d, n=_name, a=_a: _exact_length(s, d, n, "greedy_reach", a))
 
 query("exact_autonomy_rounds_orders", o.over("orders", o.shortest(400.0, 1.05) + o.LENGTH, recursive=True))(lambda s, d: _exact_length(s, d, "orders", "greedy_reach", 400.0, engine="rounds"))
+for _method, _options, _body in (
+    ("greedy_reach", {"autonomy": 600.0}, o.greedy(600.0)), ("split_segments", {"autonomy": 1500.0}, o.split(1500.0)),
+    ("stops_by_diversion", {"stops": 3}, o.inserted(3, "diversion")), ("stops_by_focal_sum", {"stops": 3}, o.inserted(3, "focal_sum")),
+):
+    query(f"{_method}_rounds_orders", o.over("orders", _body + o.PATH, recursive=True))(lambda s, d, m=_method, k=_options: _initial_path(s, d, "orders", m, engine="rounds", **k))
 query("exact_autonomy_dijkstra_orders", o.over("orders", o.shortest(400.0, 1.05) + o.LENGTH, recursive=True))(lambda s, d: _exact_length(s, d, "orders", "greedy_reach", 400.0, use_remainder=False))
 query("exact_autonomy_unpruned_customer", o.over("customer", o.shortest(900.0, 1.5, "true") + o.LENGTH, recursive=True))(lambda s, d: _exact_length(s, d, "customer", "greedy_reach", 900.0, prune=False))
 
@@ -350,11 +356,53 @@ query("stops_by_diversion_per_edge_orders", o.over("orders", o.inserted(4, "dive
 query("stops_by_detour_orders")(lambda s, d: _initial_path(s, d, "orders", "stops_by_detour", stops=5))
 query("exact_stops_rounds_orders", o.over("orders", o.walks(4, 1.003) + o.LENGTH))(lambda s, d: _exact_length(s, d, "orders", "stops_by_diversion", stops=4, repeats="allow", engine="rounds"))
 
+@query("reachable_rounds_customer", o.over("customer", _REACHED.replace("SELECT CASE WHEN", "SELECT").replace("> 0 THEN 'found' ELSE 'infeasible' END AS status", "> 0 AS feasible"), recursive=True))
+def reachable_rounds_customer(spark, sf_dir):
+    index, requests = _one(spark, sf_dir, "customer", "greedy_reach", 200.0)
+    return reachable(index, requests).select("feasible")
+
+
 _THREE = " + ".join(o.dist(a, b) for a, b in (("e.sx,e.sy", "a.x,a.y"), ("a.x,a.y", "b.x,b.y"), ("b.x,b.y", "c.x,c.y"), ("c.x,c.y", "e.dx,e.dy")))
 query("exact_stops_distinct_k3_supplier", o.over("supplier", f", n AS (SELECT p.id, p.x, p.y FROM p, e WHERE p.id <> s_id AND p.id <> d_id)\nSELECT round(min({_THREE}), 6) AS l_exact FROM e, n a, n b, n c WHERE a.id <> b.id AND b.id <> c.id AND a.id <> c.id"))(
     lambda s, d: _exact_length(s, d, "supplier", "stops_by_diversion", stops=3)
 )
 
+query("exact_stops_distinct_rounds_supplier", ORACLES["exact_stops_distinct_k3_supplier"])(lambda s, d: _exact_length(s, d, "supplier", "stops_by_diversion", stops=3, engine="rounds"))
+
+
+@query("tighten_bound_orders", o.over("orders", o.shortest(400.0, 1.05) + "\nSELECT true AS valid, true AS not_longer FROM best", recursive=True))
+def tighten_bound_orders(spark, sf_dir):
+    """A bound from a sample is no longer than the heuristic's and no shorter than the optimum."""
+    index, requests = _one(spark, sf_dir, "orders", "greedy_reach", 400.0)
+    asked = requests.drop("pair", "target")
+    bounds = keep(initial_routes(index, asked).where("length is not null").select("request_id", "length"))
+    exact = exact_routes(index, asked.drop("method"), bounds).select("request_id", F.col("length").alias("best"))
+    tight = tighten_bound(index.points.select("id", "x", "y"), asked.drop("method"), bounds, 2).select("request_id", F.col("length").alias("tight"))
+    return bounds.join(exact, "request_id").join(tight, "request_id").select((F.col("tight") >= F.col("best") - 1e-9).alias("valid"), (F.col("tight") <= F.col("length")).alias("not_longer"))
+
+
+@query("route_length_conversations", "SELECT conv_id, round(coalesce(sum(hop), 0e0), 6) AS length FROM (SELECT conv_id, sqrt((x - px) * (x - px) + (y - py) * (y - py)) AS hop FROM (SELECT conv_id, CAST(turn AS DOUBLE) AS x, CAST(length(text) AS DOUBLE) AS y, lag(CAST(turn AS DOUBLE)) OVER w AS px, lag(CAST(length(text) AS DOUBLE)) OVER w AS py FROM conversations WINDOW w AS (PARTITION BY conv_id ORDER BY turn))) GROUP BY conv_id")
+def route_length_conversations(spark, sf_dir):
+    """Length of an ordered sequence as an array of points: turns by their number and their texts' length."""
+    rows = spark.read.parquet(f"{sf_dir}/conversations.parquet").select("conv_id", F.col("turn").cast("double").alias("x"), F.char_length("text").cast("double").alias("y"))
+    path = rows.groupBy("conv_id").agg(F.sort_array(F.collect_list(F.struct("x", "y"))).alias("p"))
+    return path.select("conv_id", r6(g.route_length(F.col("p"))).alias("length"))
+
+
+@query("scan_measures_lineitem", o.over("lineitem", "SELECT count(*) AS rows_out, true AS fewer_read FROM f WHERE focal <= chord * 1.02e0"))
+def scan_measures_lineitem(spark, sf_dir):
+    """Spark's own measures of an ellipse scan on the stored index: rows that reach the filter, rows that leave it."""
+    index, p = stored(spark, sf_dir, "lineitem")
+    sx, sy, dx, dy = ends_of(p)
+    chord = ((sx - dx) * (sx - dx) + (sy - dy) * (sy - dy)) ** 0.5
+    seen = Observation()
+    x0, y0, x1, y1 = scan.box_of(index.points, sx, sy, dx, dy, chord * 1.02)
+    near = index.points.where(F.col("x").between(x0, x1) & F.col("y").between(y0, y1)).observe(seen, F.count("*").alias("rows_read"))
+    out = near.where(g.focal_sum("x", "y", sx, sy, dx, dy) <= chord * 1.02).count()
+    total = index.directory.agg(F.sum("n")).first()[0]
+    return spark.createDataFrame([(out, seen.get["rows_read"] < total)], "rows_out long, fewer_read boolean")
+
+
 # The whole pipeline, sweeps and extensions ------------------------------------------------------
 
 

@@ -2,10 +2,15 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+import time
+import uuid
+
+import pandas as pd
+from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from . import oracles as o
+from .session import shared_folder
 from .sources.points import load_points
 from .streaming import events as ev
 
@@ -31,15 +36,14 @@ _EV = (
 _CHORD = ("x,y", "2e3,2e3", "8e3,2e3")
 
 
-def _closed(batch: DataFrame, streamed: DataFrame, keys: list[str]) -> DataFrame:
-    """Streamed windows, and from the static plan those that the watermark still holds open at the end."""
-    return streamed.unionByName(batch.join(streamed.select(*keys), keys, "left_anti"))
+def _stream(spark, sf_dir):
+    """The events as a stream with a last row that closes every window."""
+    return ev.closing(ev.event_points(spark, sf_dir), ev.event_points(spark, sf_dir, stream=False))
 
 
 @query("stream_tumbling_ellipse", _EV + f"SELECT epoch_us(time_bucket(INTERVAL 1 hour, ts)) AS start_us, count(*) AS inside FROM p WHERE {o.focal(*_CHORD)} <= 7e3 GROUP BY 1")
 def stream_tumbling_ellipse(spark, sf_dir):
-    plan = lambda s: ev.ellipse_counts(ev.event_points(spark, sf_dir, stream=s), ENDS, 7000.0)
-    return _closed(plan(False), ev.drained(plan(True)), ["start"]).select(F.unix_micros("start").alias("start_us"), "inside")
+    return ev.drained(ev.ellipse_counts(_stream(spark, sf_dir), ENDS, 7000.0)).select(F.unix_micros("start").alias("start_us"), "inside")
 
 
 @query(
@@ -48,8 +52,7 @@ def stream_tumbling_ellipse(spark, sf_dir):
     "SELECT epoch_us(s) AS start_us, id, round(d, 6) AS distance FROM w QUALIFY row_number() OVER (PARTITION BY s ORDER BY d, id) = 1",
 )
 def stream_sliding_nearest(spark, sf_dir):
-    plan = lambda s: ev.nearest_to_chord(ev.event_points(spark, sf_dir, stream=s), ENDS)
-    return _closed(plan(False), ev.drained(plan(True)), ["start"]).select(F.unix_micros("start").alias("start_us"), "id", F.round("distance", 6).alias("distance"))
+    return ev.drained(ev.nearest_to_chord(_stream(spark, sf_dir), ENDS)).select(F.unix_micros("start").alias("start_us"), "id", F.round("distance", 6).alias("distance"))
 
 
 @query(
@@ -62,8 +65,7 @@ def stream_sliding_nearest(spark, sf_dir):
     f"SELECT e.user_id, epoch_us(start) AS start_us, n, round({o.dist('a.x,a.y', 'z.x,z.y')}, 6) AS extent FROM e JOIN a USING (user_id, s) JOIN z USING (user_id, s)",
 )
 def stream_session_extent(spark, sf_dir):
-    plan = lambda s: ev.session_extent(ev.event_points(spark, sf_dir, stream=s))
-    return _closed(plan(False), ev.drained(plan(True)), ["user_id", "start"]).select("user_id", F.unix_micros("start").alias("start_us"), "n", F.round("extent", 6).alias("extent"))
+    return ev.drained(ev.session_extent(_stream(spark, sf_dir))).select("user_id", F.unix_micros("start").alias("start_us"), "n", F.round("extent", 6).alias("extent"))
 
 
 @query("stream_standing_request", _EV + f"SELECT user_id, id, round({o.segment(*_CHORD)}, 6) AS distance FROM p QUALIFY row_number() OVER (PARTITION BY user_id ORDER BY {o.segment(*_CHORD)}, id) = 1")
@@ -80,6 +82,36 @@ def stream_static_join(spark, sf_dir):
     return ev.drained(joined.groupBy("nation").agg(F.count("*").alias("events")), "complete")
 
 
+@query("stream_followed_by", "SELECT a.event_id AS first_id, b.event_id AS next_id FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 1 hour WHERE a.event_type = 'view' AND b.event_type <> 'view'")
+def stream_followed_by(spark, sf_dir):
+    kinds = _t(spark, sf_dir, "events").select(F.col("event_id").alias("id"), "event_type")
+    # The kind comes from a join with the static table.
+    side = lambda test: ev.event_points(spark, sf_dir).join(kinds, "id").where(test)
+    return ev.drained(ev.followed_by(side("event_type = 'view'"), side("event_type <> 'view'")))
+
+
+@query("stream_deduplicated", "SELECT event_id AS id FROM events")
+def stream_deduplicated(spark, sf_dir):
+    once = ev.event_points(spark, sf_dir)
+    return ev.drained(ev.deduplicated(once.unionByName(ev.event_points(spark, sf_dir)))).select("id")
+
+
+@query("stream_late_rows", "WITH c AS (SELECT min(epoch_us(ts)) + (max(epoch_us(ts)) - min(epoch_us(ts))) // 2 AS cut FROM events)\nSELECT epoch_us(time_bucket(INTERVAL 1 hour, ts)) AS start_us, count(*) AS inside FROM events, c WHERE epoch_us(ts) >= cut GROUP BY 1")
+def stream_late_rows(spark, sf_dir):
+    """The later half of the events comes first; the earlier half is behind the watermark and dropped."""
+    rows = ev.event_points(spark, sf_dir, stream=False)
+    folder = f"{shared_folder(spark)}/late-{uuid.uuid4().hex}"
+    cut = rows.agg((F.min(F.unix_micros("ts")) + F.expr("(max(unix_micros(ts)) - min(unix_micros(ts))) div 2")).alias("cut"))
+    parted = rows.crossJoin(F.broadcast(cut)).withColumn("late", F.unix_micros("ts") < F.col("cut")).drop("cut")
+    last = rows.agg((F.max("ts") + F.expr("INTERVAL 30 DAYS")).alias("ts")).select(*(F.lit(-1).cast(f.dataType).alias(f.name) if f.name != "ts" else F.col("ts") for f in rows.schema))
+    # Files are taken in order of their time; a batch's watermark judges the rows of the batch after the next.
+    for i, part in enumerate((parted.where("not late").drop("late"), last, parted.where("late").drop("late"))):
+        part.coalesce(1).write.parquet(f"{folder}/{i}")
+        time.sleep(1.1)
+    stream = spark.readStream.schema(rows.schema).option("maxFilesPerTrigger", 1).parquet(f"{folder}/*")
+    return ev.drained(ev.ellipse_counts(stream, ENDS, 1e9)).select(F.unix_micros("start").alias("start_us"), "inside")
+
+
 # Relational operators ---------------------------------------------------------------------------
 
 
@@ -166,3 +198,121 @@ def op_full_outer_labels(spark, sf_dir):
 def op_route_text(spark, sf_dir):
     turns = F.sort_array(F.collect_list(F.struct("turn", "role")))
     return _t(spark, sf_dir, "conversations").groupBy("conv_id").agg(F.array_join(F.transform(turns, lambda t: t["role"]), ">").alias("path"))
+
+
+@query("op_grouping_sets", "SELECT coalesce(c_mktsegment, 'all') AS segment, coalesce(c_nationkey, -1) AS nation, count(*) AS n FROM customer GROUP BY GROUPING SETS ((c_mktsegment), (c_nationkey), ())")
+def op_grouping_sets(spark, sf_dir):
+    _t(spark, sf_dir, "customer").createOrReplaceTempView("way_customer")
+    return spark.sql("SELECT coalesce(c_mktsegment, 'all') AS segment, coalesce(c_nationkey, -1) AS nation, count(*) AS n FROM way_customer GROUP BY GROUPING SETS ((c_mktsegment), (c_nationkey), ())")
+
+
+@query("op_map_counters", "SELECT user_id, count(*) FILTER (WHERE event_type = 'view') * 10 AS views, count(DISTINCT event_type) AS kinds FROM events GROUP BY user_id")
+def op_map_counters(spark, sf_dir):
+    """Counters of a user as a map from kind to count, scaled and read back."""
+    each = _t(spark, sf_dir, "events").groupBy("user_id", "event_type").agg(F.count("*").alias("n"))
+    maps = each.groupBy("user_id").agg(F.map_from_entries(F.sort_array(F.collect_list(F.struct("event_type", "n")))).alias("m"))
+    tens = F.transform_values("m", lambda k, v: v * 10)
+    only = F.map_filter(tens, lambda k, v: k == "view")
+    return maps.select("user_id", F.coalesce(F.element_at(only, "view"), F.lit(0)).alias("views"), F.cardinality(F.map_keys("m")).cast("long").alias("kinds"))
+
+
+@query("op_json_props", "SELECT event_id, CAST(json_extract(CAST(props AS VARCHAR), '$.k') AS BIGINT) AS k FROM events")
+def op_json_props(spark, sf_dir):
+    parsed = F.from_json("props", "k long")
+    return _t(spark, sf_dir, "events").select("event_id", F.coalesce(parsed["k"], F.get_json_object("props", "$.k").cast("long")).alias("k"))
+
+
+@query("op_route_json", "SELECT conv_id, string_agg(CAST(turn AS VARCHAR), ',' ORDER BY turn) AS turns FROM conversations GROUP BY conv_id")
+def op_route_json(spark, sf_dir):
+    """Ordered structs to JSON and back."""
+    rows = _t(spark, sf_dir, "conversations").groupBy("conv_id").agg(F.to_json(F.sort_array(F.collect_list(F.struct("turn", "role")))).alias("j"))
+    back = F.from_json("j", "array<struct<turn:int,role:string>>")
+    return rows.select("conv_id", F.array_join(F.transform(back, lambda t: t["turn"].cast("string")), ",").alias("turns"))
+
+
+@query("op_analytic_windows", "SELECT c_custkey, first_value(c_custkey) OVER w AS first_key, last_value(c_custkey) OVER w AS last_key, nth_value(c_custkey, 2) OVER w AS second_key, coalesce(lead(c_custkey) OVER (PARTITION BY c_nationkey ORDER BY c_acctbal, c_custkey), -1) AS next_key, round(cume_dist() OVER (PARTITION BY c_nationkey ORDER BY c_acctbal, c_custkey), 6) AS share FROM customer WINDOW w AS (PARTITION BY c_nationkey ORDER BY c_acctbal, c_custkey ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)")
+def op_analytic_windows(spark, sf_dir):
+    w = Window.partitionBy("c_nationkey").orderBy("c_acctbal", "c_custkey")
+    whole = w.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    k = F.col("c_custkey")
+    return _t(spark, sf_dir, "customer").select(k, F.first(k).over(whole).alias("first_key"), F.last(k).over(whole).alias("last_key"), F.nth_value(k, 2).over(whole).alias("second_key"), F.coalesce(F.lead(k).over(w), F.lit(-1)).alias("next_key"), F.round(F.cume_dist().over(w), 6).alias("share"))
+
+
+@query("op_window_frames", "SELECT event_id, round(avg(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 2 PRECEDING AND CURRENT ROW), 6) AS moving, count(*) OVER (PARTITION BY user_id ORDER BY epoch_us(ts) RANGE BETWEEN 3600000000 PRECEDING AND CURRENT ROW) AS last_hour FROM events")
+def op_window_frames(spark, sf_dir):
+    rows = Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(-2, 0)
+    span = Window.partitionBy("user_id").orderBy("us").rangeBetween(-3_600_000_000, 0)
+    events = _t(spark, sf_dir, "events").withColumn("us", F.unix_micros(F.to_timestamp("ts")))
+    return events.select("event_id", F.round(F.avg("value").over(rows), 6).alias("moving"), F.count("*").over(span).alias("last_hour"))
+
+
+@query("op_aggregate_function", "SELECT c_nationkey, round(sqrt(avg(c_acctbal * c_acctbal)), 6) AS quadratic_mean FROM customer GROUP BY c_nationkey")
+def op_aggregate_function(spark, sf_dir):
+    """A user-defined aggregate over Arrow batches."""
+
+    @F.pandas_udf("double")
+    def quadratic_mean(v: pd.Series) -> float:
+        return float((v.astype(float) ** 2).mean() ** 0.5)
+
+    return _t(spark, sf_dir, "customer").groupBy("c_nationkey").agg(F.round(quadratic_mean("c_acctbal"), 6).alias("quadratic_mean"))
+
+
+@query("op_file_formats", "SELECT f AS format, (SELECT count(*) FROM nation) AS rows, (SELECT CAST(sum(n_nationkey) AS BIGINT) FROM nation) AS keys FROM (VALUES ('csv'), ('json'), ('orc'), ('parquet')) t(f)")
+def op_file_formats(spark, sf_dir):
+    """A table written and read in every format, with its schema given."""
+    rows = _t(spark, sf_dir, "nation").select("n_nationkey", "n_name", "n_regionkey")
+    folder = f"{shared_folder(spark)}/formats-{uuid.uuid4().hex}"
+    out = None
+    for kind in ("csv", "json", "orc", "parquet"):
+        rows.write.format(kind).partitionBy("n_regionkey").save(f"{folder}/{kind}")
+        back = spark.read.format(kind).schema(rows.schema).load(f"{folder}/{kind}").agg(F.lit(kind).alias("format"), F.count("*").alias("rows"), F.sum("n_nationkey").cast("long").alias("keys"))
+        out = back if out is None else out.union(back)
+    return out
+
+
+@query("op_bucketed_join", "SELECT count(*) AS n, round(sum(o_totalprice), 2) AS total FROM orders JOIN customer ON o_custkey = c_custkey WHERE c_acctbal > 0")
+def op_bucketed_join(spark, sf_dir):
+    """Both sides bucketed by the join key: the join needs no exchange."""
+    tag = uuid.uuid4().hex[:12]
+    sides = {f"way_orders_{tag}": _t(spark, sf_dir, "orders").select(F.col("o_custkey").alias("key"), "o_totalprice"), f"way_customers_{tag}": _t(spark, sf_dir, "customer").select(F.col("c_custkey").alias("key"), "c_acctbal")}
+    for name, rows in sides.items():
+        rows.write.bucketBy(8, "key").sortBy("key").format("parquet").option("path", f"{shared_folder(spark)}/{name}").saveAsTable(name)
+    a, b = (spark.table(n) for n in sides)
+    return a.hint("merge").join(b.where("c_acctbal > 0"), "key").agg(F.count("*").alias("n"), F.round(F.sum("o_totalprice"), 2).alias("total"))
+
+
+@query("op_approximate_counts", "SELECT true AS near_distinct, true AS near_median")
+def op_approximate_counts(spark, sf_dir):
+    """Approximate distinct counts and quantiles, held against the exact ones."""
+    o_ = _t(spark, sf_dir, "orders").agg(F.approx_count_distinct("o_custkey", 0.02).alias("a"), F.count_distinct("o_custkey").alias("e"), F.percentile_approx("o_totalprice", 0.5, 10000).alias("pa"), F.percentile("o_totalprice", 0.5).alias("pe"))
+    return o_.select((F.abs(F.col("a") / F.col("e") - 1) < 0.1).alias("near_distinct"), (F.abs(F.col("pa") / F.col("pe") - 1) < 0.01).alias("near_median"))
+
+
+@query("op_join_hints", "SELECT kind, count(*) AS n FROM orders JOIN customer ON o_custkey = c_custkey, (VALUES ('broadcast'), ('merge'), ('shuffle_hash')) t(kind) GROUP BY kind")
+def op_join_hints(spark, sf_dir):
+    orders, customers = _t(spark, sf_dir, "orders").select(F.col("o_custkey").alias("key")), _t(spark, sf_dir, "customer").select(F.col("c_custkey").alias("key"))
+    out = None
+    for kind in ("broadcast", "merge", "shuffle_hash"):
+        own = orders.join(customers.hint(kind), "key").agg(F.lit(kind).alias("kind"), F.count("*").alias("n"))
+        out = own if out is None else out.union(own)
+    return out
+
+
+@query("op_sampling")
+def op_sampling(spark, sf_dir):
+    """A seeded sample, one by strata and one by hash: how many rows of each status."""
+    orders = _t(spark, sf_dir, "orders").select("o_orderkey", "o_orderstatus")
+    kinds = {"sample": orders.sample(0.1, seed=3), "strata": orders.sampleBy("o_orderstatus", {"F": 0.1, "O": 0.1, "P": 1.0}, seed=3), "hash": orders.where(F.pmod(F.xxhash64("o_orderkey"), F.lit(10)) == 0)}
+    out = None
+    for kind, rows in kinds.items():
+        own = rows.groupBy("o_orderstatus").agg(F.count("*").alias("n")).withColumn("kind", F.lit(kind))
+        out = own if out is None else out.unionByName(own)
+    return out
+
+
+@query("op_plan_text", "SELECT true AS pushed, true AS pruned")
+def op_plan_text(spark, sf_dir):
+    """What the optimizer's plan says of a filter over two of a table's columns."""
+    plan = _t(spark, sf_dir, "orders").where(F.col("o_orderkey") < 100).select("o_orderkey", "o_totalprice")._jdf.queryExecution().toString()
+    pushed, pruned = "PushedFilters: [IsNotNull(o_orderkey), LessThan(o_orderkey,100)]" in plan, "ReadSchema: struct<o_orderkey:bigint,o_totalprice:double>" in plan
+    return spark.range(1).select(F.lit(pushed).alias("pushed"), F.lit(pruned).alias("pruned"))
