@@ -50,8 +50,42 @@ def best_stop_routes(near: kernels.Near, sx, sy, dx, dy, k: int, count: int, gai
     return [(-c, route) for c, _, route in sorted(heap, reverse=True)]
 
 
+def best_autonomy_routes(near: kernels.Near, sx, sy, dx, dy, a: float, count: int, bound: float = kernels.INF) -> list[tuple[float, list[int]]]:
+    """The ``count`` shortest simple routes with hops of at most ``a`` and length at most ``bound``.
+
+    Prefixes leave the heap by length so far plus straight distance to go, so finished routes come in order.
+    """
+    rest = kernels.distance(near.x, near.y, dx, dy)
+    heap: list[tuple[float, tuple[int, ...], tuple[int, ...], float, bool]] = [(float(kernels.distance(sx, sy, dx, dy)), (), (), 0.0, False)]
+    out: list[tuple[float, list[int]]] = []
+    while heap and len(out) < count:
+        least, _, path, g_, done = heapq.heappop(heap)
+        if done:
+            out.append((g_, list(path)))
+            continue
+        x, y = (sx, sy) if not path else (float(near.x[path[-1]]), float(near.y[path[-1]]))
+        last = float(kernels.distance(x, y, dx, dy))
+        ids = lambda p: tuple(int(near.ids[i]) for i in p)
+        if last <= a and g_ + last <= bound:
+            heapq.heappush(heap, (g_ + last, ids(path), path, g_ + last, True))
+        hop = kernels.distance(near.x, near.y, x, y)
+        for p in np.flatnonzero((hop <= a) & (g_ + hop + rest <= bound)).tolist():
+            if p not in path:
+                heapq.heappush(heap, (float(g_ + hop[p] + rest[p]), ids((*path, p)), (*path, p), float(g_ + hop[p]), False))
+    return out
+
+
+def refuelled_route(near: kernels.Near, sx, sy, dx, dy, a: float, boost: np.ndarray, bound: float = kernels.INF) -> tuple[list[int] | None, float]:
+    """The shortest route where a hop from a point may be longer than ``a`` by what that point adds.
+
+    A route without refuelling is one with it, so the plain heuristics' lengths still bound the ellipse.
+    """
+    found, length, _ = kernels.exact_autonomy(near, sx, sy, dx, dy, a, bound, True, boost)
+    return found, length
+
+
 def top_routes(survivors: DataFrame, requests: DataFrame, count: int, gain: str | None = None) -> DataFrame:
-    """``request_id, rank, cost, route`` (ids) of each request's ``count`` cheapest routes with ``stops`` stops.
+    """``request_id, rank, cost, route`` (ids) of each request's ``count`` cheapest routes with ``stops`` stops, or shortest ones with its ``autonomy``.
 
     ``survivors(request_id, id, x, y)`` must hold every point of an ellipse as long as the count-th
     known length (plus, with gains, the sum of the ``stops`` largest gains), else routes could be lost.
@@ -64,7 +98,10 @@ def top_routes(survivors: DataFrame, requests: DataFrame, count: int, gain: str
             own = own.iloc[order].reset_index(drop=True)
             near = kernels.Near(own["id"].to_numpy(np.int64), own["x"].to_numpy(float), own["y"].to_numpy(float))
             worth = own["gain"].to_numpy(float) if gain else None
-            found = best_stop_routes(near, r.sx, r.sy, r.dx, r.dy, int(r.stops), count, worth)
+            if not pd.isna(r.autonomy):
+                found = best_autonomy_routes(near, r.sx, r.sy, r.dx, r.dy, r.autonomy, count)
+            else:
+                found = best_stop_routes(near, r.sx, r.sy, r.dx, r.dy, int(r.stops), count, worth)
             out += [(r.request_id, i + 1, cost, [int(near.ids[p]) for p in route]) for i, (cost, route) in enumerate(found)]
         return pd.DataFrame(out, columns=["request_id", "rank", "cost", "route"])
 

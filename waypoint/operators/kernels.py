@@ -202,15 +202,17 @@ def split_segments(near: Near, sx, sy, dx, dy, a: float, budget: int = 2000) ->
     return out
 
 
-def exact_autonomy(near: Near, sx, sy, dx, dy, a: float, bound: float = INF, use_remainder: bool = True) -> tuple[list[int] | None, float, int]:
+def exact_autonomy(near: Near, sx, sy, dx, dy, a: float, bound: float = INF, use_remainder: bool = True, boost: np.ndarray | None = None) -> tuple[list[int] | None, float, int]:
     """Shortest route with hops of at most ``a`` and length below ``bound``: positions or None, length, points expanded.
 
-    Best first by length so far plus straight distance to go; neighbours come from a grid of side ``a``.
+    Best first by length so far plus straight distance to go; neighbours come from a grid whose side is the
+    longest hop. ``boost`` lengthens the hops that start at a point (a place to refuel); the source has none.
     """
+    most = a + (float(boost.max()) if boost is not None and len(boost) else 0.0)
     if distance(sx, sy, dx, dy) <= a:
         return [], float(distance(sx, sy, dx, dy)), 0
     cells: dict[tuple[int, int], list[int]] = {}
-    cx, cy = np.floor(near.x / a).astype(int), np.floor(near.y / a).astype(int)
+    cx, cy = np.floor(near.x / most).astype(int), np.floor(near.y / most).astype(int)
     for i, c in enumerate(zip(cx.tolist(), cy.tolist(), strict=True)):
         cells.setdefault(c, []).append(i)
     grid = {c: np.array(v) for c, v in cells.items()}
@@ -230,10 +232,10 @@ def exact_autonomy(near: Near, sx, sy, dx, dy, a: float, bound: float = INF, use
             closed[e] = True
         ex, ey, g = (sx, sy, 0.0) if e < 0 else (float(near.x[e]), float(near.y[e]), float(best[e]))
         expanded += 1
-        last = float(distance(ex, ey, dx, dy))
-        if last <= a and g + last < goal:
+        last, own = float(distance(ex, ey, dx, dy)), a if e < 0 or boost is None else a + float(boost[e])
+        if last <= own and g + last < goal:
             goal, goal_from = g + last, e
-        gx, gy = int(np.floor(ex / a)), int(np.floor(ey / a))
+        gx, gy = int(np.floor(ex / most)), int(np.floor(ey / most))
         around = [grid[c] for i in (-1, 0, 1) for j in (-1, 0, 1) if (c := (gx + i, gy + j)) in grid]
         if not around:
             continue
@@ -241,7 +243,7 @@ def exact_autonomy(near: Near, sx, sy, dx, dy, a: float, bound: float = INF, use
         p = p[~closed[p]]
         hop = distance(near.x[p], near.y[p], ex, ey)
         reached = g + hop
-        use = (hop <= a) & (reached < best[p]) & (reached + rest[p] < goal)
+        use = (hop <= own) & (reached < best[p]) & (reached + rest[p] < goal)
         p, reached = p[use], reached[use]
         best[p], parent[p] = reached, e
         for i, r in zip(p.tolist(), reached.tolist(), strict=True):

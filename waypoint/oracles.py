@@ -97,8 +97,8 @@ def split(a: float) -> str:
 
 def inserted(k: int, key: str) -> str:
     at = ("p.x,p.y", "r.route[j].x,r.route[j].y", "r.route[j + 1].x,r.route[j + 1].y")
-    value = segment(*at) if key == "diversion" else focal(*at)
     detour = f"{focal(*at)} - {dist(at[1], at[2])}"
+    value = segment(*at) if key == "diversion" else focal(*at) if key == "focal_sum" else detour
     return (
         f", r AS (SELECT 0 AS i, {_END} AS route FROM e UNION ALL\n"
         "SELECT i + 1, list_concat(list_concat(route[1:j], [{'id': id, 'x': x, 'y': y}]), route[j + 1:]) FROM (\n"
@@ -230,15 +230,15 @@ def autonomy_sweep(name: str, targets: tuple[float, ...], autonomies: tuple[floa
 PATH = "\nSELECT CAST(seq AS INTEGER) AS seq, id AS point_id, round(x, 6) AS x, round(y, 6) AS y FROM path"
 
 
-def shortest(a: float, share: float, ellipse: str = "") -> str:
+def shortest(a: float, share: float, ellipse: str = "", more: str = "") -> str:
     """Least length per point by keyed recursion inside an ellipse ``share`` times the chord long."""
     hop = dist("p.x,p.y", "l.x,l.y")
     return (
         f", inside AS (SELECT id, x, y, dx, dy, {dist('x,y', 'dx,dy')} AS rest, chord FROM f WHERE {ellipse or f'focal <= chord * {share!r}'} AND {_FREE}),\n"
         f"l(id, x, y, g) USING KEY (id) AS (SELECT CAST(-1 AS BIGINT), sx, sy, 0e0 FROM e UNION\n"
-        f"SELECT p.id, p.x, p.y, min(l.g + {hop}) FROM l JOIN inside p ON {hop} <= {float(a)!r} LEFT JOIN recurring.l o ON o.id = p.id\n"
+        f"SELECT p.id, p.x, p.y, min(l.g + {hop}) FROM l JOIN inside p ON {hop} <= {float(a)!r}{more} LEFT JOIN recurring.l o ON o.id = p.id\n"
         f"WHERE l.g + {hop} + p.rest <= p.chord * {share!r} AND (o.g IS NULL OR l.g + {hop} < o.g) GROUP BY p.id, p.x, p.y),\n"
-        f"best AS (SELECT min(g + {dist('l.x,l.y', 'e.dx,e.dy')}) AS l_exact FROM l, e WHERE {dist('l.x,l.y', 'e.dx,e.dy')} <= {float(a)!r})"
+        f"best AS (SELECT min(g + {dist('l.x,l.y', 'e.dx,e.dy')}) AS l_exact FROM l, e WHERE {dist('l.x,l.y', 'e.dx,e.dy')} <= {float(a)!r}{more})"
     )
 
 

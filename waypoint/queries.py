@@ -8,14 +8,17 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 from . import oracles as o
 from .functions import geometry as g
 from .functions.geometry import register_sql
+from .operators import kernels
 from .operators import nearest as nn
-from .operators.extras import nth_insertion_bound, tighten_bound, top_routes
+from .operators.extras import nth_insertion_bound, refuelled_route, tighten_bound, top_routes
 from .operators.framework import exact_routes, find_routes, initial_routes, route_rows
 from .operators.rounds import reachable
 from .plans import scan
@@ -353,7 +356,7 @@ for _k in (3, 4, 5, 6, 7):
             query(f"exact_stops_walk_{tail}", o.over(_name, o.walks(_k, 1.003 if _name == "orders" else 1.01) + o.LENGTH))(lambda s, d, n=_name, k=_k: _exact_length(s, d, n, "stops_by_diversion", stops=k, repeats="allow"))
 
 query("stops_by_diversion_per_edge_orders", o.over("orders", o.inserted(4, "diversion") + o.PATH, recursive=True))(lambda s, d: _initial_path(s, d, "orders", "stops_by_diversion_per_edge", stops=4))
-query("stops_by_detour_orders")(lambda s, d: _initial_path(s, d, "orders", "stops_by_detour", stops=5))
+query("stops_by_detour_orders", o.over("orders", o.inserted(5, "detour") + o.PATH, recursive=True))(lambda s, d: _initial_path(s, d, "orders", "stops_by_detour", stops=5))
 query("exact_stops_rounds_orders", o.over("orders", o.walks(4, 1.003) + o.LENGTH))(lambda s, d: _exact_length(s, d, "orders", "stops_by_diversion", stops=4, repeats="allow", engine="rounds"))
 
 @query("reachable_rounds_customer", o.over("customer", _REACHED.replace("SELECT CASE WHEN", "SELECT").replace("> 0 THEN 'found' ELSE 'infeasible' END AS status", "> 0 AS feasible"), recursive=True))
@@ -413,7 +416,8 @@ def _pipeline_sql(first: str, exact: str) -> str:
         first + f",\nlong AS (SELECT sum({hop}) AS l_initial FROM (SELECT x, y, lag(x) OVER (ORDER BY seq) AS px, lag(y) OVER (ORDER BY seq) AS py FROM path) h WHERE px IS NOT NULL),\n"
         + exact.removeprefix(", ")
         + "\nSELECT round(l_initial, 6) AS l_initial, round(l_exact, 6) AS l_exact, (SELECT count(*) FROM f, long WHERE focal <= l_initial * (1e0 + 1e-12) AND id <> s_id AND id <> d_id) AS n_survivors, "
-        "CASE WHEN round(l_exact, 9) < round(l_initial, 9) THEN 'found' ELSE 'initial_is_optimal' END AS status FROM long, best",
+        "CASE WHEN round(l_exact, 9) < round(l_initial, 9) THEN 'found' ELSE 'initial_is_optimal' END AS status, round(100e0 * (l_initial / l_exact - 1e0), 5) AS deviation_pct, "
+        "round(100e0 * (1e0 - (SELECT count(*) FROM f, long WHERE focal <= l_initial * (1e0 + 1e-12) AND id <> s_id AND id <> d_id) / (SELECT count(*) FROM p)), 6) AS prune_pct FROM long, best",
         recursive=True,
     )
 
@@ -421,7 +425,7 @@ def _pipeline_sql(first: str, exact: str) -> str:
 def _pipeline(spark, sf_dir, method, autonomy=None, stops=None) -> DataFrame:
     index, requests = _one(spark, sf_dir, "orders", method, autonomy, stops)
     summary, _ = find_routes(index, requests, repeats="allow")
-    return summary.select(r6("l_initial").alias("l_initial"), r6("l_exact").alias("l_exact"), "n_survivors", "status")
+    return summary.select(r6("l_initial").alias("l_initial"), r6("l_exact").alias("l_exact"), "n_survivors", "status", F.round("deviation_pct", 5).alias("deviation_pct"), r6("prune_pct").alias("prune_pct"))
 
 
 query("route_pipeline_autonomy", _pipeline_sql(o.greedy(400.0), o.shortest(400.0, 1.05)))(lambda s, d: _pipeline(s, d, "greedy_reach", 400.0))
@@ -434,10 +438,10 @@ def route_pipeline_best(spark, sf_dir):
     return find_routes(index, requests)[0].select("request_id", "status", "method", r6("l_initial").alias("l_initial"), r6("l_exact").alias("l_exact"))
 
 
-@query("route_approximate_only")
+@query("route_approximate_only", o.over("orders", o.inserted(5, "focal_sum") + o.PATH, recursive=True))
 def route_approximate_only(spark, sf_dir):
     index, requests = _one(spark, sf_dir, "orders", "stops_by_focal_sum", stops=5)
-    return find_routes(index, requests, exact=False)[1]
+    return find_routes(index, requests, exact=False)[1].select("seq", "point_id", r6("x").alias("x"), r6("y").alias("y"))
 
 
 _QUALITY = ("method", "value", "requests", "answered", "deviation_pct", "deviation_max", "prune_pct", "n_survivors", "n_stops")
@@ -516,6 +520,41 @@ query("top_routes_supplier", o.over("supplier", _PAIRS.format(cost=_TWO)))(lambd
 query("weighted_points_customer", o.over("customer", _PAIRS.format(cost=f"{_TWO} - (a.id % 7) * 20e0 - (b.id % 7) * 20e0")))(lambda s, d: _best_pairs(s, d, "customer", (F.col("id") % 7) * 20.0, 120.0))
 
 
+_SIMPLE = (
+    f", n AS (SELECT p.id, p.x, p.y, {o.dist('p.x,p.y', 'dx,dy')} AS rest, {o.dist('sx,sy', 'dx,dy')} * 1.15e0 AS most FROM p, e WHERE p.id <> s_id AND p.id <> d_id),\n"
+    "w AS (SELECT sx AS x, sy AS y, 0e0 AS g, CAST([] AS BIGINT[]) AS route FROM e UNION ALL\n"
+    f"SELECT n.x, n.y, w.g + {o.dist('n.x,n.y', 'w.x,w.y')}, list_append(w.route, n.id) FROM w, n WHERE {o.dist('n.x,n.y', 'w.x,w.y')} <= 2000e0 AND NOT list_contains(w.route, n.id) AND w.g + {o.dist('n.x,n.y', 'w.x,w.y')} + n.rest <= n.most),\n"
+    f"c AS (SELECT g + {o.dist('w.x,w.y', 'e.dx,e.dy')} AS cost, route FROM w, e WHERE {o.dist('w.x,w.y', 'e.dx,e.dy')} <= 2000e0 AND g + {o.dist('w.x,w.y', 'e.dx,e.dy')} <= {o.dist('e.sx,e.sy', 'e.dx,e.dy')} * 1.15e0)\n"
+    "SELECT CAST(row_number() OVER (ORDER BY cost, route) AS INTEGER) AS rank, round(cost, 6) AS cost, array_to_string(route, '>') AS route FROM c ORDER BY cost, route LIMIT 5"
+)
+
+
+@query("top_routes_autonomy_supplier", o.over("supplier", _SIMPLE, recursive=True))
+def top_routes_autonomy_supplier(spark, sf_dir):
+    index, requests = _one(spark, sf_dir, "supplier", "greedy_reach", 2000.0)
+    region = requests.withColumn("length", g.dist("sx", "sy", "dx", "dy") * 1.15)
+    own = scan.ellipse_join(index, region.select("request_id", "sx", "sy", "dx", "dy", "length", "s_id", "d_id")).where("id <> s_id and id <> d_id")
+    found = top_routes(own, requests.drop("pair", "target"), 5)
+    return found.select("rank", r6("cost").alias("cost"), F.array_join(F.transform("route", lambda i: i.cast("string")), ">").alias("route"))
+
+
+@query("refuelling_points_customer", o.over("customer", o.shortest(700.0, 1.5, "true", " + CASE WHEN l.id < 0 THEN 0e0 ELSE (l.id % 5) * 100e0 END") + o.LENGTH, recursive=True))
+def refuelling_points_customer(spark, sf_dir):
+    """Points that change the range: a hop from a point may be longer by what the point adds."""
+    _, requests = _one(spark, sf_dir, "customer", "greedy_reach", 700.0)
+
+    def solve(key, asked, own):
+        near = kernels.Near(own["id"].to_numpy(np.int64), own["x"].to_numpy(float), own["y"].to_numpy(float))
+        r = asked.iloc[0]
+        near = near.without(r["s_id"], r["d_id"])
+        _, length = refuelled_route(near, r["sx"], r["sy"], r["dx"], r["dy"], r["autonomy"], (near.ids % 5) * 100.0)
+        return pd.DataFrame({"l_exact": [round(length, 6)]})
+
+    asked = requests.select("request_id", "s_id", "d_id", "sx", "sy", "dx", "dy", "autonomy")
+    own = scan.ellipse_join(stored(spark, sf_dir, "customer")[0], asked.withColumn("length", g.dist("sx", "sy", "dx", "dy") * 1.5)).select(F.col("request_id").alias("of_request"), "id", "x", "y")
+    return asked.groupBy("request_id").cogroup(own.groupBy("of_request")).applyInPandas(solve, "l_exact double")
+
+
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Exact routes with hops of at most 600 for the ten reference pairs over ``orders``."""
     index, p = stored(spark, sf_dir, "orders")
