@@ -253,6 +253,83 @@ def test_op8_best_fit():
     assert len(out) == sum(x // 2048 for x in lens) + len(rooms)
 
 
+def test_op4_full_blocks_ties_and_exactness(spark, monkeypatch):
+    """Several blocks of rows and of queries, of which few are compared exactly; equal distances over blocks go to the smaller id."""
+    rng = np.random.default_rng(8)
+    v = rng.normal(size=(9000, 16)) * rng.uniform(0.5, 2, 16)
+    v[4000:4004] = v[100]
+    df = spark.createDataFrame([(int(i), x.tolist()) for i, x in enumerate(v)], "vec_id long, embedding array<double>").repartition(3)
+    for name, value in (("ROW_BLOCK", 1000), ("QUERY_BLOCK", 30)):
+        monkeypatch.setattr(neighbours, name, value)
+    asked = range(0, 9000, 100)
+    want = {}
+    for q in asked:
+        d = np.sqrt(((v - v[q]) ** 2).sum(1))
+        d[q] = np.inf
+        want[q] = np.lexsort((np.arange(9000), d))[:10].tolist()
+    for rerank, least in ((64, 0.9), (1000, 1.0)):
+        got = defaultdict(list)
+        for r in sorted(neighbours.nearest(df, df.where("vec_id % 100 = 0"), rerank=rerank).collect(), key=lambda r: r["rank"]):
+            got[r["query_id"]].append(r["vec_id"])
+        assert sum(len(set(got[q]) & set(want[q])) for q in asked) >= least * 10 * len(want)
+    assert got == want and got[100][:4] == [4000, 4001, 4002, 4003]
+
+
+def plain_score(model, text):
+    """A document's toxicity score by loops: words, windows, both directions, attention, head."""
+    words = re.findall("(?:[0-9A-Za-z]|[^\x00-\x7f])+", text)
+    low = [w.translate(LOWER).encode() for w in words]
+    keys = toxicity._words(__import__("pyarrow").array([text]))[4]
+    if not words:
+        return 0.0
+    p, h = model.p, toxicity.HIDDEN
+    sig = lambda x: 1 / (1 + np.exp(-x))
+    vectors = []
+    for key, w in zip(keys, low, strict=True):
+        marked = lambda i, w=w: w[i] if 0 <= i < len(w) else 1
+        grams = []
+        for i in range(len(w)):
+            three = marked(i - 1) << 16 | marked(i) << 8 | marked(i + 1)
+            grams += [three, marked(i - 2) << 32 | three << 8 | marked(i + 2) | 1 << 40]
+        buckets = (toxicity.mix(np.array(grams, np.uint64)) % np.uint64(toxicity.GRAMS)).astype(int)
+        vectors.append(np.concatenate([p["word"][model.rows(np.array([key]))[0]], p["char"][buckets].sum(0) / np.sqrt(len(grams))]))
+    logits, at = [], 0
+    while at == 0 or at < len(words) - toxicity.WINDOW + toxicity.STRIDE:
+        own = vectors[at : at + toxicity.WINDOW]
+        sides = {}
+        for side, seq in (("f", own), ("b", own[::-1])):
+            state, out = np.zeros(h), []
+            for x in seq:
+                gate, u = x @ p[f"W{side}"] + p[f"b{side}"], state @ p[f"U{side}"]
+                z, r = sig(gate[:h] + u[:h]), sig(gate[h : 2 * h] + u[h : 2 * h])
+                new = np.tanh(gate[2 * h :] + r * (u[2 * h :] + p[f"c{side}"]))
+                state = z * state + (1 - z) * new
+                out.append(state)
+            sides[side] = out if side == "f" else out[::-1]
+        hidden = [np.concatenate(x) for x in zip(sides["f"], sides["b"], strict=True)]
+        weight = np.exp([np.tanh(x @ p["A"] + p["a"]) @ p["v"] for x in hidden])
+        logits.append(sum(w * x for w, x in zip(weight / weight.sum(), hidden, strict=True)) @ p["o"] + p["d"][0])
+        at += toxicity.STRIDE
+    top = sorted(logits, reverse=True)
+    centre, scale, w, bias = model.head
+    return float(sig((np.array([top[0], top[min(1, len(top) - 1)], np.mean([sig(x) for x in logits]), np.log(len(logits))]) - centre) / scale @ w + bias))
+
+
+def test_op10_scores_are_the_plain_ones():
+    import pyarrow as pa
+
+    rng = random.Random(9)
+    words = ["word", "bad!", "Naïve", "x1", "über", "a", "thing,"] + ["".join(rng.choice("abcdefg") for _ in range(6)) for _ in range(40)]
+    texts_ = [" ".join(rng.choice(words) for _ in range(n)) for n in (0, 1, 5, 127, 128, 129, 224, 225, 700)]
+    hashes = toxicity._words(pa.array(texts_))[4]
+    model = toxicity.Model(np.unique(hashes)[:20], np.linspace(-1, 1, 20), np.zeros(toxicity.GRAMS))
+    draw = np.random.default_rng(1)
+    for k in model.p:
+        model.p[k] = draw.normal(0, 0.5, model.p[k].shape).astype(np.float32)
+    model.head = (np.array([0.1, 0.2, 0.3, 0.4]), np.array([1.0, 2.0, 0.5, 1.5]), np.array([1.0, -0.5, 2.0, 0.3]), 0.2)
+    assert model.scores(pa.array(texts_)) == pytest.approx([plain_score(model, t) for t in texts_], abs=2e-4)
+
+
 def test_op4_recall_and_rejects(spark):
     rng = np.random.default_rng(1)
     x = rng.normal(size=(3000, 16)).astype(np.float32)

@@ -3,9 +3,9 @@
 Least Euclidean distance is the largest inner product with half the squared norm taken off, so rows
 are quantised for inner products: the part of a row's residual that is parallel to the row changes
 large products most and is penalised ``parallel_weight`` times as much as the rest. Each pair of
-dimensions has 16 centres; two codes share a byte. A scan adds table entries per byte, the best rows of
-every block are compared exactly in double precision, and the best of all blocks stay. Queries go in
-blocks of bounded size, each against all rows.
+dimensions has 16 centres; two codes share a byte. Rows are encoded once and written with their codes. A
+scan adds table entries per byte, the best rows of every block of rows are compared exactly in double
+precision, and the best of all blocks stay. Queries go in blocks of bounded size, each against all rows.
 """
 
 from __future__ import annotations
@@ -19,7 +19,7 @@ from pyspark.sql import functions as F
 
 from .scratch import Scratch
 
-#: Rows the codebooks are fitted on (all rows are indexed), queries to a block, rows to a scan block, rows reranked in it.
+#: Rows the codebooks are fitted on (all rows are indexed), queries to a block, rows to a scan block, rows reranked in it (by default).
 SAMPLE, QUERY_BLOCK, ROW_BLOCK, RERANK = 4096, 1024, 8192, 128
 CENTRES, SPAN, ROUNDS = 16, 2, 4
 #: Products above this share of the norm matter; it sets the weight of the parallel residual.
@@ -103,11 +103,10 @@ def _matrix(column: pa.Array, dim: int) -> np.ndarray:
     return column.flatten().to_numpy(zero_copy_only=False).reshape(-1, dim)
 
 
-def _scan(books: Codebooks, query_ids: np.ndarray, queries: np.ndarray, ids: np.ndarray, rows: np.ndarray, count: int):
+def _scan(books: Codebooks, query_ids: np.ndarray, queries: np.ndarray, ids: np.ndarray, rows: np.ndarray, codes: np.ndarray, count: int, rerank: int):
     """The ``count`` nearest of a block of rows for each query: query positions, ids, distances."""
     order = np.argsort(ids, kind="stable")
-    ids, rows = ids[order], rows[order]
-    codes = books.packed(books.encode(rows)).astype(np.int64)
+    ids, rows, codes = ids[order], rows[order], codes[order].astype(np.int64)
     half = ((rows**2).sum(1) / 2).astype(np.float32)
     found = []
     for lo in range(0, len(queries), 64):
@@ -115,7 +114,7 @@ def _scan(books: Codebooks, query_ids: np.ndarray, queries: np.ndarray, ids: np.
         score = np.broadcast_to(-half, (len(table), len(rows))).copy()
         for j in range(codes.shape[1]):
             score += table[:, j, codes[:, j]]
-        best = np.argsort(-score, axis=1, kind="stable")[:, :RERANK]
+        best = np.argsort(-score, axis=1, kind="stable")[:, :rerank]
         distance = np.sqrt(((rows[best] - queries[lo : lo + 64, None, :]) ** 2).sum(-1))
         distance[ids[best] == query_ids[lo : lo + 64, None]] = np.inf
         top = np.lexsort((ids[best], distance), axis=1)[:, :count]
@@ -125,12 +124,13 @@ def _scan(books: Codebooks, query_ids: np.ndarray, queries: np.ndarray, ids: np.
     return tuple(np.concatenate(x) for x in zip(*found, strict=True))
 
 
-def nearest(rows: DataFrame, queries: DataFrame, count: int = 10, id_col: str = "vec_id", vector_col: str = "embedding") -> DataFrame:
+def nearest(rows: DataFrame, queries: DataFrame, count: int = 10, id_col: str = "vec_id", vector_col: str = "embedding", rerank: int = RERANK) -> DataFrame:
     """``query_id, rank, vec_id, score`` of each query's ``count`` nearest rows but those of its own id.
 
     Vectors that are null, zero, or hold a null or non-finite component take no part, nor do null ids
     or vectors of another length than most. Ties go to the smaller id; a repeated row is a candidate
-    once. Other columns are ignored; without rows or queries the result is empty.
+    once. Other columns are ignored; without rows or queries the result is empty. ``rerank`` rows of
+    every block of ``ROW_BLOCK`` are compared exactly; with ``ROW_BLOCK`` the search is exact.
     """
     spark = rows.sparkSession
     scratch = Scratch(spark, "neighbours")
@@ -145,6 +145,12 @@ def nearest(rows: DataFrame, queries: DataFrame, count: int = 10, id_col: str =
     sample = every.select("v", F.xxhash64("vec_id").alias("draw"), "vec_id").orderBy("draw", "vec_id").limit(SAMPLE).select("v").toArrow()["v"].combine_chunks()
     books = spark.sparkContext.broadcast(Codebooks(_matrix(sample, dim)))
 
+    def code(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            packed = books.value.packed(books.value.encode(_matrix(b.column(1), dim)))
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array([c.tobytes() for c in packed], pa.binary())], ["vec_id", "v", "code"])
+
+    every = scratch.keep(every.mapInArrow(code, "vec_id long, v array<double>, code binary"), "codes")
     blocks = max(1, -(-asked.count() // QUERY_BLOCK))
     parts = []
     for block in range(blocks):
@@ -159,7 +165,8 @@ def nearest(rows: DataFrame, queries: DataFrame, count: int = 10, id_col: str =
             for b in batches:
                 for lo in range(0, b.num_rows, ROW_BLOCK):
                     some = b.slice(lo, ROW_BLOCK)
-                    new = _scan(books.value, query_ids, wanted, some.column(0).to_numpy(), _matrix(some.column(1), dim), count + 1)
+                    codes = np.frombuffer(b"".join(some.column(2).to_pylist()), np.uint8).reshape(some.num_rows, -1)
+                    new = _scan(books.value, query_ids, wanted, some.column(0).to_numpy(), _matrix(some.column(1), dim), codes, count + 1, rerank)
                     q, i, d = (np.concatenate(x) for x in zip(held, new, strict=True))
                     order = np.lexsort((i, d, q))
                     q, i, d = q[order], i[order], d[order]
@@ -185,12 +192,3 @@ def op4_anisotropic_quantisation(spark, sf_dir: str) -> DataFrame:
     rows = spark.read.parquet(f"{sf_dir}/embeddings.parquet")
     return nearest(rows, rows.where(F.col("vec_id") % 100 == 0))
 
-
-ORACLE = """
-WITH v AS (SELECT vec_id, CAST(embedding AS DOUBLE[]) AS e FROM embeddings
-           WHERE embedding IS NOT NULL AND len(list_filter(embedding, lambda c: c IS NULL OR NOT isfinite(c))) = 0 AND len(list_filter(embedding, lambda c: c <> 0)) > 0),
-d AS (SELECT q.vec_id AS query_id, c.vec_id, sqrt(list_sum(list_transform(list_zip(q.e, c.e), lambda p: (p[1] - p[2]) * (p[1] - p[2])))) AS score
-      FROM v q JOIN v c ON q.vec_id % 100 = 0 AND c.vec_id <> q.vec_id),
-r AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score, vec_id) AS k FROM d)
-SELECT query_id, CAST(k AS INTEGER) AS rank, vec_id, score FROM r WHERE k <= 10
-"""
