@@ -100,3 +100,13 @@ def test_op6_seed_keeps_its_window_until_no_neighbour_is_left():
     order = packing.retrieval_order(parts, 1 << 20)
     assert sorted(order) == list(range(1201)) and order[0] == 0
     assert all(i % 2 == 0 for i in order[1:601])
+
+
+def test_op8_query_reads_what_was_written(spark):
+    import zlib
+
+    rows = packing.op8_token_matrices(spark, "/root/testdata/sf0.001").collect()
+    assert len(rows) > 200 and all(r["positions_crc32"] == zlib.crc32(np.arange(r["length"], dtype="<i4").tobytes()) for r in rows)
+    packed = packing.packed_matrices(spark.read.parquet("/root/testdata/sf0.001/documents.parquet")).collect()
+    ids = {(r["sequence_id"], i): zlib.crc32(r["input_ids"][4 * a : 4 * b]) for r in packed for i, (a, b) in enumerate(zip(r["cu_seqlens"], r["cu_seqlens"][1:], strict=False))}
+    assert ids == {(r["sequence_id"], r["segment"]): r["ids_crc32"] for r in rows}

@@ -233,7 +233,8 @@ def packed_matrices(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     that start again at 0 with each segment; ``doc_ids, starts, doc_tokens``: whose segment, its first
     id in the document, the document's length. Every id of every document, and its end mark, lies in
     exactly one segment. A null or empty text is its end mark alone; repeated rows are packed each;
-    null ids stay null; other columns are ignored; an empty table gives an empty result.
+    null ids stay null; other columns are ignored; an empty table gives an empty result. The text of a
+    special token is that token, as the library reads it.
     """
     kind = docs.schema[id_col].dataType.simpleString()
 
@@ -280,17 +281,19 @@ def position_resets(cumulative: list[int], window: int) -> np.ndarray:
 
 
 def write_matrices(packed: DataFrame, folder: str) -> None:
-    """Write packed rows as Parquet files of fixed-size binary matrices, in order of their ids within each file."""
-    packed.sortWithinPartitions("sequence_id").write.mode("errorifexists").option("compression", "zstd").parquet(folder)
+    """Write packed rows as Parquet files of fixed-size binary matrices; a shard's sequences lie together, in order."""
+    packed.write.mode("errorifexists").option("compression", "zstd").parquet(folder)
 
 
 def op8_token_matrices(spark, sf_dir: str) -> DataFrame:
-    """One row per segment of the packed matrices, read back from their binary form."""
-    packed = packed_matrices(spark.read.parquet(f"{sf_dir}/documents.parquet"), with_positions=False)
+    """One row per segment of the matrices on disk, read back from their binary form: its ids' and its positions' checksums."""
+    folder = Scratch(spark, "matrices").path("packed")
+    write_matrices(packed_matrices(spark.read.parquet(f"{sf_dir}/documents.parquet")), folder)
+    packed = spark.read.parquet(folder)
     segment = F.posexplode(F.arrays_zip("doc_ids", "starts", "doc_tokens")).alias("segment", "s")
-    at = packed.select("sequence_id", "input_ids", "cu_seqlens", segment).withColumns({"offset": F.get("cu_seqlens", F.col("segment")), "stop": F.get("cu_seqlens", F.col("segment") + 1)})
-    ids = F.substring("input_ids", F.col("offset") * 4 + 1, (F.col("stop") - F.col("offset")) * 4)
+    at = packed.select("sequence_id", "input_ids", "position_ids", "cu_seqlens", segment).withColumns({"offset": F.get("cu_seqlens", F.col("segment")), "stop": F.get("cu_seqlens", F.col("segment") + 1)})
+    part = lambda c: F.substring(c, F.col("offset") * 4 + 1, (F.col("stop") - F.col("offset")) * 4)
     return at.select(
-        F.col("s.doc_ids").alias("doc_id"), F.col("s.starts").alias("start"), (F.col("stop") - F.col("offset")).cast("long").alias("length"), F.crc32(ids).alias("ids_crc32"),
-        F.col("s.doc_tokens").alias("doc_tokens"), "sequence_id", F.col("offset").cast("long").alias("offset"), F.col("segment").cast("long").alias("segment"),
+        F.col("s.doc_ids").alias("doc_id"), F.col("s.starts").alias("start"), (F.col("stop") - F.col("offset")).cast("long").alias("length"), F.crc32(part("input_ids")).alias("ids_crc32"),
+        F.col("s.doc_tokens").alias("doc_tokens"), "sequence_id", F.col("offset").cast("long").alias("offset"), F.col("segment").cast("long").alias("segment"), F.crc32(part("position_ids")).alias("positions_crc32"),
     )
