@@ -9,6 +9,7 @@ POINTS = {
     "customer": ("customer", "c_custkey", "c_acctbal", "c_custkey"),
     "part": ("part", "p_partkey", "p_retailprice", "p_size"),
     "supplier": ("supplier", "s_suppkey", "s_acctbal", "s_suppkey"),
+    "embeddings": ("embeddings", "vec_id", "embedding[1]", "embedding[2]"),
 }
 
 

@@ -373,6 +373,12 @@ query("exact_stops_distinct_k3_supplier", o.over("supplier", f", n AS (SELECT p.
 query("exact_stops_distinct_rounds_supplier", ORACLES["exact_stops_distinct_k3_supplier"])(lambda s, d: _exact_length(s, d, "supplier", "stops_by_diversion", stops=3, engine="rounds"))
 
 
+# Lossless pruning: the search of all points without a bound gives the length that the ellipse gives.
+query("exact_stops_unpruned_supplier", ORACLES["exact_stops_distinct_k3_supplier"])(lambda s, d: _exact_length(s, d, "supplier", "stops_by_diversion", stops=3, prune=False))
+query("exact_autonomy_unpruned_embeddings", o.over("embeddings", o.shortest(900.0, 1.5, "true") + o.LENGTH, recursive=True))(lambda s, d: _exact_length(s, d, "embeddings", "greedy_reach", 900.0, prune=False))
+query("exact_autonomy_embeddings", o.over("embeddings", o.shortest(900.0, 1.5, "true") + o.LENGTH, recursive=True))(lambda s, d: _exact_length(s, d, "embeddings", "greedy_reach", 900.0))
+
+
 @query("tighten_bound_orders", o.over("orders", o.shortest(400.0, 1.05) + "\nSELECT true AS valid, true AS not_longer FROM best", recursive=True))
 def tighten_bound_orders(spark, sf_dir):
     """A bound from a sample is no longer than the heuristic's and no shorter than the optimum."""
@@ -456,14 +462,14 @@ def _quality(spark, sf_dir, points: str, sweep: str, *more: str) -> DataFrame:
 _STOP_SWEEPS = {"stops": lambda name: o.stop_sweep(name, (3000.0,), (3, 4, 5, 6, 7), ("stops_by_diversion", "stops_by_focal_sum", "chord_nearest")), "stops_distance": lambda name: o.stop_sweep(name, (1000.0, 2000.0, 3000.0, 4000.0, 5000.0), (5,), ("stops_by_diversion", "stops_by_focal_sum"))}
 _AUTONOMY_SWEEPS = {"autonomy": lambda name: o.autonomy_sweep(name, (3000.0,), AUTONOMIES), "autonomy_distance": lambda name: o.autonomy_sweep(name, (1000.0, 2000.0, 3000.0, 4000.0, 5000.0), (300.0,))}
 for _name, _sweep in (("vs_a", "autonomy"), ("vs_distance", "autonomy_distance"), ("vs_k", "stops"), ("vs_distance_k5", "stops_distance")):
-    for _points in ("orders", "lineitem", *(("events",) if _sweep in ("autonomy", "stops") else ())):
+    for _points in ("orders", "lineitem", *(("events",) if _sweep in ("autonomy", "stops") else ()), *(("part",) if _sweep == "stops" else ())):
         # The sets' names are in the key but for orders, whose keys are older.
         _tail = _name if _points == "orders" else f"{_name}_{_points}"
         _auto = _sweep.startswith("autonomy")
-        # SQL takes no step back, which only sparse sets need.
-        _sql = _STOP_SWEEPS[_sweep](_points) if not _auto else _AUTONOMY_SWEEPS[_sweep](_points) if _points == "lineitem" else None
+        # SQL takes no step back, which only sparse sets need, and no walk that returns to a stop, as on the lattice of `part`.
+        _sql = (_STOP_SWEEPS[_sweep](_points) if _points != "part" else None) if not _auto else _AUTONOMY_SWEEPS[_sweep](_points) if _points == "lineitem" else None
         query(f"quality_{_tail}", _sql)(lambda s, d, p=_points, w=_sweep, m="fallbacks" if _auto else "n_stops": _quality(s, d, p, w, m))
-        if _points != "events":
+        if _points in ("orders", "lineitem"):
             query(f"cost_{_tail}")(lambda s, d, p=_points, w=_sweep: report(s, d, p, w).select(*_COST))
 for _sweep in ("size_autonomy", "size_stops"):
     query(_sweep)(lambda s, d, w=_sweep: size_report(s, d, w).select("points_of", "points", *_QUALITY, "pages_step1", "pages_step2", "nn_calls"))

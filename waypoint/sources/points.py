@@ -29,6 +29,7 @@ SETS = {
     "customer": ("customer", lambda: F.col("c_custkey"), lambda: _number("c_acctbal"), lambda: _number("c_custkey")),
     "part": ("part", lambda: F.col("p_partkey"), lambda: _number("p_retailprice"), lambda: _number("p_size")),
     "supplier": ("supplier", lambda: F.col("s_suppkey"), lambda: _number("s_acctbal"), lambda: _number("s_suppkey")),
+    "embeddings": ("embeddings", lambda: F.col("vec_id"), lambda: F.col("embedding")[0].cast("double"), lambda: F.col("embedding")[1].cast("double")),
     "nation": ("nation", lambda: F.col("n_nationkey"), lambda: _number("n_nationkey"), lambda: _number("n_regionkey")),
 }
 
