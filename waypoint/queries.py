@@ -467,7 +467,7 @@ for _name, _sweep in (("vs_a", "autonomy"), ("vs_distance", "autonomy_distance")
         _tail = _name if _points == "orders" else f"{_name}_{_points}"
         _auto = _sweep.startswith("autonomy")
         # SQL takes no step back, which only sparse sets need, and no walk that returns to a stop, as on the lattice of `part`.
-        _sql = (_STOP_SWEEPS[_sweep](_points) if _points != "part" else None) if not _auto else _AUTONOMY_SWEEPS[_sweep](_points) if _points == "lineitem" else None
+        _sql = (_STOP_SWEEPS[_sweep](_points) if _points != "part" else None) if not _auto else _AUTONOMY_SWEEPS[_sweep](_points) if (_points, _sweep) != ("orders", "autonomy") else None
         query(f"quality_{_tail}", _sql)(lambda s, d, p=_points, w=_sweep, m="fallbacks" if _auto else "n_stops": _quality(s, d, p, w, m))
         if _points in ("orders", "lineitem"):
             query(f"cost_{_tail}")(lambda s, d, p=_points, w=_sweep: report(s, d, p, w).select(*_COST))
