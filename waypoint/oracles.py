@@ -189,7 +189,7 @@ def _all_ends(name: str, targets: tuple[float, ...]) -> str:
     )
 
 
-def autonomy_sweep(name: str, targets: tuple[float, ...], autonomies: tuple[float, ...]) -> str:
+def autonomy_sweep(name: str, targets: tuple[float, ...], autonomies: tuple[float, ...], select: str = "") -> str:
     """Deviation and pruned share of both autonomy heuristics, averaged per setting, where no search has to step back (dense sets)."""
     state = "pair, target, a"
     aim = f"(g.x + (g.dx - g.x) * g.a / {dist('g.x,g.y', 'g.dx,g.dy')}),(g.y + (g.dy - g.y) * g.a / {dist('g.x,g.y', 'g.dx,g.dy')})"
@@ -222,7 +222,7 @@ def autonomy_sweep(name: str, targets: tuple[float, ...], autonomies: tuple[floa
         f"b AS (SELECT l.pair, l.target, l.a, min(l.g + {dist('l.x,l.y', 'c.dx,c.dy')}) AS l_exact FROM l JOIN c USING (pair, target, a) WHERE {dist('l.x,l.y', 'c.dx,c.dy')} <= l.a GROUP BY ALL)",
         f"h AS (SELECT f.method, f.pair, f.target, f.a, count(*) AS n FROM f JOIN c USING (pair, target, a), p WHERE {free} AND {focal('p.x,p.y', 'c.sx,c.sy', 'c.dx,c.dy')} <= f.l * (1e0 + 1e-12) GROUP BY ALL)",
     ]) + (
-        f"\nSELECT f.method, f.{value} AS value, count(*) AS requests, count(f.l) AS answered, CAST(0 AS BIGINT) AS fallbacks, round(avg({dev}), 5) AS deviation_pct, round(max({dev}), 5) AS deviation_max,\n"
+        f"\n{select}" if select else f"\nSELECT f.method, f.{value} AS value, count(*) AS requests, count(f.l) AS answered, CAST(0 AS BIGINT) AS fallbacks, round(avg({dev}), 5) AS deviation_pct, round(max({dev}), 5) AS deviation_max,\n"
         "round(avg(100e0 * (1e0 - coalesce(h.n, 0) / (SELECT count(*) FROM p))), 6) AS prune_pct, round(avg(coalesce(h.n, 0)), 6) AS n_survivors\n"
         "FROM f JOIN b USING (pair, target, a) LEFT JOIN h USING (method, pair, target, a) GROUP BY ALL"
     )

@@ -438,7 +438,13 @@ query("route_pipeline_autonomy", _pipeline_sql(o.greedy(400.0), o.shortest(400.0
 query("route_pipeline_stops", _pipeline_sql(o.inserted(4, "focal_sum"), o.walks(4, 1.003)))(lambda s, d: _pipeline(s, d, "stops_by_focal_sum", stops=4))
 
 
-@query("route_pipeline_best")
+_BEST = (
+    "SELECT (pair * 100 + 30) * 100 AS request_id, CASE WHEN round(b.l_exact, 9) < round(w.l, 9) THEN 'found' ELSE 'initial_is_optimal' END AS status, 'best' AS method, "
+    "round(w.l, 6) AS l_initial, round(least(b.l_exact, w.l), 6) AS l_exact FROM b JOIN w USING (pair, target, a) WHERE pair = 5"
+)
+
+
+@query("route_pipeline_best", o.autonomy_sweep("orders", (3000.0,), (400.0,), _BEST))
 def route_pipeline_best(spark, sf_dir):
     index, requests = _one(spark, sf_dir, "orders", "best", 400.0)
     return find_routes(index, requests)[0].select("request_id", "status", "method", r6("l_initial").alias("l_initial"), r6("l_exact").alias("l_exact"))
@@ -473,7 +479,13 @@ for _name, _sweep in (("vs_a", "autonomy"), ("vs_distance", "autonomy_distance")
             query(f"cost_{_tail}")(lambda s, d, p=_points, w=_sweep: report(s, d, p, w).select(*_COST))
 for _sweep in ("size_autonomy", "size_stops"):
     query(_sweep)(lambda s, d, w=_sweep: size_report(s, d, w).select("points_of", "points", *_QUALITY, "pages_step1", "pages_step2", "nn_calls"))
-query("infeasible_customer")(lambda s, d: report(s, d, "customer", "infeasible").select("method", "value", "requests", "answered"))
+_ANSWERED = (
+    ", l(pair, id, x, y) USING KEY (pair, id) AS (SELECT pair, CAST(-1 AS BIGINT), sx, sy FROM e UNION\n"
+    f"SELECT p.pair, p.id, min(p.x), min(p.y) FROM l JOIN f p ON p.pair = l.pair AND {o.dist('p.x,p.y', 'l.x,l.y')} <= 200e0 LEFT JOIN recurring.l o ON o.pair = p.pair AND o.id = p.id WHERE o.id IS NULL AND p.id <> p.s_id GROUP BY p.pair, p.id),\n"
+    f"r AS (SELECT count(DISTINCT l.pair) AS n FROM l JOIN e ON e.pair = l.pair AND {o.dist('l.x,l.y', 'e.dx,e.dy')} <= 200e0)\n"
+    "SELECT method, 200e0 AS value, CAST(10 AS BIGINT) AS requests, n AS answered FROM r, (VALUES ('greedy_reach'), ('split_segments')) m(method)"
+)
+query("infeasible_customer", o.over("customer", _ANSWERED, pairs="true", recursive=True))(lambda s, d: report(s, d, "customer", "infeasible").select("method", "value", "requests", "answered"))
 query("per_edge_pages_orders")(lambda s, d: report(s, d, "orders", "per_edge").select("method", "value", "pages_step1", "nn_calls"))
 
 
