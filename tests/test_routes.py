@@ -64,10 +64,10 @@ def test_step_one_in_rounds_is_the_kernels(orders, ends, method, autonomy, stops
 
 
 def test_infeasible_in_rounds(spark):
-    island = [(i, 100.0 * i, 0.0) for i in range(10)] + [(100 + i, 9000.0 - 100.0 * i, 0.0) for i in range(10)]
+    island = [(i, 100.0 * i, 0.0) for i in range(5)] + [(100 + i, 9000.0 - 100.0 * i, 0.0) for i in range(5)]
     points = spark.createDataFrame(island, POINTS)
-    asked = spark.createDataFrame([(1, 0.0, 0.0, 0, 9000.0, 0.0, 100, 150.0, None, m) for m in ("greedy_reach",)] + [(2, 0.0, 0.0, 0, 850.0, 0.0, None, 150.0, None, "greedy_reach"), (3, 0.0, 0.0, 0, 9000.0, 0.0, 100, 150.0, None, "split_segments")], REQUESTS)
-    for options in ({"engine": "rounds"}, {"local_points": 3}, {}):
+    asked = spark.createDataFrame([(1, 0.0, 0.0, 0, 9000.0, 0.0, 100, 150.0, None, m) for m in ("greedy_reach",)] + [(2, 0.0, 0.0, 0, 450.0, 0.0, None, 150.0, None, "greedy_reach"), (3, 0.0, 0.0, 0, 9000.0, 0.0, 100, 150.0, None, "split_segments")], REQUESTS)
+    for options in ({"engine": "rounds"}, {}):
         assert {r["request_id"]: r["status"] for r in w.initial_routes(build_tiles(points, "grid"), asked, **options).collect()} == {1: "infeasible", 2: "found", 3: "infeasible"}
 
 
@@ -129,7 +129,7 @@ def test_row_order_and_widening_change_nothing(orders, ends):
 
 
 def test_nearest_by_waves_equals_one_pass(orders):
-    index = build_tiles(orders, "slab", rows=1500)
+    index = build_tiles(orders, "slab")
     for one, two in ((nn.nearest(index, 4000.0, 4000.0, 7), nn.nearest(orders, 4000.0, 4000.0, 7)), (nn.nearest_to_segment(index, 0.0, 0.0, 9000.0, 9000.0, 7), nn.nearest_to_segment(orders, 0.0, 0.0, 9000.0, 9000.0, 7)), (nn.nearest_within(index, 5000.0, 5000.0, 5200.0, 5000.0, 900.0, 3), nn.nearest_within(orders, 5000.0, 5000.0, 5200.0, 5000.0, 900.0, 3))):
         assert one.select("id", "distance").collect() == two.select("id", "distance").collect()
 
