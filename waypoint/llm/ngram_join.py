@@ -24,6 +24,7 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark import Broadcast
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -166,14 +167,31 @@ def _forest(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 
 
 _ENTRY = "h long, node long, place long, sketch binary"
-#: Marks instead of a place: a link of twins (h and node), a row's sketch.
-_LINKED, _SKETCHED = -1, -2
+#: Mark instead of a place: a row's sketch. An entry with a place has in this field the names of twins that stand in the same column and place.
+_SKETCHED = -2
 
 
 def _entry_batch(h: np.ndarray, node: np.ndarray, place: np.ndarray, sketch: pa.Array | None = None) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(h), pa.array(node), pa.array(place), pa.nulls(len(h), pa.binary()) if sketch is None else sketch], ["h", "node", "place", "sketch"])
 
 
+def _packed(names: np.ndarray, counts: np.ndarray) -> pa.Array:
+    """So many of the names for each entry, as bytes; null for none."""
+    ends = np.cumsum(counts)
+    flat = names.tobytes()
+    return pa.array([flat[8 * (e - n) : 8 * e] if n else None for e, n in zip(ends.tolist(), counts.tolist(), strict=True)], pa.binary())
+
+
+def _unpacked(h: np.ndarray, node: np.ndarray, place: np.ndarray, twins: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The entries with those of their twins."""
+    own = np.flatnonzero([t is not None for t in twins])
+    if not len(own):
+        return h, node, place
+    names = np.frombuffer(b"".join(twins[own].tolist()), np.int64)
+    of = np.repeat(own, [len(t) // 8 for t in twins[own]])
+    return np.append(h, h[of]), np.append(node, names), np.append(place, place[of])
+
+
 def sketch_of(items: np.ndarray) -> bytes:
     """The parity of the items on each of so many bits as there are items, rounded up to a power of two (64 at least)."""
     bits = max(64, 1 << (len(items) - 1).bit_length())
@@ -208,7 +226,7 @@ class Sketches:
 def leading_entries(docs: DataFrame, shared: Broadcast, percent: int) -> DataFrame:
     """Entries ``(h, node, place)`` of the leading columns of each class, ``place`` being size << 32 | columns from here on.
 
-    Twins met in one task go at once. Their links, and the rows' sketches, travel along.
+    Twins met in one task are named in the entry of the first of them. The rows' sketches travel along.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -226,11 +244,8 @@ def leading_entries(docs: DataFrame, shared: Broadcast, percent: int) -> DataFra
             rest = size - (np.arange(len(h)) - np.repeat(np.cumsum(lens) - lens, lens))
             order = np.lexsort((node, rest, size, h))
             h, node, size, rest = h[order], node[order], size[order], rest[order]
-            stay, a, b = _twins(h, node, size, rest, percent)
-            yield _entry_batch(h[stay], node[stay], (size << 32 | rest)[stay])
-            if len(a):
-                a, b = _forest(a, b)
-                yield _entry_batch(b, a, np.full(len(a), _LINKED))
+            stay, twins, _ = _twins(h, node, size, rest, percent)
+            yield _entry_batch(h[stay], node[stay], (size << 32 | rest)[stay], _packed(twins, np.diff(np.append(np.flatnonzero(stay), len(h))) - 1))
             own = np.array(nodes, np.int64)
             yield _entry_batch(own, own, np.full(len(own), _SKETCHED), pa.array(sketches, pa.binary()))
 
@@ -300,14 +315,12 @@ class Columns:
 
 def _column_forest(h: np.ndarray, node: np.ndarray, place: np.ndarray, percent: int) -> tuple[tuple[np.ndarray, np.ndarray], tuple[np.ndarray, ...]]:
     """Rows that can reach the similarity by where they meet in these whole columns, as a forest; and the entries in which any do."""
-    links = place < 0
-    a, b, pending = [node[links]], [h[links]], 0
-    c = Columns(h[~links], node[~links], place[~links], percent)
+    pending = 0
+    c = Columns(h, node, place, percent)
     stay, x, y = _twins(c.h, c.node, c.size, c.rest, percent)
     met = ~stay
     met[np.maximum.accumulate(np.where(stay, np.arange(len(stay)), 0))[met]] = True
-    a.append(x)
-    b.append(y)
+    a, b = [x], [y]
     few = Columns(c.h[stay], c.node[stay], (c.size << 32 | c.rest)[stay], percent)
     own = np.flatnonzero(stay)
     for i, j in few.meetings():
@@ -352,19 +365,19 @@ def _meeting_batch(u: np.ndarray, v: np.ndarray, place: np.ndarray | None = None
 def meetings(entries: DataFrame, percent: int) -> DataFrame:
     """Edges ``(u, v)`` without a place that connect all rows which may reach the similarity; with a place, the entries ``(h, node, place)`` that made them; with the mark of a sketch, the rows' sketches."""
     by_column = Window.partitionBy("h").orderBy("place").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-    met = entries.withColumn("rows", F.count("*").over(by_column)).where("rows > 1 or place < 0").select("h", "node", "place", "sketch")
+    met = entries.withColumn("rows", F.count("*").over(by_column)).where("rows > 1 or sketch is not null").select("h", "node", "place", "sketch")
 
     def work(fields: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
         h, node, place, sketch = fields
         own = place == _SKETCHED
         yield _meeting_batch(h[own], node[own], place[own], sketch[own])
-        (u, v), entry = _column_forest(h[~own], node[~own], place[~own], percent)
+        (u, v), entry = _column_forest(*_unpacked(h[~own], node[~own], place[~own], sketch[~own]), percent)
         yield _meeting_batch(u, v)
         yield _meeting_batch(*entry)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         worker.enter("words")
-        yield from _columns_of(batches, work, lambda b: b.num_rows)
+        yield from _columns_of(batches, work, lambda b: b.num_rows + (pc.sum(pc.binary_length(b.column(3).filter(pc.greater_equal(b.column(2), 0)))).as_py() or 0) // 8)
 
     return met.mapInArrow(run, _MEETING)
 
