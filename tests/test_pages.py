@@ -29,3 +29,18 @@ def test_a_node_counts_once_per_search(spark):
     rows = spark.createDataFrame([(7, framework._searches(searches))], f"request_id long, {framework._SEARCHES}")
     want = sum(gap(b, 100, 100) <= 700 and gap(b, 600, 600) <= 900 for b in boxes) + sum(min(gap(b, 0, 0) + gap(b, 3000, 0), gap(b, 3000, 0) + gap(b, 3000, 3000)) <= 3300 for b in boxes)
     assert framework.step1_pages(rows, index.levels(4)).first()["pages"] == want > 10
+
+
+def test_searches_go_down_the_levels(spark):
+    """No search meets all nodes, and none that it opens is lost: counts as by all boxes, without a product of both."""
+    index = build_tiles(_grid(spark), "slab", page_bytes=48)
+    boxes = [(r["xmin"], r["ymin"], r["xmax"], r["ymax"]) for r in index.levels(3).collect()]
+    gap = lambda b, x, y: math.hypot(max(b[0] - x, 0, x - b[2]), max(b[1] - y, 0, y - b[3]))
+    spots = [(i * 777.0 % 9500, i * 1234.0 % 9500, 250.0 * (i % 8)) for i in range(60)]
+    rows = spark.createDataFrame([(i % 7, framework._searches([Search("distance", [(x, y, x, y)], reach)])) for i, (x, y, reach) in enumerate(spots)], f"request_id long, {framework._SEARCHES}")
+    want = {}
+    for i, (x, y, reach) in enumerate(spots):
+        want[i % 7] = want.get(i % 7, 0) + sum(gap(b, x, y) <= reach for b in boxes)
+    found = framework.step1_pages(rows, index.levels(3))
+    assert {r["request_id"]: r["pages"] for r in found.collect()} == {k: n for k, n in want.items() if n}
+    assert "NestedLoop" not in (plan := found._jdf.queryExecution().toString()) and "Cartesian" not in plan
