@@ -31,6 +31,7 @@ ROUNDS, EPOCHS, BATCH, RATE = 3, 2, 256, 0.01
 CLEAN_WINDOWS, HARD_WINDOWS, LEAST_SEEN = 3000, 3000, 5
 FOLDS = 5
 _SLOTS = 1 << 18
+WORDS_AT_ONCE = 8192
 
 #: Bytes between words here: ASCII but letters and digits.
 _BETWEEN = np.array([b < 128 and not chr(b).isalnum() for b in range(256)])
@@ -50,9 +51,9 @@ def _grams(buf: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> tuple[np.nd
     at = np.cumsum(n) - n
     place = np.arange(int(n.sum())) - np.repeat(at, n)
     size = np.repeat(n, n)
-    low = _LOWER[buf].astype(np.uint64)
+    low = _LOWER[buf]
     where = np.repeat(starts, n) + place
-    byte = lambda k: np.where((place + k >= 0) & (place + k < size), low[np.clip(where + k, 0, max(0, len(low) - 1))], np.uint64(1)) if len(low) else low
+    byte = lambda k: np.where((place + k >= 0) & (place + k < size), low[np.clip(where + k, 0, max(0, len(low) - 1))].astype(np.uint64), np.uint64(1)) if len(low) else low.astype(np.uint64)
     three = byte(-1) << np.uint64(16) | byte(0) << np.uint64(8) | byte(1)
     five = byte(-2) << np.uint64(32) | three << np.uint64(8) | byte(2) | np.uint64(1 << 40)
     both = np.column_stack([mix(three), mix(five)]) % np.uint64(GRAMS)
@@ -104,8 +105,12 @@ class Model:
         return np.where(self.slot_key[slot] == hashes, self.slot_row[slot], 0)
 
     def inputs(self, rows: np.ndarray, grams: np.ndarray, at: np.ndarray) -> np.ndarray:
-        """One vector for each distinct word."""
-        chars = np.add.reduceat(self.p["char"][grams], at, axis=0) if len(at) else np.zeros((0, CHAR_DIM), np.float32)
+        """One vector for each distinct word; the runs of some words are gathered at a time."""
+        ends = np.append(at[1:], len(grams))
+        chars = np.zeros((len(at), CHAR_DIM), np.float32)
+        for lo in range(0, len(at), WORDS_AT_ONCE):
+            hi = min(lo + WORDS_AT_ONCE, len(at))
+            chars[lo:hi] = np.add.reduceat(self.p["char"][grams[at[lo] : ends[hi - 1]]], at[lo:hi] - at[lo], axis=0)
         n = np.diff(np.append(at, len(grams)))[:, None]
         return np.concatenate([self.p["word"][rows], (chars / np.sqrt(n)).astype(np.float32)], axis=1)
 
@@ -247,9 +252,8 @@ def training_sample(docs: DataFrame, labels: DataFrame) -> tuple[list[str], np.n
     return drawn["text"].tolist(), drawn["toxic"].to_numpy(np.int64)
 
 
-def train(texts: list[str], label: np.ndarray) -> Model:
-    """Fit a model; with a single class or no texts, one that calls everything clean."""
-    column = pa.array(texts, pa.large_string())
+def _network(column: pa.Array, label: np.ndarray) -> Model:
+    """A model without its head; its working arrays are let go before the head is fitted."""
     buf, starts, ends, counts, hashes = _words(column)
     distinct, example, which = np.unique(hashes, return_index=True, return_inverse=True)
     grams, at = _grams(buf, starts[example], ends[example])
@@ -282,7 +286,7 @@ def train(texts: list[str], label: np.ndarray) -> Model:
     by_gram = np.add.reduceat(gram_odds[grams], at) / sizes if len(at) else np.zeros(0)
     word_odds = np.maximum(np.append(np.where(seen >= LEAST_SEEN, odds, by_gram), 0.0), 0.0)
     strength = np.partition(word_odds[index], WINDOW - 3, axis=1)[:, -3:].sum(axis=1)
-    top = np.full(len(texts), -np.inf)
+    top = np.full(len(column), -np.inf)
     np.maximum.at(top, doc, strength)
     target = label[doc] > 0
     negative = np.flatnonzero(~target)
@@ -326,6 +330,16 @@ def train(texts: list[str], label: np.ndarray) -> Model:
                 mean[k] += 0.1 * (grad - mean[k])
                 square[k] += 0.01 * (grad**2 - square[k])
                 model.p[k] -= (RATE * (mean[k] / (1 - 0.9**turn)) / (np.sqrt(square[k] / (1 - 0.99**turn)) + 1e-8)).astype(np.float32)
+    return model
+
+
+def train(texts: list[str], label: np.ndarray) -> Model:
+    """Fit a model; with a single class or no texts, one that calls everything clean."""
+    column = pa.array(texts, pa.large_string())
+    model = _network(column, label)
+    if not (label > 0).any() or not (label == 0).any():
+        return model
+    worker.trim()
     # The head: logistic regression over whole training documents.
     found, windows = model.features(column)
     found, y = found[windows > 0], (label[windows > 0] > 0).astype(float)
