@@ -6,6 +6,7 @@ import numpy as np
 import pandas as pd
 import pytest
 
+from waypoint.operators import framework
 from waypoint.operators.rounds import reachable
 from waypoint.plans.tiles import build_tiles
 from waypoint.sources.points import POINTS, REQUESTS
@@ -64,3 +65,15 @@ def test_reachable_does_not_pair_points(spark):
     got = {r["request_id"]: r["feasible"] for r in reachable(build_tiles(table(spark, xs, ys), "grid"), spark.createDataFrame(rows, REQUESTS)).collect()}
     assert got == {0: True, 1: False}
     assert time.perf_counter() - began < 60
+
+
+def test_a_corridor_is_told_by_its_points_not_by_its_tiles(spark, monkeypatch):
+    """Wide tiles hold many more points than the corridor through them, which one task can hold."""
+    rng = np.random.default_rng(5)
+    index = build_tiles(table(spark, rng.uniform(0, 10_000, 40_000), rng.uniform(0, 10_000, 40_000)), "grid", cell=2000.0)
+    rows = [(i, 1000.0, 5000.0, None, 4000.0, 5000.0 + i, None, 400.0, None, m) for i, m in enumerate(framework.AUTONOMY_METHODS)]
+    asked = spark.createDataFrame(rows, REQUESTS)
+    want = sorted(map(tuple, framework.initial_routes(index, asked, engine="local").select("request_id", "status", "length", "route").collect()))
+    monkeypatch.setattr(framework, "_in_rounds", lambda *a: pytest.fail("went to the rounds"))
+    got = framework.initial_routes(index, asked, local_points=5000)
+    assert sorted(map(tuple, got.select("request_id", "status", "length", "route").collect())) == want
