@@ -5,9 +5,12 @@ import time
 import numpy as np
 import pandas as pd
 import pytest
+from pyspark.sql import functions as F
 
-from waypoint.operators import framework
+from waypoint.functions import geometry as g
+from waypoint.operators import framework, kernels
 from waypoint.operators.rounds import reachable
+from waypoint.plans import scan
 from waypoint.plans.tiles import build_tiles
 from waypoint.sources.points import POINTS, REQUESTS
 
@@ -77,3 +80,50 @@ def test_a_corridor_is_told_by_its_points_not_by_its_tiles(spark, monkeypatch):
     monkeypatch.setattr(framework, "_in_rounds", lambda *a: pytest.fail("went to the rounds"))
     got = framework.initial_routes(index, asked, local_points=5000)
     assert sorted(map(tuple, got.select("request_id", "status", "length", "route").collect())) == want
+
+
+def test_exact_stops_of_many_points_are_bounded_by_few():
+    """Hop tables of 60,000 points would take over ten thousand million distances; the answer is that of the few points it can be made of."""
+    rng = np.random.default_rng(6)
+    near = kernels.Near(np.arange(60_000), rng.uniform(0, 3000, 60_000), rng.uniform(-150, 150, 60_000))
+    began = time.perf_counter()
+    found, length = kernels.exact_stops(near, 0.0, 0.0, 3000.0, 0.0, 4, 3015.0)
+    assert time.perf_counter() - began < 10
+    few = np.flatnonzero(kernels.distance(near.x, near.y, 0, 0) + kernels.distance(near.x, near.y, 3000, 0) <= length * (1 + 1e-12))
+    again = kernels._exact_stops(kernels.Near(near.ids[few], near.x[few], near.y[few]), 0.0, 0.0, 3000.0, 0.0, 4, 3015.0, "forbid")
+    assert len(set(found)) == 4 and again[1] == length
+
+
+def test_ascending_is_a_sort_by_key_and_id():
+    rng = np.random.default_rng(7)
+    key, ids = rng.integers(0, 40, 3000).astype(float), rng.permutation(3000)
+    assert list(kernels.ascending(key, ids, 5)) == np.lexsort((ids, key)).tolist()
+
+
+def test_boxes_lose_no_tile_of_a_region(spark):
+    rng = np.random.default_rng(8)
+    index = build_tiles(table(spark, rng.uniform(0, 10_000, 3000), rng.uniform(0, 10_000, 3000)), "grid", cell=200.0)
+    ends = rng.uniform(0, 10_000, (12, 4))
+    ends[0, 2:], ends[1, 2], ends[2, 3] = ends[0, :2], ends[1, 0], ends[2, 1]  # no chord, and chords along an axis
+    over = [1.0, 1.0 + 1e-9, 1.02, 1.5]
+    rows = [(i, *map(float, e), float(np.hypot(e[0] - e[2], e[1] - e[3]) * over[i % 4]), [0.0, 7.0, 300.0][i % 3]) for i, e in enumerate(ends)]
+    asked = spark.createDataFrame(rows, "request_id long, sx double, sy double, dx double, dy double, length double, width double")
+    for met, test in (
+        (scan.ellipse_nodes(index.directory, asked, F.col("length")), g.rect_ellipse_mindist("sx", "sy", "dx", "dy") <= F.col("length")),
+        (scan.corridor_tiles(index, asked), g.rect_segment_mindist("sx", "sy", "dx", "dy") <= F.col("width")),
+    ):
+        want = index.directory.crossJoin(asked).where(test).select("request_id", "tile").collect()
+        assert sorted(met.select("request_id", "tile").collect()) == sorted(want) and want
+
+
+def test_alike_requests_share_the_least_bound(spark):
+    rng = np.random.default_rng(10)
+    index = build_tiles(table(spark, rng.uniform(0, 10_000, 4000), rng.uniform(0, 10_000, 4000)), "grid")
+    rows = [(i, 1000.0, 5000.0, None, 4000.0, 5000.0, None, 500.0, None, m) for i, m in enumerate(framework.AUTONOMY_METHODS)]
+    asked = spark.createDataFrame(rows, REQUESTS)
+    bounds = framework.initial_routes(index, asked).select("request_id", "length")
+    for engine in ("local", "rounds"):
+        both = framework.exact_routes(index, asked.drop("method"), bounds, engine=engine)
+        alone = [framework.exact_routes(index, asked.drop("method").where(F.col("request_id") == i), bounds, engine=engine) for i in (0, 1)]
+        of = lambda rows: sorted((r["request_id"], r["better"], round(r["length"], 9), r["survivors"]) for r in rows)
+        assert of(both.collect()) == of([r for a in alone for r in a.collect()])
