@@ -12,7 +12,7 @@ from waypoint.operators import framework, kernels
 from waypoint.operators.rounds import reachable
 from waypoint.plans import scan
 from waypoint.plans.tiles import build_tiles
-from waypoint.sources.points import POINTS, REQUESTS
+from waypoint.sources.points import POINTS, REQUESTS, endpoints, ends
 
 
 def table(spark, xs, ys):
@@ -127,3 +127,21 @@ def test_alike_requests_share_the_least_bound(spark):
         alone = [framework.exact_routes(index, asked.drop("method").where(F.col("request_id") == i), bounds, engine=engine) for i in (0, 1)]
         of = lambda rows: sorted((r["request_id"], r["better"], round(r["length"], 9), r["survivors"]) for r in rows)
         assert of(both.collect()) == of([r for a in alone for r in a.collect()])
+
+
+def test_ends_are_looked_for_on_rings(spark, monkeypatch):
+    """The ends of a walk over all points, found among a few of the points that all starts times all points are."""
+    rng = np.random.default_rng(11)
+    xs, ys = np.tile(rng.uniform(0, 10_000, 5000), 4), np.tile(rng.uniform(0, 10_000, 5000), 4)  # four points to a place
+    points, targets, pairs, met = table(spark, xs, ys), [500.0, 3000.0, 20_000.0], 7, []
+    want = []
+    for pair in range(pairs):
+        s = (len(xs) - 1) * pair // pairs
+        off = np.sqrt((xs - xs[s]) ** 2 + (ys - ys[s]) ** 2)
+        want += [(pair, t, s, xs[s], ys[s], d := int(np.argmin(np.abs(off - t))), xs[d], ys[d]) for t in targets]
+    assert sorted(map(tuple, endpoints(points, targets, pairs).collect())) == want
+    monkeypatch.setattr(scan, "ends", lambda rows: met.append(rows.count()) or ends(rows))
+    for index in (build_tiles(points, "slab"), build_tiles(points, "grid", cell=200.0)):
+        assert sorted(map(tuple, scan.endpoints_of(index, targets, pairs).collect())) == want
+        assert tuple(scan.endpoints_of(index, targets, pairs, pair=2).where("target = 3000").first()) == want[7]
+    assert max(met) < len(xs) * len(targets) * pairs / 5
