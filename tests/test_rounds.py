@@ -145,3 +145,15 @@ def test_ends_are_looked_for_on_rings(spark, monkeypatch):
         assert sorted(map(tuple, scan.endpoints_of(index, targets, pairs).collect())) == want
         assert tuple(scan.endpoints_of(index, targets, pairs, pair=2).where("target = 3000").first()) == want[7]
     assert max(met) < len(xs) * len(targets) * pairs / 5
+
+
+def test_few_boxes_come_to_the_distance_from_a_chord(spark, monkeypatch):
+    """Plain tests leave little beside what a slanting corridor meets, and lose none of it."""
+    rng = np.random.default_rng(12)
+    index = build_tiles(table(spark, rng.uniform(0, 10_000, 20_000), rng.uniform(0, 10_000, 20_000)), "grid", cell=200.0)
+    asked = spark.createDataFrame([(0, 500.0, 700.0, 9000.0, 8000.0, 30.0), (1, 9000.0, 1000.0, 2000.0, 8000.0, 0.0), (2, 5000.0, 5000.0, 5000.0, 5000.0, 90.0)], "request_id long, sx double, sy double, dx double, dy double, width double")
+    left, keep = [], scan.keep
+    monkeypatch.setattr(scan, "keep", lambda rows: left.append((kept := keep(rows)).count()) or kept)
+    got = sorted(map(tuple, scan.corridor_tiles(index, asked).select("request_id", "tile").collect()))
+    want = index.directory.crossJoin(asked).where(g.rect_segment_mindist("sx", "sy", "dx", "dy") <= F.col("width")).select("request_id", "tile")
+    assert got == sorted(map(tuple, want.collect())) and len(got) <= left[0] < 1.2 * len(got)
