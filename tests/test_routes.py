@@ -170,3 +170,39 @@ def test_null_and_nan_coordinates_go(spark):
 
     raw = spark.createDataFrame([(1, 0.0, 0.0), (2, None, 1.0), (3, float("nan"), 1.0), (4, float("inf"), 1.0), (5, 2.0, 4.0)], "id long, u double, v double")
     assert sorted(r["id"] for r in normalised(raw).collect()) == [1, 5]
+
+
+def test_loading_shifts_no_times_in_utc(spark, orders):
+    """Where the session's zone is UTC no time is shifted, and the places are those of any other zone; bounds computed ahead change nothing."""
+    plan = lambda: load_points(spark, SF, "orders")._jdf.queryExecution().analyzed().toString()
+    want = {tuple(r) for r in orders.collect()}
+    assert "from_utc_timestamp" not in plan()
+    assert {tuple(r) for r in load_points(spark, SF, "orders", ahead=True).collect()} == want
+    spark.conf.set("spark.sql.session.timeZone", "Asia/Kolkata")
+    try:
+        assert "from_utc_timestamp" in plan() and {tuple(r) for r in load_points(spark, SF, "orders").collect()} == want
+    finally:
+        spark.conf.set("spark.sql.session.timeZone", "UTC")
+
+
+def test_one_pair_takes_few_jobs_and_its_scans_leave_tiles_out(spark, orders, ends, tmp_path):
+    build_tiles(orders, "grid").write(str(tmp_path / "index"))
+    index, sc = read_index(spark, str(tmp_path / "index")), spark.sparkContext
+    sc.setJobGroup("one pair", "")
+    try:
+        got = scan.endpoints_of(index, [3000.0], pair=5).collect()
+        jobs = len(sc.statusTracker().getJobIdsForGroup("one pair"))
+    finally:
+        sc.setJobGroup("others", "")
+    want = ends.where("pair = 5").select("pair", "target", "s_id", "sx", "sy", "d_id", "dx", "dy").first()
+    assert [tuple(r) for r in got] == [tuple(want)] and jobs <= 10
+    assert scan.endpoints_of(w.TileIndex(orders.limit(0).withColumn("tile", F.lit(0)), index.directory.limit(0)), [3000.0], pair=5).collect() == []
+    asked = requests_over(scan.endpoints_of(index, [3000.0], pair=5), [600.0]).withColumn("width", F.lit(50.0))
+    met = scan.corridor_tiles(index, asked.select("request_id", "sx", "sy", "dx", "dy", "width")).select("request_id", "sx", "sy", "dx", "dy", "width", "tile", "n").localCheckpoint()
+    near = scan.corridor_points(index, met)
+    assert "GreaterThanOrEqual(tile" in near._jdf.queryExecution().executedPlan().toString()
+    few = scan.corridor_tiles(index, asked.select("request_id", "sx", "sy", "dx", "dy", "width"), few=True)
+    assert sorted(r["tile"] for r in few.collect()) == sorted(r["tile"] for r in met.collect())
+    on_all = orders.crossJoin(asked.select("sx", "sy", "dx", "dy")).where(g.segment_dist("x", "y", "sx", "sy", "dx", "dy") <= 50.0)
+    assert sorted(r["id"] for r in near.collect()) == sorted(r["id"] for r in on_all.collect())
+    assert scan.corridor_points(index, met.limit(0)).collect() == []
