@@ -129,3 +129,13 @@ def test_no_points_and_too_many_stops():
     assert k.split_segments(n, 0, 0, 9, 0, 4).status == "infeasible"
     assert k.insert_stops(n, 0, 0, 9, 0, 1, "diversion").status == "infeasible"
     assert k.exact_stops(n, 0, 0, 9, 0, 0) == ([], 9.0) and k.exact_stops(n, 0, 0, 9, 0, 2)[0] is None
+
+
+def test_exact_autonomy_searches_places_not_their_copies():
+    """Sixty copies of a place are one node: the same route by least ids, and no more points expanded."""
+    rng = np.random.default_rng(7)
+    x, y = rng.uniform(0, 10, 80), rng.uniform(0, 10, 80)
+    one = k.exact_autonomy(k.Near(np.arange(80), x, y), 0.0, 0.0, 10.0, 10.0, 3.0)
+    many = k.Near(np.arange(80 * 60), np.tile(x, 60), np.tile(y, 60))
+    found, length, expanded = k.exact_autonomy(many, 0.0, 0.0, 10.0, 10.0, 3.0)
+    assert one[0] and [int(many.ids[i]) for i in found] == one[0] and (length, expanded) == one[1:]
