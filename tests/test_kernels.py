@@ -1,5 +1,7 @@
 """The in-task searches against the worked fixtures and exhaustive search."""
 
+import time
+
 import numpy as np
 import pytest
 
@@ -139,3 +141,26 @@ def test_exact_autonomy_searches_places_not_their_copies():
     many = k.Near(np.arange(80 * 60), np.tile(x, 60), np.tile(y, 60))
     found, length, expanded = k.exact_autonomy(many, 0.0, 0.0, 10.0, 10.0, 3.0)
     assert one[0] and [int(many.ids[i]) for i in found] == one[0] and (length, expanded) == one[1:]
+
+
+def test_bands_give_the_order_of_a_sort():
+    rng = np.random.default_rng(15)
+    lattice = [v.ravel().astype(float) for v in np.meshgrid(np.arange(0, 10_000, 500), np.arange(0, 10_000, 500))]
+    for x, y in ((rng.uniform(0, 1e4, 900), rng.uniform(0, 1e4, 900)), lattice, (np.full(50, 5.0), np.full(50, 7.0)), (rng.uniform(0, 1e4, 200), np.full(200, 5000.0)), (np.zeros(0), np.zeros(0))):
+        n = k.Near(rng.permutation(len(x)), x, y)
+        for s, d in (((0.0, 0.0), (9000.0, 7000.0)), ((5.0, 7.0), (5.0, 7.0))):
+            for leg in (*rng.uniform(-5000, 15_000, (4, 4)).tolist(), (*s, *d), (3.0, 3.0, 3.0, 3.0)):
+                got = list(k.Bands(n, *s, *d).ascending(*leg))
+                key = k.segment_distance(n.x, n.y, *leg)
+                assert got == [(key[i], i) for i in np.lexsort((n.ids, key))]
+
+
+def test_a_split_looks_only_at_what_lies_near_its_leg():
+    """1,400 nearest points among 180,000, sixty to a place: a key of every point for each took 12 seconds."""
+    rng = np.random.default_rng(1)
+    x, y = (np.repeat(v, 60) for v in (rng.uniform(0, 3000, 3000), rng.uniform(-55, 55, 3000)))
+    n = k.Near(np.arange(len(x)), x, y)
+    began = time.process_time()
+    out = k.split_segments(n, 0.0, 0.0, 3000.0, 0.0, 200.0)
+    assert out.status == "found" and out.nn_calls > 1000
+    assert time.process_time() - began < 4
